@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from . import bpe_tree, chat, decontam, minhash_join, pii_tagger, quality, secret_ledger, shard, token_store, warc
 from .common import table
+from .oracles import oracle_sql
+
+__all__ = ["oracle_sql", "queries"]
 
 SHARDS, END_ID = 8, 2
 
