@@ -59,7 +59,7 @@ def inclusion(tolerant: DataFrame, linear: DataFrame, pareto: DataFrame, cols: l
 
 def reduction(small: DataFrame, large: DataFrame) -> DataFrame:
     """query_id, ratio of sizes."""
-    return small.select("query_id", F.col("size").alias("a")).join(large.select("query_id", F.col("size").alias("b")), "query_id").select("query_id", (F.col("a") / F.col("b")).alias("ratio"))
+    return small.select("query_id", F.col("size").alias("a")).join(large.select("query_id", F.col("size").alias("b")), "query_id").select("query_id", F.try_divide("a", "b").alias("ratio"))
 
 
 def progress(members: DataFrame) -> DataFrame:
