@@ -20,6 +20,7 @@ import uuid
 import zlib
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -35,16 +36,22 @@ FRAME_TOKENS = 1 << 18
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
 INDEX_MAGIC = 0x58444E49
 _DOC, _FRAME, _FOOT, _TAIL = struct.Struct("<qqq"), struct.Struct("<III"), struct.Struct("<IBI"), struct.Struct("<QI")
-#: Words whose ids are kept in a worker; when full, the memory starts anew.
-KNOWN_WORDS = 400_000
+#: Words whose ids are kept in a worker; when full, those that came up once since the last time go.
+KNOWN_WORDS = 1_000_000
+#: Of those, how many frequent ones are looked up first.
+HOT_WORDS = 30_000
 NULL_ID = -(2**63)
+#: ASCII punctuation that the splitting pattern takes as a run of its own after letters.
+_TAIL_CHARS = bytes(c for c in range(33, 127) if not chr(c).isalnum() and c != 39)
 
 
 class WordEncoder:
     """Ids of texts by the tokenizers library, each distinct word (between ASCII white space) encoded once.
 
     Valid for tokenizers whose normalizer works within words and whose splitting never joins over white
-    space: then the ids of a text are those of its words, one after the other.
+    space: then the ids of a text are those of its words, one after the other. A new word of letters and then
+    punctuation has the ids of both parts; its letters, in ASCII lower case, are encoded many to a call and told
+    apart by the tokens that end a word. Anything else is encoded word by word.
     """
 
     def __init__(self, path: str, known: int = KNOWN_WORDS):
@@ -52,41 +59,143 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.limit = Tokenizer.from_file(path), known
-        self._forget()
+        self.lower = "Lowercase" in str(self.tokenizer.normalizer)
+        vocab = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocab.values()) + 1, bool)
+        self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+        self._start({}, np.zeros(1 << 16, np.uint32), 0, np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64))
+
+    def _start(self, known: dict[bytes, int], flat: np.ndarray, used: int, first: np.ndarray, count: np.ndarray) -> None:
+        self.known, self.flat, self.used, self.first, self.count = known, flat, used, first, count
+        self.hits = np.zeros(len(first), np.uint8)
+        self.hot: dict[bytes, int] = {}
+        self.calls = 0
+
+    def _ids(self, texts: list[str]) -> list[list[int]]:
+        return [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _forget(self) -> None:
-        self.known: dict[bytes, int] = {}
-        self.flat, self.used = np.zeros(1 << 16, np.uint32), 0
-        self.first, self.count = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+        """Keep the words that came up again, up to half the limit."""
+        n = len(self.known)
+        keep = np.flatnonzero(self.hits[:n] > 1)
+        keep = keep[np.argsort(-self.hits[keep].astype(np.int64), kind="stable")[: self.limit // 2]]
+        keep.sort()
+        words = list(self.known)
+        size = self.count[keep]
+        ends = np.cumsum(size)
+        used = int(ends[-1]) if len(ends) else 0
+        flat = np.zeros(max(1 << 16, 2 * used), np.uint32)
+        flat[:used] = self.flat[np.repeat(self.first[keep] - ends + size, size) + np.arange(used)]
+        room = np.zeros(max(1 << 14, 2 * len(keep)), np.int64)
+        first, count = room, room.copy()
+        first[: len(keep)], count[: len(keep)] = ends - size, size
+        self._start({words[k]: i for i, k in enumerate(keep.tolist())}, flat, used, first, count)
+
+    def _put(self, words: list[bytes], sizes: np.ndarray, flat: np.ndarray) -> None:
+        n = len(self.known)
+        while self.used + len(flat) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while n + len(words) > len(self.first):
+            self.first, self.count, self.hits = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.count, self.hits))
+        self.flat[self.used : self.used + len(flat)] = flat
+        self.first[n : n + len(words)], self.count[n : n + len(words)] = self.used + np.cumsum(sizes) - sizes, sizes
+        self.used += len(flat)
+        self.known.update(zip(words, range(n, n + len(words)), strict=True))
+
+    def _learn_apart(self, words: list[bytes]) -> None:
+        each = self._ids([w.decode() for w in words])
+        self._put(words, np.fromiter(map(len, each), np.int64, len(each)), np.array([i for x in each for i in x], np.uint32))
+
+    def _learn_letters(self, words: list[bytes]) -> None:
+        for at in range(0, len(words), 8192):
+            some = words[at : at + 8192]
+            flat = np.array(self._ids([b" ".join(some).decode()])[0], np.uint32)
+            stops = np.flatnonzero(self.ends[flat])
+            # every word ends at least once: as many ends as words means that each is one piece
+            if len(stops) == len(some):
+                self._put(some, np.diff(stops, prepend=-1), flat)
+            else:
+                self._learn_apart(some)
+
+    def _gather(self, k: np.ndarray) -> np.ndarray:
+        size = self.count[k]
+        ends = np.cumsum(size)
+        return self.flat[np.repeat(self.first[k] - ends + size, size) + np.arange(ends[-1] if len(ends) else 0)]
 
     def _learn(self, words: list[bytes]) -> None:
-        for at in range(0, len(words), 20_000):
-            some = words[at : at + 20_000]
-            ids = [x.ids for x in self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)]
-            sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-            total, n = int(sizes.sum()), len(self.known)
-            while self.used + total > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            while n + len(some) > len(self.first):
-                self.first, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.count))
-            self.flat[self.used : self.used + total] = np.fromiter((i for x in ids for i in x), np.uint32, total)
-            self.first[n : n + len(some)], self.count[n : n + len(some)] = self.used + np.cumsum(sizes) - sizes, sizes
-            self.used += total
-            self.known.update(zip(some, range(n, n + len(some)), strict=True))
+        whole, stems, tails, other = [], [], [], []
+        for w in words:
+            stem = w.rstrip(_TAIL_CHARS)
+            if self.lower and (stem.isalpha() or stem and stem.decode().isalpha()):
+                whole.append(w)
+                stems.append(stem.lower())
+                tails.append(w[len(stem) :])
+            else:
+                other.append(w)
+        if apart := [w for w in {*other, *tails} if w not in self.known]:
+            self._learn_apart(apart)
+        if letters := [w for w in set(stems) if w not in self.known]:
+            self._learn_letters(letters)
+        if both := [i for i, w in enumerate(whole) if w not in self.known]:
+            pairs = np.empty((len(both), 2), np.int64)
+            for k, part in enumerate((stems, tails)):
+                pairs[:, k] = np.fromiter((self.known[part[i]] for i in both), np.int64, len(both))
+            self._put([whole[i] for i in both], self.count[pairs].sum(1), self._gather(pairs.ravel()))
 
     def encode(self, text: str) -> np.ndarray:
-        words = text.encode().split()
-        if not words:
-            return np.zeros(0, np.uint32)
-        if new := [w for w in dict.fromkeys(words) if w not in self.known]:
-            if len(self.known) > self.limit:
+        return self.encode_all([text])[0]
+
+    def encode_all(self, texts: list[str]) -> list[np.ndarray]:
+        """Ids of some texts, whose new words are learned together: keep the list to a few megabytes."""
+        split = [t.encode().split() for t in texts]
+        words = list(chain.from_iterable(split))
+        k = self._find(words)
+        new = np.flatnonzero(k < 0)
+        if len(new):
+            missing = [words[i] for i in new.tolist()]
+            fresh = set(missing)
+            if len(self.known) + 2 * len(fresh) > self.limit:
                 self._forget()
-                new = list(dict.fromkeys(words))
-            self._learn(new)
-        k = np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))
-        size = self.count[k]
-        ends = np.cumsum(size)
-        return self.flat[np.repeat(self.first[k] - ends + size, size) + np.arange(ends[-1])]
+                k = self._find(words)
+                new = np.flatnonzero(k < 0)
+                missing = [words[i] for i in new.tolist()]
+                fresh = set(missing)
+            self._learn(list(fresh))
+            k[new] = self._find(missing)
+        self.hits[k] = np.minimum(self.hits[k], 254) + 1
+        self.calls += 1
+        if self.calls & (self.calls - 1) == 0 or self.calls % 256 == 0:
+            self._warm()
+        flat = self._gather(k)
+        at = np.concatenate([[0], np.cumsum(self.count[k])])[np.cumsum([0, *map(len, split)])]
+        return [flat[a:b] for a, b in zip(at[:-1], at[1:], strict=True)]
+
+    def _find(self, words: list[bytes]) -> np.ndarray:
+        """Places of the words, -1 for new ones: most are among the few frequent ones, whose table stays in the cache."""
+        k = np.fromiter(map(self.hot.get, words, repeat(-1)), np.int64, len(words))
+        rest = np.flatnonzero(k < 0)
+        k[rest] = np.fromiter(map(self.known.get, [words[i] for i in rest.tolist()], repeat(-1)), np.int64, len(rest))
+        return k
+
+    def _warm(self) -> None:
+        n = len(self.known)
+        top = set(np.argsort(-self.hits[:n].astype(np.int64), kind="stable")[:HOT_WORDS].tolist())
+        self.hot = {w: i for i, w in enumerate(self.known) if i in top}
+
+
+def _some(batch: pa.RecordBatch, size: int = 2 << 20) -> Iterator[tuple[list, list[str]]]:
+    """Parts of a batch with about ``size`` characters, as ids and texts."""
+    ids, texts, held = [], [], 0
+    for d, t in zip(batch.column("doc_id"), batch.column("text"), strict=True):
+        t = t.as_py() or ""
+        ids.append(d.as_py())
+        texts.append(t)
+        held += len(t)
+        if held >= size:
+            yield ids, texts
+            ids, texts, held = [], [], 0
+    if ids:
+        yield ids, texts
 
 
 class TokenFileWriter:
@@ -190,13 +299,13 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, end_id: int | None =
         name, temp = f"{folder}/part-{part:06d}.tok", f"{folder}/.part-{part:06d}-{uuid.uuid4().hex}"
         out = None
         for b in batches:
-            for d, t in zip(b.column("doc_id"), b.column("text"), strict=True):
+            for ids, texts in _some(b):
                 if writer is None:
                     fs.create_dir(folder, recursive=True)
                     out = fs.open_output_stream(temp)
                     writer = TokenFileWriter(out)
-                d = d.as_py()
-                writer.add(NULL_ID if d is None else d, np.concatenate([encoder.encode(t.as_py() or ""), end]))
+                for d, tokens in zip(ids, encoder.encode_all(texts), strict=True):
+                    writer.add(NULL_ID if d is None else d, np.concatenate([tokens, end]))
         if writer is not None:
             writer.close()
             out.close()
