@@ -113,14 +113,14 @@ def training_texts(n: int = 1500, seed: int = 11) -> list[tuple[str, list[tuple[
     out = []
     for _ in range(n):
         text, spans = "", []
-        for _ in range(rng.integers(5, 12)):
+        for _ in range(rng.integers(8, 16)):
             what = rng.random()
-            if what < 0.22:
+            if what < 0.15:
                 kind = pick(*KINDS)
                 x = make[kind]()
                 spans.append((len(text), len(text) + len(x), kind))
             else:
-                x = other[rng.integers(len(other))]() if what < 0.42 else word() + pick("", "", "", ".", ",")
+                x = other[rng.integers(len(other))]() if what < 0.3 else word() + pick("", "", "", ".", ",")
             text += x + pick(" ", " ", " ", "\n", ", ")
         out.append((text, spans))
     return out
@@ -254,7 +254,7 @@ class Tagger:
         np.add.at(slopes["emb"], chars.T.ravel(), dx.reshape(-1, dx.shape[2]))
         return float((total.sum() - gold) / batch), slopes
 
-    def fit(self, texts: list[tuple[str, list[tuple[int, int, str]]]], steps: int = 96, rounds: int = 8, batch: int = 64, rate: float = 0.02, seed: int = 3) -> list[float]:
+    def fit(self, texts: list[tuple[str, list[tuple[int, int, str]]]], steps: int = 96, rounds: int = 9, batch: int = 48, rate: float = 0.03, seed: int = 3) -> list[float]:
         """Adam over windows of the labelled texts; returns the mean loss of each round."""
         chars, tags = [], []
         for text, spans in texts:
