@@ -271,9 +271,11 @@ def one_of_each(docs: DataFrame, threshold: float = THRESHOLD, recall: float = R
     """The documents that represent their class (its smallest doc_id, one row of it); all columns as they were."""
     found = materialize(join(docs, threshold, recall, n), "classes")
     gone = materialize(found.where("doc_id != class_id").select(F.col("doc_id").alias("gone_id")), "gone")
-    kept = docs.join(small(gone, gone.count()), F.col("doc_id") == F.col("gone_id"), "left_anti")
+    gone = small(gone, gone.count())
+    kept = docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
     twice = materialize(found.where("doc_id = class_id").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("twice_id")), "twice")
     if twice.isEmpty():
         return kept
-    again = small(twice, twice.count())
-    return kept.join(again, F.col("doc_id") == F.col("twice_id"), "left_anti").unionByName(kept.join(again, F.col("doc_id") == F.col("twice_id"), "left_semi").dropDuplicates(["doc_id"]))
+    twice = small(twice, twice.count())
+    same = kept["doc_id"] == twice["twice_id"]
+    return kept.join(twice, same, "left_anti").unionByName(kept.join(twice, same, "left_semi").dropDuplicates(["doc_id"]))

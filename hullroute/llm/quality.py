@@ -172,6 +172,6 @@ def judge(docs: DataFrame, spread: int = 3, min_docs: int = 50) -> DataFrame:
 def filter_documents(docs: DataFrame, spread: int = 3, min_docs: int = 50) -> DataFrame:
     """The documents that are kept, all columns as they were. The texts are measured again on the way, so no text is shuffled."""
     limit = materialize(thresholds(sketch(materialize(measure(docs), "quality")), spread, min_docs), "limits")
-    names = F.struct(*docs.columns).alias("row")
+    names = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
     measured = docs.select(names, "lang", "source", _measures("text").alias("m")).select("row", "lang", "source", "m.*")
     return within(_with_base(measured), limit).where("kept").select("row.*")

@@ -156,8 +156,10 @@ def redact(docs: DataFrame, ledger_path: str | None = None, rules: tuple[Rule, .
 
     All columns stay; n_chars, where there is one, counts the new text.
     """
-    ledger = scan(docs, ledger_path or scratch(docs.sparkSession, "ledger"), rules)
-    found = found_by_path(docs, ledger, rules)
+    # rows travel as one struct, so no name of theirs can clash
+    packed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col("text").alias("content"))
+    ledger = scan(packed, ledger_path or scratch(docs.sparkSession, "ledger"), rules, "content")
+    found = found_by_path(packed, ledger, rules, "content")
     empty = F.array().cast("array<struct<start:int,end:int>>")
 
     def fuse(acc, x):
@@ -172,7 +174,9 @@ def redact(docs: DataFrame, ledger_path: str | None = None, rules: tuple[Rule, .
         return F.array_join(F.zip_with(starts, ends, lambda a, b: F.substring(text, a + 1, b - a)), mark)
 
     fused = F.aggregate(F.transform("secrets", lambda x: F.struct(x["start"], x["end"])), empty, fuse)
-    out = found.withColumn("text", F.when(F.size("secrets") > 0, let(fused, lambda s: clean(F.col("text"), s))).otherwise(F.col("text")))
+    text = F.when(F.size("secrets") > 0, let(fused, lambda s: clean(F.col("content"), s))).otherwise(F.col("content"))
+    done = found.select("row", "secrets", text.alias("clean"))
+    new = {"text": F.col("clean")}
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.size("secrets") > 0, F.char_length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        new["n_chars"] = F.when(F.size("secrets") > 0, F.char_length("clean").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("row.n_chars"))
+    return done.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns))

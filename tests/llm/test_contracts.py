@@ -33,7 +33,10 @@ ODD = [
 @pytest.fixture(scope="module")
 def odd(spark):
     rows = spark.createDataFrame(ODD, "doc_id long, text string, lang string, source string")
-    return rows.withColumn("n_chars", F.char_length("text").cast("long")).withColumn("shard_note", F.lit(1))
+    rows = rows.withColumn("n_chars", F.char_length("text").cast("long"))
+    for name in ("shard", "blob", "secrets", "row", "m", "gone_id", "twice_id", "bad_id", "bad_key", "text_key", "n_words", "kept", "content", "clean"):
+        rows = rows.withColumn(name, F.lit(1))  # names that the operators use themselves
+    return rows
 
 
 @pytest.fixture(scope="module", params=["given", "odd", "empty"])
