@@ -29,8 +29,8 @@ MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_r
 #: rate -> (numerator, denominator, factor, limit that a threshold never falls below)
 RATES = {
     "symbols": ("n_symbols", "n_words", 1_000_000, 100_000),
-    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000, 300_000),
-    "repeats": ("n_repeat_words", "n_words", 1_000_000, 200_000),
+    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000, 500_000),
+    "repeats": ("n_repeat_words", "n_words", 1_000_000, 500_000),
     "word_length": ("word_chars", "n_words", 1_000, 10_000),
 }
 #: The low limit of the word length (in thousandths) never rises above this.
