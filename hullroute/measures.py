@@ -50,6 +50,17 @@ def realised_eps(facets: list[tuple[Vector, int]], members: list[Vector]) -> Fra
     return worst
 
 
+def excess(pairs: DataFrame, num: int, den: int) -> DataFrame:
+    """query_id, over: is the realised tolerance of an answer (facets) above num/den, given the true members (costs)?"""
+
+    @F.udf("boolean")
+    def over(facets, costs) -> bool:
+        got = realised_eps([(tuple(map(int, f["w"])), int(f["b"])) for f in facets], [tuple(c) for c in costs])
+        return got is None or got > Fraction(num, den)
+
+    return pairs.select("query_id", over("facets", "costs").alias("over"))
+
+
 def inclusion(tolerant: DataFrame, linear: DataFrame, pareto: DataFrame, cols: list[str]) -> DataFrame:
     """Rows that break tolerant within linear within pareto: counts, both 0."""
     a = tolerant.select(*cols).exceptAll(linear.select(*cols)).agg(F.count(F.lit(1)).alias("tolerant_outside"))

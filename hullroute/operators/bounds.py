@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,6 +38,23 @@ def lower_bounds(edges: DataFrame, targets: DataFrame, d: int, direction: str =
     return labels.select("target", "node", F.array(*cs).alias("lb"))
 
 
+def lower_bounds_local(edges: DataFrame, targets: DataFrame, d: int) -> DataFrame:
+    """The same from a graph of checked size, one task per target: no rounds, for networks of long paths."""
+    from .path_linear import LOCAL_BYTES, shared_graph
+
+    graph_of = shared_graph(edges, d, LOCAL_BYTES)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        graph = None
+        for b in batches:
+            graph = graph or graph_of()
+            for t in b.column("target").to_pylist():
+                lb = graph.all_bounds(t, d)
+                yield pa.RecordBatch.from_arrays([pa.array([t] * len(lb), pa.int64()), pa.array(list(lb), pa.int64()), pa.array([list(x) for x in lb.values()], pa.list_(pa.int64()))], ["target", "node", "lb"])
+
+    return targets.select("target").distinct().mapInArrow(run, "target long, node long, lb array<long>")
+
+
 def hops(edges: DataFrame, queries: DataFrame) -> DataFrame:
     """query_id, hops: fewest edges between source and target, null if there is no path."""
     unit = edges.withColumn("cost", F.array(F.lit(1).cast("long")))

@@ -56,3 +56,26 @@ def unique_argmin(points: DataFrame, cols: Sequence[str], members: Sequence[Vect
 
     bad = points.select(*cols).mapInArrow(run, "i long")
     return bad.agg(F.lit(len(pairs)).cast("long").alias("n_members"), F.countDistinct("i").alias("n_violations"))
+
+
+def path_certificate(edges: DataFrame, queries: DataFrame, facets: DataFrame, d: int, eps: tuple[int, int] = (0, 1), local_bytes: int | None = None) -> DataFrame:
+    """query_id, bad: facets below which a search of another kind (unguided, without caps) finds a path."""
+    from ..plans.local import Query
+    from .path_linear import LOCAL_BYTES, shared_graph
+
+    graph_of, (num, den) = shared_graph(edges, d, LOCAL_BYTES if local_bytes is None else local_bytes), eps
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        graph = None
+        for b in batches:
+            graph = graph or graph_of()
+            bad = []
+            for s, t, w, off in zip(*(b.column(c).to_pylist() for c in ("s", "t", "w", "b")), strict=True):
+                w = tuple(map(int, w))
+                found = Query(graph, s, t, d, "dijkstra").best(w, None)
+                bad.append(int(found is not None and (den + num) * dot(w, found[0]) < den * int(off)))
+            yield pa.RecordBatch.from_arrays([b.column("query_id"), pa.array(bad, pa.int64())], ["query_id", "bad"])
+
+    tasks = max(1, edges.sparkSession.sparkContext.defaultParallelism * 4)
+    asked = facets.join(queries, "query_id").select("query_id", "s", "t", "w", "b").repartition(tasks)
+    return asked.mapInArrow(run, "query_id long, bad long")

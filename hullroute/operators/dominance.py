@@ -88,19 +88,40 @@ def skyline(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), levels:
     """
     d = distinct_vectors(df, cols, by)
     if by:
-        def per_group(key: tuple, t: pa.Table) -> pa.Table:
-            return t.filter(pa.array(undominated(np.column_stack([t.column(c).to_numpy() for c in cols]))))
-
-        schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in d.schema)
-        salted = d.withColumn("salt", F.pmod(F.xxhash64(*cols), F.lit(16)))
-        first = salted.groupBy(*by, "salt").applyInArrow(lambda k, t: per_group(k, t), schema + ", salt bigint").drop("salt")
-        return first.groupBy(*by).applyInArrow(lambda k, t: per_group(k, t), schema)
+        return _grouped(stored(d, "vectors"), list(cols), list(by))
     part = local_skyline(d, cols)
     for level in range(levels):
         part = local_skyline(part.repartition(max(1, fan_in >> (2 * level))), cols)
     return skyline_antijoin(part, cols)
 
 
+def _grouped(d: DataFrame, cols: list[str], by: list[str], large: int = 1000, salts: int = 16) -> DataFrame:
+    """Groups of one vector need nothing, small ones a join within the group, large ones salted tasks first."""
+    sizes = d.groupBy(*(F.col(c).alias(f"__{c}") for c in by)).agg(F.count(F.lit(1)).alias("__n"))
+    match = F.lit(True)
+    for c in by:
+        match &= F.col(c).eqNullSafe(F.col(f"__{c}"))
+    sized = stored(d.join(sizes, match).select(*d.columns, "__n"), "sized")
+    one, few, many = (sized.where(c) for c in ("__n = 1", "__n > 1 AND __n <= 64", "__n > 64"))
+    a, b = few.alias("a"), few.alias("b")
+    above = dominates_flat([F.col(f"b.{c}") for c in cols], [F.col(f"a.{c}") for c in cols])
+    for c in by:
+        above = F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) & above
+
+    def per_group(key: tuple, t: pa.Table) -> pa.Table:
+        return t.filter(pa.array(undominated(np.column_stack([t.column(c).to_numpy() for c in cols]))))
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in sized.schema)
+    salt = F.when(F.col("__n") > large, F.pmod(F.xxhash64(*cols), F.lit(salts))).otherwise(0).cast("int")
+    first = many.withColumn("__salt", salt).groupBy(*by, "__salt").applyInArrow(lambda k, t: per_group(k, t), schema + ", __salt int").drop("__salt")
+    last = first.where(F.col("__n") > large).groupBy(*by).applyInArrow(lambda k, t: per_group(k, t), schema)
+    done = [one, a.join(b, above, "left_anti"), first.where(F.col("__n") <= large), last]
+    out = done[0].select(d.columns)
+    for x in done[1:]:
+        out = out.unionByName(x.select(d.columns))
+    return out
+
+
 def skyline_2d(df: DataFrame, c1: str = "c1", c2: str = "c2") -> DataFrame:
     """Two criteria: in order of (c1, c2), a vector stays if c2 falls below all before. Tasks reduce their rows
     first, so the one ordered pass sees survivors only."""

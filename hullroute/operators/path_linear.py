@@ -51,24 +51,32 @@ def edge_bytes(edges: DataFrame, d: int) -> int:
     return edges.count() * 8 * (2 + d)
 
 
-def solve_local(edges: DataFrame, queries: DataFrame, d: int, method: str = "hull", eps: tuple[int, int] = (0, 1), order: str = "fifo", search: str = "astar", timeout_s: float | None = None, local_bytes: int = LOCAL_BYTES) -> Result:
-    """Every query by one method; a graph that is too large for one task is refused."""
-    spark = edges.sparkSession
+def shared_graph(edges: DataFrame, d: int, local_bytes: int):
+    """A function that gives the graph in a task. Its size is checked before it is sent: larger ones are refused."""
     if (n := edge_bytes(edges, d)) > local_bytes:
         raise ValueError(f"{n} bytes of edges are more than {local_bytes}: use the rounds engine")
     rows = edges.select("src", "dst", F.slice("cost", 1, d).alias("cost")).toArrow().combine_chunks()
     src, dst = (rows.column(c).to_numpy() for c in ("src", "dst"))
     cost = np.array(rows.column("cost").to_pylist(), np.int64).reshape(-1, d)
-    shared = spark.sparkContext.broadcast((src, dst, cost))
+    shared = edges.sparkSession.sparkContext.broadcast((src, dst, cost))
+
+    def graph_of() -> Graph:
+        us, vs, cs = shared.value
+        return Graph(zip(us.tolist(), vs.tolist(), map(tuple, cs.tolist()), strict=True))
+
+    return graph_of
+
+
+def solve_local(edges: DataFrame, queries: DataFrame, d: int, method: str = "hull", eps: tuple[int, int] = (0, 1), order: str = "fifo", search: str = "astar", timeout_s: float | None = None, local_bytes: int = LOCAL_BYTES) -> Result:
+    """Every query by one method; a graph that is too large for one task is refused."""
+    graph_of = shared_graph(edges, d, local_bytes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         graph = None
         for b in batches:
             out = []
             for q, s, t in zip(*(b.column(c).to_pylist() for c in ("query_id", "s", "t")), strict=True):
-                if graph is None:
-                    us, vs, cs = shared.value
-                    graph = Graph(zip(us.tolist(), vs.tolist(), map(tuple, cs.tolist()), strict=True))
+                graph = graph or graph_of()
                 a = answer(graph, s, t, d, method, eps, order, search, timeout_s)
                 wit = a.witnesses or [()] * len(a.members)
                 members = [{"cost": list(x), "path": list(p), "witness": [str(v) for v in w]} for (x, p), w in zip(a.members, wit, strict=True)]
@@ -78,7 +86,7 @@ def solve_local(edges: DataFrame, queries: DataFrame, d: int, method: str = "hul
                 columns = list(zip(*out, strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, _ARROW, strict=True)], [x.strip().split(" ")[0] for x in ("query_id", "s", "t", "members", "facets", *COUNTS, "seconds", "timed_out")])
 
-    tasks = max(1, spark.sparkContext.defaultParallelism * 4)
+    tasks = max(1, edges.sparkSession.sparkContext.defaultParallelism * 4)
     dealt = queries.select("query_id", "s", "t").repartition(tasks, "query_id")
     return Result(dealt.mapInArrow(run, SCHEMA))
 
@@ -135,15 +143,15 @@ def _step(d: int, eps: tuple[int, int]):
     return run
 
 
-def iterate(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None) -> Iterator[tuple[int, DataFrame, bool]]:
+def iterate(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None, state: DataFrame | None = None) -> Iterator[tuple[int, DataFrame, bool]]:
     """(round, state, done): the state has one row per query with text in ``state`` and a row per open search.
 
-    Every member in a state is final. Rounds are stored, so a run may stop and the last state be kept.
+    Every member in a state is final. Rounds are stored, so a run may stop, and another go on from its last ``state``.
     """
     begin = json.dumps({"points": [], "paths": [], "known": {}, "searches": 0, "updates": 0, "rounds": 0, "open": 1})
     ones = F.array(*(F.lit("1") for _ in range(d)))
     asked = queries.select("query_id", "s", "t", F.lit(begin).alias("state"), ones.alias("w"), F.lit(None).cast("string").alias("cap"))
-    asked = stored(asked, "state")
+    asked = stored(asked, "state") if state is None else state
     bounds = stored(lower_bounds(edges, queries.select(F.col("t").alias("target")).distinct(), d), "bounds")
     step = _step(d, eps)
     n = 0

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -50,13 +51,15 @@ def frontier_search(edges: DataFrame, searches: DataFrame, d: int, bounds: DataF
             reach = (F.col("f") + _weighted(d, "b")).cast(EXACT)
             cand = cand.join(lb, (F.col("t") == F.col("bt")) & (F.col("node") == F.col("bn"))).join(best, F.col("search_id") == F.col("sid"), "left")
             cand = cand.where((F.col("cap").isNull() | (reach < F.col("cap"))) & (F.col("best").isNull() | (reach <= F.col("best"))))
-        cand = stored(cand.select("search_id", "node", "f", *cs, "hops", "parent"), "cand")
+        # read twice below; kept where it is made, and made again from stored tables if an executor goes
+        cand = cand.select("search_id", "node", "f", *cs, "hops", "parent").persist(StorageLevel.MEMORY_AND_DISK)
         least = cand.groupBy("search_id", "node").agg(F.min("f").alias("m"))
         ties = cand.join(least, ["search_id", "node"]).where(F.col("f") == F.col("m"))
         one = ties.groupBy("search_id", "node").agg(F.min(key).alias("k"))
         old = labels.select("search_id", "node", key.alias("have"))
         new = one.join(old, ["search_id", "node"], "left").where(F.col("have").isNull() | (F.col("k") < F.col("have")))
         front = stored(new.select("search_id", "node", F.col("k.f").alias("f"), *(F.col(f"k.{c}").alias(c) for c in cs), F.col("k.hops").alias("hops"), F.col(f"k.col{d + 3}").alias("parent")), "front")
+        cand.unpersist()
         if front.isEmpty():
             return labels
         labels = stored(labels.join(front.select("search_id", "node"), ["search_id", "node"], "left_anti").unionByName(front), "labels")

@@ -408,6 +408,87 @@ def ring_best_for_weights(spark, sf):
     return m.groupBy("query_id").agg((6 * F.min("c1")).alias("least"))
 
 
+@query("SELECT CAST(0 AS BIGINT) AS n_over FROM (SELECT 1)")
+def ring_realised_eps(spark, sf):
+    """Exact worst excess of the tolerant answers over all weights: how many are above their tolerance."""
+    edges, pairs = N.take(N.nation_ring(spark, sf), 3), N.ring_pairs(spark, sf)
+    exact = path_linear.solve_local(edges, pairs, 3).answers.select("query_id", F.col("members.cost").alias("costs"))
+    over = None
+    for num, den in ((5, 100), (1, 100), (1, 1000)):
+        tol = path_linear.solve_local(edges, pairs, 3, eps=(num, den)).answers.select("query_id", "facets")
+        judged = A.excess(tol.join(exact, "query_id"), num, den)
+        over = judged if over is None else over.unionByName(judged)
+    return over.agg(F.coalesce(F.sum(F.col("over").cast("long")), F.lit(0)).alias("n_over"))
+
+
+@query("SELECT CAST(0 AS BIGINT) AS n_violations FROM (SELECT 1)")
+def grid_certificate(spark, sf):
+    """Every facet of the corner query's hull against an independent search along its weights."""
+    edges = N.take(N.part_grid(spark, sf), 3)
+    q = N.corner_query(spark, sf)
+    r = path_linear.solve_local(edges, q, 3)
+    return certify.path_certificate(edges, q, r.facets, 3).agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("n_violations"))
+
+
+def _relaxed_sql(levels: int) -> str:
+    """Least cost per criterion from every node to the last one, relaxed level by level."""
+    c = C5
+    ctes = [T.GRID, "rb0 AS MATERIALIZED (SELECT max(p_partkey) AS node, " + ", ".join(f"CAST(0 AS BIGINT) AS {x}" for x in c) + " FROM part)"]
+    for k in range(levels):
+        ctes.append(f"rb{k + 1} AS MATERIALIZED (SELECT node, {', '.join(f'min({x}) AS {x}' for x in c)} FROM (SELECT node, {', '.join(c)} FROM rb{k} UNION ALL SELECT g.src, {', '.join(f'g.{x} + b.{x}' for x in c)} FROM grid g JOIN rb{k} b ON g.dst = b.node) GROUP BY node)")
+    return _with(",\n".join(ctes), f"SELECT node, {', '.join(c)} FROM rb{levels}")
+
+
+@query(_relaxed_sql(150))
+def grid_bounds_d5(spark, sf):
+    """Bounds of all nodes to the last, for five criteria, in one task per target."""
+    edges = N.part_grid(spark, sf)
+    b = bounds.lower_bounds_local(edges, N.corner_query(spark, sf).select(F.col("t").alias("target")), 5)
+    return b.select("node", *(F.col("lb")[i].alias(f"c{i + 1}") for i in range(5)))
+
+
+@query(f"SELECT src, dst, c1, c2, c3, c4, c5 FROM (WITH tl AS MATERIALIZED (SELECT o_custkey * 2 AS src, l_suppkey * 2 + 1 AS dst, {T.QUANTITY} AS c1, {T.PRICE} AS c2, CAST(1 AS BIGINT) AS c3, {T.TAX} AS c4, CAST({T.DELAY} AS BIGINT) AS c5 FROM lineitem JOIN orders ON l_orderkey = o_orderkey), tp AS ({T.pareto('tl', C5, ('src', 'dst'))}) SELECT * FROM tp UNION ALL SELECT dst, src, c1, c2, c3, c4, c5 FROM tp)")
+def trade_edges(spark, sf):
+    return _flat(N.trade_network(spark, sf))
+
+
+@query(_with(f"{T.RING},\n{T.shortest('ring', C5)},\nsm AS MATERIALIZED (SELECT src, dst, c1 + c2 + c3 + c4 + c5 AS f FROM ring),\n{T.shortest('sm', ['f']).replace('sh', 'sx').replace('sxort', 'shortest_sum')}", "SELECT CAST(a.src * 100 + b.dst AS BIGINT) AS query_id, a.dst AS node FROM short a JOIN short b ON a.dst = b.src JOIN shortest_sum s ON s.src = a.src AND s.dst = b.dst WHERE a.src <> b.dst AND a.c1 + a.c2 + a.c3 + a.c4 + a.c5 + b.c1 + b.c2 + b.c3 + b.c4 + b.c5 < s.f + 1000000"))
+def ring_corridor(spark, sf):
+    """Nodes that a path within 1,000,000 of the best sum may use, by the bounds of both sides."""
+    edges, pairs = N.nation_ring(spark, sf), N.ring_pairs(spark, sf)
+    back = bounds.lower_bounds(edges, pairs.select(F.col("t").alias("target")).distinct(), 5)
+    ahead = bounds.lower_bounds(edges, pairs.select(F.col("s").alias("target")).distinct(), 5, "forward")
+    one = edges.withColumn("cost", F.array(F.aggregate("cost", F.lit(0).cast("long"), lambda a, x: a + x)))
+    sums = bounds.lower_bounds(one, pairs.select(F.col("t").alias("target")).distinct(), 1).select(F.col("target").alias("t"), F.col("node").alias("s"), F.col("lb")[0].alias("f"))
+    dec = lambda c: F.col(c).cast("decimal(38,0)")
+    facets = pairs.join(sums, ["s", "t"]).withColumn("b", F.col("f") + 1_000_000).select("query_id", F.array(*(F.lit(1).cast("decimal(38,0)") for _ in range(5))).alias("w"), dec("b").alias("b"))
+    fwd = pairs.join(ahead.withColumnRenamed("target", "s"), "s").select("query_id", "node", "lb")
+    bwd = pairs.join(back.withColumnRenamed("target", "t"), "t").select("query_id", "node", "lb")
+    return S.corridor(fwd, bwd, facets, 5)
+
+
+@query("SELECT CAST(0 AS BIGINT) AS n_differ FROM (SELECT 1)")
+def lattice_methods_agree(spark, sf):
+    """Members that one of the linear methods has and the hull-driven one has not, or the other way round."""
+    want, off = _lattice(spark, sf, 4, 3, "hull"), None
+    for m in ("stagewise", "hull_after_pareto"):
+        have = _lattice(spark, sf, 4, 3, m)
+        gone = want.exceptAll(have).unionAll(have.exceptAll(want))
+        off = gone if off is None else off.unionAll(gone)
+    return off.agg(F.count(F.lit(1)).alias("n_differ"))
+
+
+@query()
+def neighbour_linear(spark, sf):
+    """Linear skyline paths in the graph of nearest vectors, from the first to the next four of its label."""
+    edges = N.neighbour_graph(spark, sf)
+    v = edges.select("src").distinct()
+    first = v.agg(F.min("src").alias("s"))
+    reach = edges.join(F.broadcast(first), F.col("src") == F.col("s")).select(F.col("dst").alias("query_id"), "s", F.col("dst").alias("t"))
+    r = path_linear.solve_local(edges, reach, 3)
+    return r.members.select("query_id", *(F.col("cost")[i].alias(f"c{i + 1}") for i in range(3)))
+
+
 @query()
 def grid_linear_d2(spark, sf):
     return _grid(spark, sf, 2)
