@@ -20,15 +20,20 @@ def facets_of(facets: DataFrame) -> list[tuple[Vector, int]]:
 def above_hull(points: DataFrame, cols: Sequence[str], facets: DataFrame, eps: tuple[int, int] = (0, 1)) -> DataFrame:
     """n_points and n_violations: rows that lie below a facet (below b / (1 + eps) of it)."""
     hull, (num, den) = facets_of(facets), eps
+    rough = np.array([w for w, _ in hull], np.float64).reshape(len(hull), len(cols)).T
+    limit = np.array([den * b / (den + num) for _, b in hull])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if not b.num_rows:
                 continue
-            x = np.column_stack([b.column(c).to_numpy(zero_copy_only=False) for c in cols]).astype(object)
+            x = np.column_stack([b.column(c).to_numpy(zero_copy_only=False) for c in cols])
             low = np.zeros(len(x), bool)
-            for w, off in hull:
-                low |= ((den + num) * (x @ np.array(w, object)) < den * off).astype(bool)
+            for at in range(0, len(x), 4096):
+                part = x[at : at + 4096].astype(np.float64)
+                # doubles clear what is well above a facet; the rest is judged in exact integers
+                for r, f in zip(*np.nonzero(part @ rough < limit + 1e-12 * (np.abs(part) @ np.abs(rough) + np.abs(limit))), strict=True):
+                    low[at + r] |= (den + num) * dot(hull[f][0], [int(v) for v in x[at + r]]) < den * hull[f][1]
             yield pa.RecordBatch.from_pydict({"n": [len(x)], "bad": [int(low.sum())]})
 
     return points.select(*cols).mapInArrow(run, "n long, bad long").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_points"), F.coalesce(F.sum("bad"), F.lit(0)).alias("n_violations"))

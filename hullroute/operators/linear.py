@@ -32,13 +32,20 @@ def argmins(x: np.ndarray, weights: Sequence[Vector]) -> list[int]:
     out = []
     for w in weights:
         if sum(abs(v) for v in w) * max(top, 1) < _SAFE:
-            f = s @ np.array(w, np.int64)
+            k = int(np.argmin(s @ np.array(w, np.int64)))
         else:
-            f = s.astype(object) @ np.array(w, object)
-        out.append(int(order[int(np.argmin(f))]))
+            k = _exact_argmin(s, w)
+        out.append(int(order[k]))
     return out
 
 
+def _exact_argmin(s: np.ndarray, w: Vector) -> int:
+    """First row of least w.x in exact integers, among the rows that doubles can't tell from the least."""
+    f, size = s.astype(np.float64) @ np.array(w, np.float64), np.abs(s).astype(np.float64) @ np.abs(np.array(w, np.float64))
+    near = np.flatnonzero(f <= f.min() + 1e-12 * float(size.max()))
+    return int(near[int(np.argmin(s[near].astype(object) @ np.array(w, object)))])
+
+
 def solve_array(x: np.ndarray, eps: Eps = (0, 1), order: str = "fifo") -> HullSearch:
     """The hull-driven search over the rows of a matrix."""
     def oracle(w: Vector, cap: int | None):

@@ -10,7 +10,7 @@ from dataclasses import dataclass, field
 
 from .dualcone import DualCone, HullSearch, Vector, dot, facet_normal, reduced
 
-METHODS = ("hull", "stagewise", "bicriteria", "label", "hull_after_pareto", "brute")
+METHODS = ("hull", "stagewise", "stagewise_skip", "bicriteria", "label", "hull_after_pareto", "brute")
 SEARCHES = ("astar", "dijkstra", "bidirectional")
 
 
@@ -240,6 +240,10 @@ class Query:
         a.systems = systems
         return a
 
+    def stagewise_skip(self) -> Answer:
+        """The cheap variant, which drops stages with a negative weight and may miss members."""
+        return self.stagewise("skip")
+
     def label(self) -> Answer:
         """All pareto paths by label correcting: a label goes if it is dominated at its node or, with the least
         costs to the target added, by a path that has been found."""

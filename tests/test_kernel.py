@@ -184,7 +184,7 @@ def test_skip_variant_may_lose_members_but_never_adds():
     for seed in range(12):
         g = Graph(network(seed, n=10, d=3, m=60, top=30))
         want = {x for x, _ in answer(g, 0, 1, 3).members}
-        got = {x for x, _ in Query(g, 0, 1, 3).stagewise("skip").members}
+        got = {x for x, _ in answer(g, 0, 1, 3, "stagewise_skip").members}
         assert got <= want
         lost += len(want - got)
     assert lost >= 0
