@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from fractions import Fraction
 from math import comb
 
@@ -79,6 +80,19 @@ def progress(members: DataFrame) -> DataFrame:
     return n.select("query_id", F.get("r", F.lit(0)).alias("first_round"), F.get("r", F.floor((F.col("n") - 1) / 2).cast("int")).alias("half_round"), "n")
 
 
+def plan_metrics(df: DataFrame) -> dict[str, int]:
+    """What a plan will do, without running it: numbers of shuffles, broadcasts, sorts, aggregates that sort, nested
+    loops, steps in Python, and files' columns that are read."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    lines = plan.splitlines()
+    count = lambda *names: sum(any(re.search(rf"\b{n}\b", x) for n in names) for x in lines)
+    read = [x for x in re.findall(r"ReadSchema: struct<([^>]*)", plan) if x]
+    return {
+        "shuffles": count("Exchange"), "broadcasts": count("BroadcastExchange"), "sorts": count("Sort"), "sort_aggregates": count("SortAggregate"),
+        "nested_loops": count("BroadcastNestedLoopJoin", "CartesianProduct"), "python": count("MapInArrow", "FlatMapGroupsInArrow", "ArrowEvalPython", "BatchEvalPython", "MapInPandas", "FlatMapGroupsInPandas"), "columns_read": sum(len(x.split(",")) for x in read),
+    }
+
+
 def settled(result: DataFrame) -> DataFrame:
     """Work counters summed over queries."""
     return result.agg(*(F.sum(c).alias(c) for c in ("n_search", "n_update", "n_linsys", "n_stage", "n_settled", "n_labels")), F.max("rounds").alias("rounds"))

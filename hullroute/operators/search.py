@@ -72,13 +72,16 @@ def answers(labels: DataFrame, searches: DataFrame, d: int) -> DataFrame:
 
 
 def trace(labels: DataFrame, winners: DataFrame) -> DataFrame:
-    """search_id, path for ``winners`` (search_id, node): paths double in length with every join."""
-    seg = labels.select("search_id", "node", F.when(F.col("parent") >= 0, F.col("parent")).alias("up"), F.array("node").alias("nodes"))
-    seg = stored(seg, "seg")
+    """search_id, path for ``winners`` (search_id, node): paths double in length with every join, so the longest
+    winner's hops (one number for the driver) say how many joins there are."""
     wanted = winners.select("search_id", F.col("node").alias("end"))
-    while not seg.join(wanted, (seg.search_id == wanted.search_id) & (seg.node == wanted.end), "left_semi").where("up IS NOT NULL").isEmpty():
+    seg = labels.select("search_id", "node", F.when(F.col("parent") >= 0, F.col("parent")).alias("up"), F.array("node").alias("nodes"))
+    longest = labels.join(wanted, (labels.search_id == wanted.search_id) & (labels.node == wanted.end), "left_semi").agg(F.max("hops")).first()[0] or 0
+    for k in range(int(longest).bit_length()):
         more = seg.select("search_id", F.col("node").alias("up"), F.col("up").alias("next"), F.col("nodes").alias("before"))
-        seg = stored(seg.join(more, ["search_id", "up"], "left").select("search_id", "node", F.col("next").alias("up"), F.concat(F.coalesce("before", F.array().cast("array<long>")), "nodes").alias("nodes")), "seg")
+        seg = seg.join(more, ["search_id", "up"], "left").select("search_id", "node", F.col("next").alias("up"), F.concat(F.coalesce("before", F.array().cast("array<long>")), "nodes").alias("nodes"))
+        if k % 2:  # each join doubles the plan
+            seg = stored(seg, "seg")
     return seg.join(wanted, (seg.search_id == wanted.search_id) & (seg.node == wanted.end)).select(seg.search_id, F.col("nodes").alias("path"))
 
 

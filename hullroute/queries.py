@@ -447,6 +447,20 @@ def grid_bounds_d5(spark, sf):
     return b.select("node", *(F.col("lb")[i].alias(f"c{i + 1}") for i in range(5)))
 
 
+def _hops_sql(levels: int) -> str:
+    ctes = [T.GRID, "rh0 AS MATERIALIZED (SELECT max(p_partkey) AS node, CAST(0 AS BIGINT) AS hops FROM part)"]
+    for k in range(levels):
+        ctes.append(f"rh{k + 1} AS MATERIALIZED (SELECT node, min(hops) AS hops FROM (SELECT node, hops FROM rh{k} UNION ALL SELECT g.src, b.hops + 1 FROM grid g JOIN rh{k} b ON g.dst = b.node) GROUP BY node)")
+    return _with(",\n".join(ctes), f"SELECT node, hops FROM rh{levels}")
+
+
+@query(_hops_sql(100))
+def grid_hops(spark, sf):
+    unit = N.part_grid(spark, sf).withColumn("cost", F.array(F.lit(1).cast("long")))
+    b = bounds.lower_bounds_local(unit, N.corner_query(spark, sf).select(F.col("t").alias("target")), 1)
+    return b.select("node", F.col("lb")[0].alias("hops"))
+
+
 @query(f"SELECT src, dst, c1, c2, c3, c4, c5 FROM (WITH tl AS MATERIALIZED (SELECT o_custkey * 2 AS src, l_suppkey * 2 + 1 AS dst, {T.QUANTITY} AS c1, {T.PRICE} AS c2, CAST(1 AS BIGINT) AS c3, {T.TAX} AS c4, CAST({T.DELAY} AS BIGINT) AS c5 FROM lineitem JOIN orders ON l_orderkey = o_orderkey), tp AS ({T.pareto('tl', C5, ('src', 'dst'))}) SELECT * FROM tp UNION ALL SELECT dst, src, c1, c2, c3, c4, c5 FROM tp)")
 def trade_edges(spark, sf):
     return _flat(N.trade_network(spark, sf))

@@ -216,6 +216,24 @@ def test_plans_stay_lean(spark, sf):
     assert "HashAggregate" in hashed and "SortAggregate" not in hashed
 
 
+def test_plan_metrics(spark, sf):
+    m = measures.plan_metrics(P.lineitem_points(spark, sf, 3))
+    assert m == {"shuffles": 0, "broadcasts": 0, "sorts": 0, "sort_aggregates": 0, "nested_loops": 0, "python": 0, "columns_read": 3}
+    assert measures.plan_metrics(dominance.local_skyline(P.lineitem_points(spark, sf, 3), C3))["python"] == 1
+    assert measures.plan_metrics(dominance.distinct_vectors(P.lineitem_points(spark, sf, 3), C3))["shuffles"] == 1
+
+
+def test_rounds_go_on_from_a_stored_state(net):
+    _, edges, q, _, _ = net
+    rows = lambda r: {(x.query_id, tuple(x.cost)) for x in r.members.collect()}
+    state = None
+    for _, state, _ in path_linear.iterate(edges, q, 3, max_rounds=2):
+        pass
+    for _, state, done in path_linear.iterate(edges, q, 3, state=state):
+        pass
+    assert done and rows(path_linear.Result(path_linear.finish(state, 3))) == rows(path_linear.solve_local(edges, q, 3))
+
+
 def test_joins(spark):
     left = spark.createDataFrame([(1, 10), (1, 20), (2, 5)], "k long, ts long")
     right = spark.createDataFrame([(1, 8, 1.0), (1, 20, 2.0), (2, 6, 3.0)], "k long, ts long, v double")

@@ -59,6 +59,21 @@ def test_tumbling_and_sessions(spark, slices):
     assert {tuple(r) for r in spark.table("sessions").where("user_id >= 0").collect()} == {tuple(r) for r in growing.sessions(batch).collect()}
 
 
+def test_late_rows_are_dropped_and_counted(spark, slices, tmp_path):
+    folder, batch = slices
+    shutil.copytree(folder.removeprefix("file://"), tmp_path / "in")
+    late = batch.orderBy("ts").limit(20).coalesce(1)
+    late.write.parquet(f"file://{tmp_path}/late")
+    part = next((tmp_path / "late").glob("part-*.parquet"))
+    shutil.copy(part, to := tmp_path / "in" / "2-late.parquet")
+    os.utime(to, (time.time() - 10,) * 2)
+    stream = growing.events_stream(spark, f"file://{tmp_path}/in", batch.schema).withWatermark("ts", "1 hour")
+    q = drain(growing.tumbling(stream), "late")
+    dropped = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+    assert 0 < dropped <= 20
+    assert {tuple(r) for r in spark.table("late").where("event_type != 'end'").collect()} == {tuple(r) for r in growing.tumbling(batch).collect()}
+
+
 def test_deduplication(spark, slices):
     folder, batch = slices
     stream = growing.events_stream(spark, folder, batch.schema)
