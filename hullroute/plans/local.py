@@ -159,14 +159,11 @@ class Query:
         if self.d != 2:
             raise ValueError("two criteria only")
         searches, found = 2, {}
-        ends = [self.best(w, None) for w in ((1, 0), (0, 1))]
-        if ends[0] is None:
+        first = self.best((1, 0), None)
+        if first is None:
             return Answer(searches=1, settled=self.settled)
-        # the second end: least second cost, then least first cost
-        by_second = self._lexicographic_end()
-        ends[1] = by_second
-        for x, p in ends:
-            found[x] = p
+        ends = [first, self._lexicographic_end()]  # the last: least second cost, then least first cost
+        found |= dict(ends)
         work = [(ends[0][0], ends[1][0])] if ends[0][0] != ends[1][0] else []
         while work and not self.late():
             a, b = work.pop()

@@ -40,10 +40,10 @@ def beats(a: str, b: str, names: Sequence[str], keys: Sequence[str] = ()) -> str
 
 
 def pareto(source: str, names: Sequence[str], keys: Sequence[str] = ()) -> str:
-    """SELECT of the distinct undominated vectors of ``source``; the last criterion is reduced by group first."""
+    """SELECT of the distinct undominated vectors of ``source``; the first criterion is reduced by group first."""
     head = ", ".join([*keys, *names])
-    first = ", ".join([*keys, *names[:-1]])
-    reduced = f"SELECT {first}{', ' if first else ''}min({names[-1]}) AS {names[-1]} FROM {source}" + (f" GROUP BY {first}" if first else "")
+    rest = ", ".join([*keys, *names[1:]])
+    reduced = f"SELECT {rest}{', ' if rest else ''}min({names[0]}) AS {names[0]} FROM {source}" + (f" GROUP BY {rest}" if rest else "")
     return f"WITH pr AS MATERIALIZED ({reduced}) SELECT {head} FROM pr a WHERE NOT EXISTS (SELECT 1 FROM pr b WHERE {beats('b', 'a', names, keys)})"
 
 

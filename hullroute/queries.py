@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -76,7 +77,7 @@ def lineitem_pareto_3d(spark, sf):
     return dominance.skyline(P.lineitem_points(spark, sf, 3), C3).select(*C3)
 
 
-@query()
+@query(_picked(LINEITEM5, "li", C5))
 def lineitem_pareto_5d(spark, sf):
     return dominance.skyline(P.lineitem_points(spark, sf, 5), C5).select(*C5)
 
@@ -238,7 +239,7 @@ def conversation_points(spark, sf):
     return dominance.skyline_2d(P.conversation_points(spark, sf)).select(*C2)
 
 
-@query()
+@query(_picked("pg AS MATERIALIZED (SELECT CAST(coalesce(length(html), 0) AS BIGINT) AS c1, CAST(1000 - least(1000, (length(html) - length(replace(html, '<a ', ''))) // 3) AS BIGINT) AS c2, CAST(len(string_split(url, '/')) AS BIGINT) AS c3 FROM pages)", "pg", C3))
 def page_points(spark, sf):
     return dominance.skyline(P.page_points(spark, sf), C3).select(*C3)
 
@@ -492,6 +493,13 @@ def lattice_methods_agree(spark, sf):
     return off.agg(F.count(F.lit(1)).alias("n_differ"))
 
 
+@query("SELECT CAST(0 AS BIGINT) AS n_differ FROM (SELECT 1)")
+def grid_methods_agree(spark, sf):
+    """Corner to corner with two criteria: the hull-driven and the two-criteria method give the same costs."""
+    one, two = (_grid(spark, sf, 2, m).select(*C2) for m in ("hull", "bicriteria"))
+    return one.exceptAll(two).unionAll(two.exceptAll(one)).agg(F.count(F.lit(1)).alias("n_differ"))
+
+
 @query()
 def neighbour_linear(spark, sf):
     """Linear skyline paths in the graph of nearest vectors, from the first to the next four of its label."""
@@ -583,8 +591,6 @@ def _sizes_sql(select: str) -> str:
     for d in (2, 3):
         text = f"{T.pareto_paths('ring', d)},\ntagged AS MATERIALIZED (SELECT CAST(src * 100 + dst AS BIGINT) AS query_id, {', '.join(T.cols(d))} FROM reach WHERE src <> dst),\n{T.linear('tagged', d, ('query_id',))}"
         for name in ("reach0", "reach1", "reach2", "reach3", "all0", "all1", "all2", "reach", "tagged", "lp", "lw", "lm", "ls", "members"):
-            import re
-
             text = re.sub(rf"\b{name}\b", f"{name}_{d}", text)
         ctes.append(text)
     ctes.append("sizes AS (" + " UNION ALL ".join(f"SELECT CAST({d} AS BIGINT) AS d, query_id // 100 AS s, count(*) AS size FROM members_{d} GROUP BY query_id" for d in (2, 3)) + ")")

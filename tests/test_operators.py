@@ -177,7 +177,7 @@ def test_corridor_keeps_improving_nodes(spark, net):
 
 def test_networks(spark, sf):
     grid = N.part_grid(spark, sf)
-    assert grid.count() == 2 * 2 * (200 - 15) - 2 * 0 or grid.count() > 700
+    assert grid.count() == 2 * (13 * 14 + 4 + 200 - 15)  # 13 full rows of 15, one of 5
     assert grid.where("src = dst").count() == 0 and N.checked(grid, 5, "drop").count() == grid.count()
     assert N.all_pairs(N.grid_sites(spark, sf)).count() == 702
     for n in (2, 4):
