@@ -5,7 +5,8 @@ rates are summarised per (lang, source) in a sketch: counts per logarithmic buck
 buckets per power of two, hence a relative error of at most 1/32. Sketches merge by adding counts, so the
 partial sums of a shuffle, of a day or of a whole language give the same figures in any order. A group's
 limits are its upper quartile plus a multiple of the quartile range (and the mirror image for word length);
-a group of few documents takes the merged sketch of its language, then that of all documents.
+a group of few documents takes the merged sketch of its language, then that of all documents. Where both
+quartiles are near zero, the limit is that of a quartile range of one word in the shortest document to pass.
 
 Nulls and edge cases: a null text counts as empty and fails the base rule; null lang or source is a group of
 its own; repeated rows count each; an empty table gives an empty result; extra columns are kept by
@@ -26,12 +27,14 @@ MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 #: Sub-buckets per power of two, as a power of two.
 SKETCH_BITS = 5
 MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long"
+#: Limit of a rate per million in a group without spread: three quartile ranges of one in MIN_WORDS.
+LEAST = 3 * 1_000_000 // MIN_WORDS
 #: rate -> (numerator, denominator, factor, limit that a threshold never falls below)
 RATES = {
-    "symbols": ("n_symbols", "n_words", 1_000_000, 100_000),
-    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000, 500_000),
-    "repeats": ("n_repeat_words", "n_words", 1_000_000, 500_000),
-    "word_length": ("word_chars", "n_words", 1_000, 10_000),
+    "symbols": ("n_symbols", "n_words", 1_000_000, LEAST),
+    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000, LEAST),
+    "repeats": ("n_repeat_words", "n_words", 1_000_000, LEAST),
+    "word_length": ("word_chars", "n_words", 1_000, 0),
 }
 #: The low limit of the word length (in thousandths) never rises above this.
 LOW_WORD_LENGTH = 3_000

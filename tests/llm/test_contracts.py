@@ -183,6 +183,28 @@ def test_quality_thresholds_adapt(spark):
     assert [d for d, k in kept.items() if not k] == [500]
 
 
+def test_quality_each_rate_rejects(spark):
+    """Each rate alone rejects a document that passes the base rule, and keeps it in a group of its like."""
+    def text(i, kind=None):
+        words = [f"{'longer' if kind == 'word_length' else ''}{i:03}{j:02}" for j in range(100)]
+        if kind == "symbols":
+            words[::10] = [w + "#" for w in words[::10]]
+        if kind == "repeats":
+            for j in range(0, 100, 20):
+                words[j + 3 : j + 6] = ["one", "two", "three"]
+        lines = [" ".join(words[j : j + 10]) for j in range(0, 100, 10)]
+        for j in (2, 5, 8) if kind == "dup_lines" else ():
+            lines.insert(j, "again")
+        return "\n".join(lines)
+
+    rows = [(i, text(i), "en", "plain") for i in range(100)]
+    for n, kind in enumerate(quality.RATES, 1):
+        rows += [(100 * n, text(100 * n, kind), "en", "plain"), *((100 * n + i, text(100 * n + i, kind), "en", kind) for i in range(1, 61))]
+    found = {r.doc_id: r for r in quality.judge(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert not any(r.base_failed for r in found.values())
+    assert sorted(d for d, r in found.items() if not r.kept) == [100, 200, 300, 400]
+
+
 def test_token_store(spark, docs):
     import numpy as np
     from hullroute import _tokenizer_assets
