@@ -1,9 +1,10 @@
 """Chat formatting from event logs; DataFrame functions only.
 
 A log row is (conv_id, seq, event, message, role, text). Events: ``message`` starts a message, ``delta`` adds
-to its text, ``edit`` replaces it, ``regenerate`` empties it and drops the later messages that had been started
-by then (new deltas follow). Logs are partitioned by conversation once; within a message the events are folded
-in order of seq, within a conversation the messages are rendered in order of their number.
+to its text, ``edit`` replaces it, ``regenerate`` empties it and drops what the later messages had been sent by
+then (new deltas follow); of those only the messages that a new ``message`` starts again come back. Logs are
+partitioned by conversation once; within a message the events are folded in order of seq, within a conversation
+the messages are rendered in order of their number.
 
 The template writes each turn as <|im_start|>role, a line end, the text, <|im_end|>, a line end. Inside roles
 and texts every ``<`` followed by any number of backslashes and ``|`` gets one more backslash, so no control
@@ -48,16 +49,18 @@ def fold(events: DataFrame, dealt: bool = False) -> DataFrame:
     dealt = events if dealt else events.repartition("conv_id")
     log = F.array_sort(F.collect_list(F.struct("seq", "event", "text", "role")))
     messages = dealt.groupBy("conv_id", "message").agg(log.alias("log"))
+    again = F.array_max(F.transform(F.filter("log", lambda x: x["event"] == "regenerate"), lambda x: x["seq"]))
+    earlier = Window.partitionBy("conv_id").orderBy("message").rowsBetween(Window.unboundedPreceding, -1)
+    messages = messages.withColumn("again", again).withColumn("cut", F.max("again").over(earlier))
+    left = F.filter("log", lambda x: F.col("cut").isNull() | x["seq"].isNull() | (x["seq"] > F.col("cut")))
+    messages = messages.select("conv_id", "message", F.size("log").alias("n"), left.alias("log"))
+    messages = messages.where((F.size("log") == F.col("n")) | F.exists("log", lambda x: x["event"].eqNullSafe("message")))
     resets = F.filter("log", lambda x: x["event"] != "delta")
     base = F.get(resets, F.size(resets) - 1)
-    first = F.get("log", F.lit(0))
     after = F.filter("log", lambda x: (x["event"] == "delta") & (base.isNull() | x["seq"].isNull() | (x["seq"] > base["seq"])))
     body = F.concat(F.when(base.isNull() | (base["event"] == "regenerate"), "").otherwise(base["text"]), F.array_join(F.transform(after, lambda x: x["text"]), ""))
     named = F.filter("log", lambda x: x["role"] != "")
-    again = F.array_max(F.transform(F.filter("log", lambda x: x["event"] == "regenerate"), lambda x: x["seq"]))
-    final = messages.select("conv_id", "message", F.coalesce(F.get(named, F.size(named) - 1)["role"], F.lit("")).alias("role"), body.alias("text"), first["seq"].alias("began"), again.alias("again"))
-    earlier = Window.partitionBy("conv_id").orderBy("message").rowsBetween(Window.unboundedPreceding, -1)
-    return final.withColumn("cut", F.max("again").over(earlier)).where(F.col("cut").isNull() | F.col("began").isNull() | (F.col("began") > F.col("cut"))).select("conv_id", "message", "role", "text")
+    return messages.select("conv_id", "message", F.coalesce(F.get(named, F.size(named) - 1)["role"], F.lit("")).alias("role"), body.alias("text"))
 
 
 def render(messages: DataFrame) -> DataFrame:

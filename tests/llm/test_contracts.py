@@ -146,6 +146,23 @@ def test_chat_events(spark):
     assert chat.render(chat.fold(df.limit(0))).collect() == []
 
 
+EVENTS = "conv_id string, seq long, event string, message long, role string, text string"
+
+
+def folded(spark, log):
+    return {(r.conv_id, r.message): (r.role, r.text) for r in chat.fold(spark.createDataFrame(log, EVENTS)).collect()}
+
+
+def test_chat_message_started_again(spark):
+    """A number that is used again after a regenerate is a new message; what came before the cut is gone."""
+    log = [
+        ("c", 1, "message", 1, "user", "hi"), ("c", 2, "message", 2, "assistant", "x"), ("c", 5, "message", 3, "user", "old"), ("c", 6, "delta", 3, None, " tail"), ("c", 7, "regenerate", 2, None, None),
+        ("c", 8, "delta", 2, None, "y"), ("c", 9, "delta", 3, None, "late"), ("c", 10, "message", 3, "tool", "new"), ("c", 11, "delta", 3, None, " turn"), ("c", 12, "delta", 3, None, "!"),
+        ("d", 1, "message", 1, "assistant", "a"), ("d", 2, "message", 2, "user", "b"), ("d", 3, "regenerate", 1, None, None), ("d", 4, "delta", 2, None, "late"), ("d", 5, "delta", 3, "user", "fresh"),
+    ]
+    assert folded(spark, log) == {("c", 1): ("user", "hi"), ("c", 2): ("assistant", "y"), ("c", 3): ("tool", "new turn!"), ("d", 1): ("assistant", ""), ("d", 3): ("user", "fresh")}
+
+
 def test_quality_measures(docs):
     word = re.compile(r"[^\x20\x09-\x0D]+")
     want = Counter()
