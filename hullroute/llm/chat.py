@@ -11,9 +11,10 @@ and texts every ``<`` followed by any number of backslashes and ``|`` gets one m
 string can occur there and removing one backslash restores the text; line ends and backslashes in roles are
 written as \\n and \\\\. The loss mask is the spans of assistant texts, in code points of the formatted string.
 
-Nulls and edge cases: a null text or role is empty; null seq or message sorts first; a null conv_id is a
-conversation of its own; repeated rows are events each (a repeated ``message`` restarts the same text); ties of
-seq are ordered by event name, then text; an empty log gives an empty result. A conversation is one row.
+Nulls and edge cases: a null text or role is empty; null seq or message sorts first, also against a base or a
+regenerate; a null conv_id is a conversation of its own; repeated rows are events each (a repeated ``message``
+restarts the same text); ties of seq are ordered by event name, then text, and an event of the same seq as a
+regenerate of an earlier message is dropped; an empty log gives an empty result. A conversation is one row.
 """
 
 from __future__ import annotations
@@ -49,16 +50,17 @@ def fold(events: DataFrame, dealt: bool = False) -> DataFrame:
     dealt = events if dealt else events.repartition("conv_id")
     log = F.array_sort(F.collect_list(F.struct("seq", "event", "text", "role")))
     messages = dealt.groupBy("conv_id", "message").agg(log.alias("log"))
-    again = F.array_max(F.transform(F.filter("log", lambda x: x["event"] == "regenerate"), lambda x: x["seq"]))
+    again = F.filter("log", lambda x: x["event"] == "regenerate")
+    again = F.when(F.size(again) > 0, F.struct(F.array_max(F.transform(again, lambda x: x["seq"])).alias("seq")))  # a null seq is the lowest
     earlier = Window.partitionBy("conv_id").orderBy("message").rowsBetween(Window.unboundedPreceding, -1)
     messages = messages.withColumn("again", again).withColumn("cut", F.max("again").over(earlier))
-    left = F.filter("log", lambda x: F.col("cut").isNull() | x["seq"].isNull() | (x["seq"] > F.col("cut")))
+    left = F.filter("log", lambda x: F.col("cut").isNull() | (x["seq"].isNotNull() & F.coalesce(x["seq"] > F.col("cut")["seq"], F.lit(True))))
     messages = messages.select("conv_id", "message", F.size("log").alias("n"), left.alias("log"))
     messages = messages.where((F.size("log") == F.col("n")) | F.exists("log", lambda x: x["event"].eqNullSafe("message")))
-    resets = F.filter("log", lambda x: x["event"] != "delta")
-    base = F.get(resets, F.size(resets) - 1)
-    after = F.filter("log", lambda x: (x["event"] == "delta") & (base.isNull() | x["seq"].isNull() | (x["seq"] > base["seq"])))
-    body = F.concat(F.when(base.isNull() | (base["event"] == "regenerate"), "").otherwise(base["text"]), F.array_join(F.transform(after, lambda x: x["text"]), ""))
+    at = F.array_max(F.transform("log", lambda x, i: F.when(x["event"] != "delta", i)))
+    base = F.get("log", at)
+    after = F.filter(F.slice("log", F.coalesce(at + 2, F.lit(1)), F.size("log")), lambda x: x["event"] == "delta")
+    body = F.concat(F.when(at.isNull() | (base["event"] == "regenerate"), "").otherwise(base["text"]), F.array_join(F.transform(after, lambda x: x["text"]), ""))
     named = F.filter("log", lambda x: x["role"] != "")
     return messages.select("conv_id", "message", F.coalesce(F.get(named, F.size(named) - 1)["role"], F.lit("")).alias("role"), body.alias("text"))
 

@@ -163,6 +163,22 @@ def test_chat_message_started_again(spark):
     assert folded(spark, log) == {("c", 1): ("user", "hi"), ("c", 2): ("assistant", "y"), ("c", 3): ("tool", "new turn!"), ("d", 1): ("assistant", ""), ("d", 3): ("user", "fresh")}
 
 
+NULL_SEQ = {
+    "message": ([(None, "message", 1, "user", "a"), (1, "delta", 1, None, "b"), (2, "delta", 1, None, "c")], {1: "abc"}),
+    "edit": ([(None, "edit", 1, "user", "a"), (1, "delta", 1, None, "b")], {1: "ab"}),
+    "regenerate": ([(None, "regenerate", 1, "user", None), (1, "delta", 1, None, "b"), (None, "message", 2, "user", "gone"), (2, "message", 3, "user", "c")], {1: "b", 3: "c"}),
+    "delta": ([(None, "delta", 1, None, "x"), (1, "message", 1, "user", "a"), (3, "edit", 1, None, "e"), (4, "delta", 1, None, "f")], {1: "ef"}),
+    "cut": ([(1, "message", 1, "user", "a"), (None, "message", 2, "user", "b"), (2, "regenerate", 1, None, None)], {1: ""}),
+}
+
+
+@pytest.mark.parametrize("kind", NULL_SEQ)
+def test_chat_null_seq(spark, kind):
+    """A null seq comes first, whatever the event."""
+    log, want = NULL_SEQ[kind]
+    assert {m: t for (_, m), (_, t) in folded(spark, [("c", *e) for e in log]).items()} == want
+
+
 def test_quality_measures(docs):
     word = re.compile(r"[^\x20\x09-\x0D]+")
     want = Counter()
