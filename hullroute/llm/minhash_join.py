@@ -4,17 +4,19 @@
    and row counts follow from the threshold and the target recall (``plan_bands``).
 2. Documents of equal n-gram sets form a class; only its smallest doc_id goes on.
 3. Band hashes are shuffled; members of a bucket are linked to its smallest member, never to each other, and the
-   linked classes gather into candidate groups (connected components, found by rounds of joins).
-4. Each group is verified on full n-gram sets. A large group is cut into chunks of bounded size and every pair
-   of chunks is a task of its own, so no task holds a group; only pairs that share a band hash are compared.
+   linked classes gather into candidate groups (connected components, found by rounds of joins on heads only).
+4. Each group is verified on full n-gram sets. A large group is cut into chunks of bounded size. Texts travel once,
+   to the task of their chunk, which compares them among themselves; every two chunks of a group are then a task
+   of their own on packed n-gram sets, so no task holds a group. Only pairs that share a band hash are compared.
    A task returns sums per class and the edges of a spanning forest, never its pairs.
 
 The result has one row per document: doc_id, set_id (smallest doc_id of the equal n-gram set), class_id
 (smallest doc_id that is reached over links), n_links (other documents at the threshold or above, copies
 included). Nulls and edge cases: words are split at ASCII white space after lower-casing A-Z; a text of fewer
 words than n has one n-gram, all of them; a text without words (null, empty) is similar to nothing; repeated
-rows are copies of each other, ids being unique otherwise; a null doc_id is counted as a copy but represents
-nothing; an empty table gives an empty result; other columns are ignored.
+rows are copies of each other, ids being unique otherwise; a row of null doc_id counts as a copy but represents
+nothing, and a set that only such rows have has no links but to its copies (set_id and class_id are null); an
+empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,7 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialize, small
@@ -118,8 +120,12 @@ class Signer:
         return h.view(np.int64)
 
 
+def _text_key(text: str) -> Column:
+    return F.unhex(F.md5(F.encode(F.coalesce(F.col(text), F.lit("")), "utf-8")))
+
+
 def sketch(docs: DataFrame, bands: int, rows: int, n: int = WORDS) -> DataFrame:
-    """doc_id, set_key (digest of the n-gram set; null without words), n_grams, bands."""
+    """doc_id, text_key, set_key (digest of the n-gram set; null without words), n_grams, bands."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         signer = Signer(bands, rows)
@@ -134,26 +140,46 @@ def sketch(docs: DataFrame, bands: int, rows: int, n: int = WORDS) -> DataFrame:
                     flat.append(signer.bands_of(g) if len(g) else np.zeros(0, np.int64))
                 ends = np.concatenate([[0], np.cumsum([len(x) for x in flat])]).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *flat])))
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(keys, pa.binary()), pa.array(sizes, pa.int64()), lists], ["doc_id", "set_key", "n_grams", "bands"])
+                columns = [b.column("doc_id"), b.column("text_key"), pa.array(keys, pa.binary()), pa.array(sizes, pa.int64()), lists]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "text_key", "set_key", "n_grams", "bands"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, set_key binary, n_grams long, bands array<long>")
+    given = docs.select(F.col("doc_id").cast("long"), "text", _text_key("text").alias("text_key"))
+    return given.mapInArrow(run, "doc_id long, text_key binary, set_key binary, n_grams long, bands array<long>")
 
 
 def components(edges: DataFrame) -> DataFrame:
     """node, root (the smallest node reached) for every node of ``edges`` (a, b), a != b. Rounds of min-label joins
     with label jumping, each stored, until nothing changes; the driver sees one count per round."""
     both = materialize(edges.select("a", "b").union(edges.select("b", "a")).distinct(), "edges")
-    labels = materialize(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("root")), "labels")
+    least = both.groupBy("a").agg(F.min("b").alias("m"))
+    labels = materialize(least.select(F.col("a").alias("node"), F.least("a", "m").alias("root")), "labels")
     while True:
         sent = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("root").alias("m"))
         met = labels.join(sent, labels.node == sent.a).select("node", "root", F.least("root", "m").alias("near"))
         jump = labels.select(F.col("node").alias("near"), F.col("root").alias("far"))
-        new = materialize(met.join(jump, "near", "left").select("node", F.col("root").alias("old"), F.least("near", F.coalesce("far", "near")).alias("root")), "labels")
+        closer = F.least("near", F.coalesce("far", "near")).alias("root")
+        new = materialize(met.join(jump, "near", "left").select("node", F.col("root").alias("old"), closer), "labels")
         labels = new.select("node", "root")
         if new.where("old != root").isEmpty():
             return labels
 
 
+def gather(heads: DataFrame) -> DataFrame:
+    """node, root from rows (node, head): nodes that share a head, directly or over others, get one root.
+
+    ``head`` is the smallest node of some group that ``node`` belongs to, ``node`` itself where it is that one, and
+    a node has a bounded number of them (bands, or chunks of its group). Each node keeps one edge, to its smallest
+    head; its other heads become edges between heads, of which a large group has few distinct ones. Only those go
+    through the rounds of ``components``.
+    """
+    own = heads.repartition("node").distinct().groupBy("node").agg(F.collect_set("head").alias("heads"))
+    own = materialize(own.select("node", "heads", F.array_min("heads").alias("lead")), "heads")
+    edges = own.where(F.size("heads") > 1).select(F.explode("heads").alias("a"), F.col("lead").alias("b"))
+    roots = components(edges.where("a != b"))
+    roots = small(roots, roots.count()).withColumnRenamed("node", "lead")
+    return own.select("node", "lead").join(roots, "lead", "left").select("node", F.coalesce("root", "lead").alias("root"))
+
+
 def _intersections(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
     """Sizes of all intersections of sorted sets, by products of 0/1 blocks over the values that both sides have."""
     own_a, own_b = (np.repeat(np.arange(len(x)), [len(s) for s in x]) for x in (a, b))
@@ -180,102 +206,188 @@ def _intersections(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def _verify(threshold: float, n: int, signer: Signer):
-    schema = pa.schema([("doc_id", pa.int64()), ("links", pa.int64()), ("root", pa.int64())])
+def _links(sets: list[np.ndarray], bands: np.ndarray, copies: np.ndarray, ids: np.ndarray, left: np.ndarray, right: np.ndarray | None, ratio: int):
+    """Number of links (copies counted) and local root of every set, of the pairs within ``left`` (``right`` None) or
+    across both that share a band hash; similarities are exact. Blocks of 256 by 256 pairs are in memory at once."""
+    links, parent = np.zeros(len(ids), np.int64), np.arange(len(ids))
+    lengths = np.array([len(s) for s in sets], np.int64)
+
+    def find(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    other = left if right is None else right
+    for la in range(0, len(left), 256):
+        i = left[la : la + 256]
+        for ra in range(la if right is None else 0, len(other), 256):
+            j = other[ra : ra + 256]
+            meets = np.zeros((len(i), len(j)), bool)
+            for k in range(bands.shape[1]):
+                meets |= bands[i, k][:, None] == bands[j, k]
+            if right is None and ra == la:
+                meets &= np.tri(len(i), len(j), -1, dtype=bool).T
+            ri, rj = np.flatnonzero(meets.any(1)), np.flatnonzero(meets.any(0))
+            if not len(ri):
+                continue
+            both = np.zeros(meets.shape, np.int64)
+            both[np.ix_(ri, rj)] = _intersections([sets[x] for x in i[ri]], [sets[x] for x in j[rj]]).astype(np.int64)
+            good = meets & (both * 10**6 >= ratio * (lengths[i][:, None] + lengths[j] - both))
+            links[i] += good @ copies[j]
+            links[j] += copies[i] @ good
+            for x, y in zip(*np.nonzero(good), strict=True):
+                p, q = find(i[x]), find(j[y])
+                if p != q:
+                    parent[max(p, q, key=lambda v: ids[v])] = min(p, q, key=lambda v: ids[v])
+    return links, np.array([ids[find(x)] for x in range(len(ids))], np.int64)
+
+
+def pack(ids: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], bands: np.ndarray) -> bytes:
+    """A chunk of gram sets as bytes: the distinct grams once, in order of first use, and each set as indices into
+    them; band hashes by column. Sets that are nearly equal cost a small part of their texts after compression."""
+    flat = np.concatenate(sets)
+    known, first, place = np.unique(flat, return_index=True, return_inverse=True)
+    order = np.argsort(first, kind="stable")
+    rank = np.empty(len(order), np.uint32)
+    rank[order] = np.arange(len(order), dtype=np.uint32)
+    head = np.array([len(ids), len(known), len(flat), bands.shape[1]], np.int64)
+    sizes = np.array([len(s) for s in sets], np.int64)
+    uses = np.concatenate([np.sort(x) for x in np.split(rank[place], np.cumsum(sizes)[:-1])])
+    step = np.diff(uses.astype(np.int64), prepend=0).astype(np.int32)
+    folded = np.ascontiguousarray(bands.T.astype(np.uint32))
+    raw = b"".join(x.tobytes() for x in (head, ids, copies, sizes, known[order], step, folded))
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, "zstd", asbytes=True)
+
+
+def unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
+    raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), "zstd", asbytes=True)
+    n, n_known, n_flat, n_bands = np.frombuffer(raw, np.int64, 4)
+    at, out = 32, []
+    for count, kind in ((n, np.int64), (n, np.int64), (n, np.int64), (n_known, np.uint64), (n_flat, np.int32), (n * n_bands, np.uint32)):
+        out.append(np.frombuffer(raw, kind, count, at))
+        at += out[-1].nbytes
+    ids, copies, sizes, known, step, folded = out
+    uses = np.cumsum(step.astype(np.int64))
+    sets = [np.sort(known[x]) for x in np.split(uses, np.cumsum(sizes)[:-1])]
+    return ids, copies, sets, folded.reshape(n_bands, n).T
+
+
+_PART = "doc_id long, links long, root long, chunk int, blob binary"
+
+
+def _chunk_task(threshold: float, n: int, signer: Signer):
+    """Verify one chunk within itself; a chunk of a group that has others also goes on, packed."""
     ratio = round(threshold * 10**6)
 
     def run(key: tuple, t: pa.Table) -> pa.Table:
-        ids, sizes, side = (t.column(c).to_numpy() for c in ("doc_id", "copies", "side"))
-        sets = [grams(x.as_py(), n) for x in t.column("text")]
-        once = {int(d): x for x, d in reversed(list(enumerate(ids))) if digest(sets[x]) == t.column("set_key")[x].as_py()}
-        own = np.sort(np.fromiter(once.values(), np.int64, len(once)))
-        ids, sizes, side, sets = ids[own], sizes[own], side[own], [sets[x] for x in own]
+        every = [grams(x.as_py(), n) for x in t.column("text")]
+        ids, copies = t.column("doc_id").to_numpy(), t.column("copies").to_numpy()
+        # one row of each id, one that has the class's own set
+        once = {int(d): x for x, d in enumerate(ids) if digest(every[x]) == t.column("set_key")[x].as_py()}
+        own = np.array([once[d] for d in sorted(once)], np.int64)
+        ids, copies, sets = ids[own], copies[own], [every[x] for x in own]
         bands = np.array([signer.bands_of(s) for s in sets])
-        left = np.flatnonzero(side == 0)
-        cross = bool((side == 1).any()) or key[1].as_py() != key[2].as_py()
-        right = np.flatnonzero(side == 1) if cross else left
-        links, root = np.zeros(len(ids), np.int64), ids.copy()
-        parent = np.arange(len(ids))
-
-        def find(x: int) -> int:
-            while parent[x] != x:
-                parent[x] = parent[parent[x]]
-                x = parent[x]
-            return x
-
-        if len(left) and len(right):
-            lengths = np.array([len(s) for s in sets], np.int64)
-            for la in range(0, len(left), 256):
-                i = left[la : la + 256]
-                for ra in range(0, len(right), 256):
-                    j = right[ra : ra + 256]
-                    if not cross and ra < la:
-                        continue
-                    meets = np.zeros((len(i), len(j)), bool)
-                    for k in range(signer.bands):
-                        meets |= bands[i, k][:, None] == bands[j, k]
-                    if not cross and ra == la:
-                        meets &= np.tri(len(i), len(j), -1, dtype=bool).T
-                    if not meets.any():
-                        continue
-                    ri, rj = np.flatnonzero(meets.any(1)), np.flatnonzero(meets.any(0))
-                    both = np.zeros(meets.shape, np.int64)
-                    both[np.ix_(ri, rj)] = _intersections([sets[x] for x in i[ri]], [sets[x] for x in j[rj]]).astype(np.int64)
-                    good = meets & (both * 10**6 >= ratio * (lengths[i][:, None] + lengths[j] - both))
-                    links[i] += good @ sizes[j]
-                    links[j] += sizes[i] @ good
-                    for x, y in zip(*np.nonzero(good), strict=True):
-                        p, q = find(i[x]), find(j[y])
-                        if p != q:
-                            parent[max(p, q, key=lambda v: ids[v])] = min(p, q, key=lambda v: ids[v])
-        for x in range(len(ids)):
-            root[x] = ids[find(x)]
-        return pa.table([pa.array(ids), pa.array(links), pa.array(root)], schema=schema)
-
-    return run, "doc_id long, links long, root long"
+        links, root = _links(sets, bands, copies, ids, np.arange(len(ids)), None, ratio)
+        count = len(ids)
+        more = [pack(ids, copies, sets, bands)] if t.column("chunks")[0].as_py() > 1 else []
+        columns = [[*ids, *(None for _ in more)], [*links, *(None for _ in more)], [*root, *(key[0].as_py() for _ in more)], [*(None for _ in ids), *(key[1].as_py() for _ in more)], [*(None for _ in range(count)), *more]]
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
+        return pa.table([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["doc_id", "links", "root", "chunk", "blob"])
 
+    return run
 
-def join(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, n: int = WORDS) -> DataFrame:
-    """doc_id, set_id, class_id, n_links."""
+
+def _cross_task(threshold: float):
+    """Verify the pairs across two chunks of a group."""
+    ratio = round(threshold * 10**6)
+
+    def run(key: tuple, t: pa.Table) -> pa.Table:
+        (ia, ca, sa, ba), (ib, cb, sb, bb) = (unpack(x.as_py()) for x in t.column("blob"))
+        ids = np.concatenate([ia, ib])
+        left, right = np.arange(len(ia)), np.arange(len(ia), len(ids))
+        links, root = _links(sa + sb, np.concatenate([ba, bb]), np.concatenate([ca, cb]), ids, left, right, ratio)
+        return pa.table([pa.array(ids), pa.array(links), pa.array(root)], names=["doc_id", "links", "root"])
+
+    return run
+
+
+def _classes(docs: DataFrame, threshold: float, recall: float, n: int) -> DataFrame:
+    """One row per document: doc_id, text_key, set_key, set_id, class_id, n_links."""
     bands, rows = plan_bands(threshold, recall)
     docs = docs.select(F.col("doc_id").cast("long"), "text")
     rows_of = materialize(sketch(docs, bands, rows, n), "sketch")
-    sets = materialize(rows_of.where(F.col("set_key").isNotNull()).groupBy("set_key").agg(F.min("doc_id").alias("set_id"), F.count(F.lit(1)).alias("copies"), F.max("n_grams").alias("n_grams")), "sets")
-    reps = sets.select("set_key", "set_id", "copies", "n_grams")
-    keyed = rows_of.select(F.col("doc_id").alias("set_id"), "set_key", "bands").dropDuplicates(["set_id", "set_key"])
-    banded = keyed.join(reps, ["set_id", "set_key"]).select("set_id", F.explode("bands").alias("band"))
-    banded = materialize(banded, "bands")
-    buckets = banded.groupBy("band").agg(F.min("set_id").alias("head"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "head")
-    near = banded.join(buckets, "band").where("set_id != head").select(F.col("set_id").alias("a"), F.col("head").alias("b")).distinct()
-    groups = components(near)
-    sized = groups.join(reps, groups.node == reps.set_id).select("set_id", "set_key", "root", "copies", "n_grams")
+    worded = rows_of.where(F.col("set_key").isNotNull())
+    sets = worded.groupBy("set_key").agg(F.min("doc_id").alias("set_id"), F.count(F.lit(1)).alias("copies"), F.max("n_grams").alias("n_grams"))
+    sets = materialize(sets, "sets")
+    keyed = worded.select(F.col("doc_id").alias("set_id"), "set_key", "bands").dropDuplicates(["set_id", "set_key"])
+    banded = keyed.join(sets.select("set_key", "set_id"), ["set_id", "set_key"])
+    banded = materialize(banded.select("set_id", F.explode("bands").alias("band")), "bands")
+    # candidates: members of a bucket meet at its smallest one
+    buckets = banded.groupBy("band").agg(F.min("set_id").alias("head"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    groups = gather(banded.join(buckets, "band").select(F.col("set_id").alias("node"), "head"))
+    # chunks of bounded size; each text travels once
+    sized = groups.join(sets, groups.node == sets.set_id).select("set_id", "set_key", "root", "copies", "n_grams")
     total = sized.groupBy("root").agg(F.count(F.lit(1)).alias("n"), F.sum("n_grams").alias("grams"))
     chunks = F.greatest(F.ceil(F.col("n") / CHUNK_SETS), F.ceil(F.col("grams") / CHUNK_GRAMS)).cast("int")
-    cut = sized.join(total, "root").withColumn("chunks", chunks).withColumn("mine", F.pmod(F.xxhash64("set_id"), F.col("chunks")).cast("int"))
-    # chunk x meets every chunk: as the left side of (x, y) for y >= x, as the right side of (y, x) for y < x
-    met = F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda y: F.struct(F.least("mine", y).alias("i"), F.greatest("mine", y).alias("j"), F.when(F.col("mine") > y, 1).otherwise(0).alias("side")))
-    placed = materialize(cut.select("set_id", "set_key", "root", "copies", met.alias("met")), "groups")
-    texts = docs.where(F.col("doc_id").isNotNull()).withColumnRenamed("doc_id", "set_id").join(small(placed, placed.count()), "set_id")
-    tasks = texts.select(F.col("set_id").alias("doc_id"), "set_key", "text", "copies", "root", F.explode("met").alias("m"))
-    tasks = tasks.select("doc_id", "set_key", "text", "copies", "root", "m.i", "m.j", "m.side")
-    run, schema = _verify(threshold, n, Signer(bands, rows))
-    verified = materialize(tasks.groupBy("root", "i", "j").applyInArrow(lambda k, t: run(k, t), schema), "verified")
+    cut = sized.join(total.select("root", chunks.alias("chunks")), "root")
+    mine = F.pmod(F.xxhash64("set_id"), F.col("chunks")).cast("int")
+    placed = materialize(cut.select("set_id", "set_key", "root", "copies", "chunks", mine.alias("chunk")), "groups")
+    texts = docs.where(F.col("doc_id").isNotNull()).withColumnRenamed("doc_id", "set_id")
+    texts = texts.join(small(placed, placed.count()), "set_id").withColumnRenamed("set_id", "doc_id")
+    run = _chunk_task(threshold, n, Signer(bands, rows))
+    within = materialize(texts.groupBy("root", "chunk").applyInArrow(lambda k, t: run(k, t), _PART), "chunks")
+    # every two chunks of a group: chunk x is the left side for y > x and the right side for y < x
+    parts = within.where(F.col("blob").isNotNull()).select("root", "chunk", "blob")
+    counts = placed.where("chunks > 1").select("root", "chunk").distinct()
+    pairs = counts.alias("x").join(counts.alias("y"), F.col("x.root") == F.col("y.root")).where("x.chunk < y.chunk").select("x.root", F.col("x.chunk").alias("i"), F.col("y.chunk").alias("j"))
+    met = pairs.select("root", "i", "j", F.explode(F.array("i", "j")).alias("chunk")).join(parts, ["root", "chunk"])
+    cross = _cross_task(threshold)
+    across = met.groupBy("root", "i", "j").applyInArrow(lambda k, t: cross(k, t), "doc_id long, links long, root long")
+    found = within.where(F.col("doc_id").isNotNull()).select("doc_id", "links", "root")
+    verified = materialize(found.union(across), "verified")
     links = verified.groupBy("doc_id").agg(F.sum("links").alias("links"))
-    linked = components(verified.where("doc_id != root").select(F.col("doc_id").alias("a"), F.col("root").alias("b")))
-    classes = sets.join(links, sets.set_id == links.doc_id, "left").join(linked, sets.set_id == linked.node, "left").select("set_key", "set_id", F.coalesce("root", "set_id").alias("class_id"), (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
-    wordless = rows_of.where(F.col("set_key").isNull()).select("doc_id", F.col("doc_id").alias("set_id"), F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"))
-    return rows_of.where(F.col("set_key").isNotNull()).select("doc_id", "set_key").join(classes, "set_key").select("doc_id", "set_id", "class_id", "n_links").union(wordless)
+    linked = gather(verified.select(F.col("doc_id").alias("node"), F.col("root").alias("head")))
+    classes = sets.join(links, sets.set_id == links.doc_id, "left").join(linked, sets.set_id == linked.node, "left")
+    classes = classes.select("set_key", "set_id", F.coalesce("root", "set_id").alias("class_id"), (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
+    own = F.col("doc_id")
+    wordless = rows_of.where(F.col("set_key").isNull()).select("doc_id", "text_key", "set_key", own.alias("set_id"), own.alias("class_id"), F.lit(0).cast("long").alias("n_links"))
+    return worded.select("doc_id", "text_key", "set_key").join(classes, "set_key").select(wordless.columns).union(wordless)
+
+
+def join(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, n: int = WORDS) -> DataFrame:
+    """doc_id, set_id, class_id, n_links."""
+    return _classes(docs, threshold, recall, n).select("doc_id", "set_id", "class_id", "n_links")
 
 
 def one_of_each(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, n: int = WORDS) -> DataFrame:
-    """The documents that represent their class (its smallest doc_id, one row of it); all columns as they were."""
-    found = materialize(join(docs, threshold, recall, n), "classes")
-    gone = materialize(found.where("doc_id != class_id").select(F.col("doc_id").alias("gone_id")), "gone")
+    """The documents that represent their class (its smallest doc_id, one row of it); all columns as they were.
+
+    Documents without a word all stay. Of an n-gram set that only rows without an id have, one row stays. Rows are
+    told apart by id and text, so a second text under the id of a copy is judged on its own.
+    """
+    found = materialize(_classes(docs, threshold, recall, n).where(F.col("set_key").isNotNull()), "classes")
+    leads = found.where(F.col("doc_id").eqNullSafe(F.col("class_id")))
+    gone = found.where(~F.col("doc_id").eqNullSafe(F.col("class_id"))).select("doc_id", "text_key")
+    many = materialize(leads.groupBy("doc_id", "set_key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "twice")
+    repeated = not many.isEmpty()
+    if repeated:  # rows of one id and set: those of the smallest text stay, one of them
+        many = small(many, many.count()).select(F.col("doc_id").alias("id"), F.col("set_key").alias("key"))
+        again = leads.join(many, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("set_key") == F.col("key")), "left_semi")
+        again = materialize(again.withColumn("first", F.min("text_key").over(Window.partitionBy("doc_id", "set_key"))), "again")
+        gone = gone.union(again.where("text_key != first").select("doc_id", "text_key"))
+        same = again.where("text_key = first").select("doc_id", "text_key").distinct()
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")  # so that no name of theirs clashes
+    rows = docs.select(row, F.col("doc_id").cast("long").alias("id"), _text_key("text").alias("key"))
+
+    def meets(other: DataFrame):
+        return rows["id"].eqNullSafe(other["doc_id"]) & (rows["key"] == other["text_key"])
+
+    gone = materialize(gone.distinct(), "gone")
     gone = small(gone, gone.count())
-    kept = docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
-    twice = materialize(found.where("doc_id = class_id").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("twice_id")), "twice")
-    if twice.isEmpty():
-        return kept
-    twice = small(twice, twice.count())
-    same = kept["doc_id"] == twice["twice_id"]
-    return kept.join(twice, same, "left_anti").unionByName(kept.join(twice, same, "left_semi").dropDuplicates(["doc_id"]))
+    kept = rows.join(gone, meets(gone), "left_anti")
+    if repeated:
+        same = small(same, same.count())
+        one = kept.join(same, meets(same), "left_semi").dropDuplicates(["id", "key"])
+        kept = kept.join(same, meets(same), "left_anti").unionByName(one)
+    return kept.select("row.*")
