@@ -45,6 +45,53 @@ def let(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def _blocks(xs: Column) -> Column:
+    count = F.ceil(F.size(xs) / BLOCK).cast("int")
+    at = F.when(count > 0, F.sequence(F.lit(0), F.greatest(count, F.lit(1)) - 1)).otherwise(F.array().cast("array<int>"))
+    return F.transform(at, lambda i: F.slice(xs, i * BLOCK + 1, F.lit(BLOCK)))
+
+
+#: Entries per block of ``running`` and ``cut``.
+BLOCK = 128
+
+
+def running(values: Column, plus, zero: Column) -> Column:
+    """Of each entry, ``plus`` over all entries before it (``zero`` for the first). ``plus`` is associative.
+
+    An array can only grow by being copied, so the entries are taken in blocks and the blocks' totals once more in
+    blocks: a million entries cost some 64 copied values each.
+    """
+
+    def within(block: Column, start: Column) -> Column:
+        grow = lambda acc, x: F.concat(acc, F.array(plus(F.element_at(acc, -1), x)))
+        return F.slice(F.aggregate(block, F.array(start), grow), 1, F.size(block))
+
+    def total(block: Column) -> Column:
+        return F.aggregate(block, zero, lambda acc, x: plus(acc, x))
+
+    def joined(parts: Column, starts: Column) -> Column:
+        return F.flatten(F.zip_with(parts, starts, within))
+
+    def over(parts: Column) -> Column:
+        wide = let(_blocks(F.transform(parts, total)), lambda bs: joined(bs, within(F.transform(bs, total), zero)))
+        return joined(parts, wide)
+
+    return let(values, lambda xs: let(_blocks(xs), over))
+
+
+def cut(text: Column, spans: Column) -> Column:
+    """The parts of ``text`` under ascending, disjoint (start, end). A substring is counted off from the text's
+    beginning, so each block of spans first takes its own stretch of the text."""
+
+    def part(block: Column) -> Column:
+        low, high = block[0]["start"], F.element_at(block, -1)["end"]
+        stretch = F.substring(text, low + 1, high - low)
+        own = lambda t: F.transform(block, lambda x: F.substring(t, x["start"] - low + 1, x["end"] - x["start"]))
+        return let(stretch, own)
+
+    return let(spans, lambda xs: F.flatten(F.transform(_blocks(xs), part)))
+
+
 def small(df: DataFrame, rows: int) -> DataFrame:
     """``df`` with a broadcast hint if its counted ``rows`` are within the bound."""
     return F.broadcast(df) if rows <= BROADCAST_ROWS else df

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.utils import AnalysisException
 
-from .common import let, materialize, scratch, small
+from .common import cut, let, materialize, running, scratch, small
 
 FINDINGS = "array<struct<start:int,end:int>>"
 
@@ -29,7 +29,8 @@ FINDINGS = "array<struct<start:int,end:int>>"
 @dataclass(frozen=True)
 class Rule:
     """``hints``: lower-case strings of which any text with a match holds one; without them, ``probe`` is a
-    pattern that every text with a long enough match has."""
+    pattern that every text with a long enough match has. ``long_pattern`` has the same long enough matches as
+    ``pattern`` and none that are too short, where there is such a pattern."""
 
     name: str
     pattern: str
@@ -38,13 +39,18 @@ class Rule:
     version: int = 1
     hints: tuple[str, ...] = ()
     probe: str = ""
+    long_pattern: str = ""
+
+    @property
+    def scanned(self) -> str:
+        return self.long_pattern or self.pattern
 
 
 #: The kinds, in the order in which they are listed.
 BASE_RULES = (
     Rule("assign", r"""(?i:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 1, 8, 1, ("password", "passwd", "secret", "token", "apikey", "api_key")),
-    Rule("access", r"AKIA[A-Z0-9]+", 0, 16, 1, ("akia",)),
-    Rule("hex", r"[0-9a-f]+", 0, 32, 1, (), r"[0-9a-f]{32}"),
+    Rule("access", r"AKIA[A-Z0-9]+", 0, 16, 1, ("akia",), "", r"AKIA[A-Z0-9]{12,}"),
+    Rule("hex", r"[0-9a-f]+", 0, 32, 1, (), r"[0-9a-f]{32}", r"[0-9a-f]{32,}"),
 )
 #: Kinds beyond the base: key blocks and prefixed tokens of code hosts and chat services.
 MORE_RULES = (
@@ -56,21 +62,19 @@ RULES = BASE_RULES + MORE_RULES
 
 
 def locate(text: Column, rule: Rule) -> Column:
-    """Spans of the rule's matches that are long enough, in order."""
-    matches = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(0))
-    sizes = F.transform(matches, F.char_length)
-    judged = F.transform(F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(rule.group)), F.char_length)
-    gaps = F.transform(F.split(text, rule.pattern, -1), F.char_length)
-    steps = F.arrays_zip(F.slice(gaps, 1, F.greatest(F.size(gaps) - 1, F.lit(0))).alias("gap"), sizes.alias("size"), judged.alias("judged"))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,judged:int>>").alias("out"))
+    """Spans of the rule's matches that are long enough, in order; linear in the text and its matches."""
 
-    def step(acc, x):
-        begin = acc["at"] + x["gap"]
-        span = F.struct(begin.alias("start"), (begin + x["size"]).alias("end"), x["judged"].alias("judged"))
-        return F.struct((begin + x["size"]).alias("at"), F.concat(acc["out"], F.array(span)).alias("out"))
+    def spans(matches: Column) -> Column:
+        gaps = F.transform(F.split(text, rule.scanned, -1), F.char_length)
+        sizes = F.transform(matches, F.char_length)
+        judged = F.transform(F.regexp_extract_all(text, F.lit(rule.scanned), F.lit(rule.group)), F.char_length) if rule.group else sizes
+        steps = F.zip_with(F.slice(gaps, 1, F.size(sizes)), sizes, lambda gap, size: gap + size)
+        before = running(steps, lambda x, y: x + y, F.lit(0))
+        found = F.arrays_zip(before.alias("before"), gaps.alias("gap"), sizes.alias("size"), judged.alias("judged"))
+        kept = F.filter(found, lambda x: x["judged"] >= rule.min_length)  # the gap behind the last match has no size
+        return F.transform(kept, lambda x: F.struct((x["before"] + x["gap"]).alias("start"), (x["before"] + x["gap"] + x["size"]).alias("end")))
 
-    spans = F.aggregate(steps, start, step, lambda acc: acc["out"])
-    return F.transform(F.filter(spans, lambda x: x["judged"] >= rule.min_length), lambda x: F.struct(x["start"], x["end"]))
+    return let(F.regexp_extract_all(text, F.lit(rule.scanned), F.lit(0)), spans)
 
 
 def findings(text: Column, rule: Rule) -> Column:
@@ -122,8 +126,9 @@ def scan(versions: DataFrame, ledger_path: str, rules: tuple[Rule, ...] = RULES,
 
 
 def _spans() -> Column:
-    """All findings of a blob as (start, place of the kind, kind, end), sorted."""
-    return F.array_sort(F.flatten(F.collect_list(F.transform("findings", lambda x: F.struct(x["start"], F.col("place"), F.col("rule"), x["end"])))))
+    """All findings of a blob as (start, place of the kind, kind, end), sorted; equal entries of the ledger, which
+    two runs at a time can append, count once."""
+    return F.array_sort(F.flatten(F.collect_set(F.transform("findings", lambda x: F.struct(x["start"], F.col("place"), F.col("rule"), x["end"])))))
 
 
 def found_by_path(versions: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = RULES, content: str = "text") -> DataFrame:
@@ -160,21 +165,16 @@ def redact(docs: DataFrame, ledger_path: str | None = None, rules: tuple[Rule, .
     packed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col("text").alias("content"))
     ledger = scan(packed, ledger_path or scratch(docs.sparkSession, "ledger"), rules, "content")
     found = found_by_path(packed, ledger, rules, "content")
-    empty = F.array().cast("array<struct<start:int,end:int>>")
-
-    def fuse(acc, x):
-        last = F.element_at(acc, -1)
-        meets = (F.size(acc) > 0) & (x["start"] < F.get(acc, F.size(acc) - 1)["end"])
-        grown = F.concat(F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0))), F.array(F.struct(last["start"], F.greatest(last["end"], x["end"]).alias("end"))))
-        return F.when(meets, grown).otherwise(F.concat(acc, F.array(F.struct(x["start"], x["end"]))))
 
-    def clean(text, spans):
-        starts = F.concat(F.array(F.lit(0)), F.transform(spans, lambda x: x["end"]))
-        ends = F.concat(F.transform(spans, lambda x: x["start"]), F.array(F.char_length(text)))
-        return F.array_join(F.zip_with(starts, ends, lambda a, b: F.substring(text, a + 1, b - a)), mark)
+    def clean(spans: Column) -> Column:
+        """The text outside the spans, joined by the mark: a gap ends at each span that no earlier one reaches into."""
+        ends = F.concat(F.transform(spans, lambda x: x["end"]), F.array(F.lit(0)))
+        reach = running(ends, F.greatest, F.lit(0))
+        starts = F.concat(F.transform(spans, lambda x: x["start"]), F.array(F.char_length("content")))
+        gaps = F.zip_with(reach, starts, lambda start, end: F.struct(start.alias("start"), end.alias("end")))
+        return F.array_join(cut(F.col("content"), F.filter(gaps, lambda x: x["start"] <= x["end"])), mark)
 
-    fused = F.aggregate(F.transform("secrets", lambda x: F.struct(x["start"], x["end"])), empty, fuse)
-    text = F.when(F.size("secrets") > 0, let(fused, lambda s: clean(F.col("content"), s))).otherwise(F.col("content"))
+    text = F.when(F.size("secrets") > 0, clean(F.col("secrets"))).otherwise(F.col("content"))
     done = found.select("row", "secrets", text.alias("clean"))
     new = {"text": F.col("clean")}
     if "n_chars" in docs.columns:

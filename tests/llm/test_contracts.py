@@ -84,7 +84,7 @@ def test_decontamination(spark, sf, docs):
         for i in range(len(ws) - n + 1 if n else 0):
             windows[tuple(ws[i : i + n])].add(r.item_id)
     sizes = {len(w) for w in windows}
-    want = set()
+    want = []
     for d, t in by_id(docs):
         ws, hit, found = low(t), set(), set()
         for n in sizes:
@@ -92,9 +92,9 @@ def test_decontamination(spark, sf, docs):
                 if (w := tuple(ws[i : i + n])) in windows:
                     hit.update(range(i, i + n))
                     found |= windows[w]
-        want.add((d, len(ws), len(hit), len(found), sha(",".join(sorted(map(str, found))).encode()), len(hit) > 0 and 20 * len(hit) >= len(ws)))
+        want.append((d, len(ws), len(hit), len(found), sha(",".join(sorted(map(str, found))).encode()), len(hit) > 0 and 20 * len(hit) >= len(ws)))
     have = decontam.judge(docs, items)
-    assert {tuple(r) for r in have.drop("text_key").collect()} == want
+    assert got(have.drop("text_key")) == Counter(want)
     bad = {d for d, *_, c in want if c}
     assert sorted(r.doc_id or -1 for r in decontam.clean_documents(docs, items).collect()) == sorted(d or -1 for d, _ in by_id(docs) if d not in bad)
 
@@ -179,6 +179,45 @@ def test_chat_null_seq(spark, kind):
     assert {m: t for (_, m), (_, t) in folded(spark, [("c", *e) for e in log]).items()} == want
 
 
+def test_running_and_cut(spark):
+    import random
+
+    from hullroute.llm import common
+
+    rng, rows = random.Random(5), []
+    for n in (0, 1, 2, 127, 128, 129, 1000, 40_000):
+        xs = [rng.randrange(9) for _ in range(n)]
+        text = "".join(rng.choice("aé😀") for _ in range(sum(xs)))
+        rows.append((n, xs, text))
+    df = spark.createDataFrame(rows, "n long, xs array<int>, text string")
+    before = common.running(F.col("xs"), lambda x, y: x + y, F.lit(0))
+    spans = F.zip_with(before, "xs", lambda at, x: F.struct(at.alias("start"), (at + x).alias("end")))
+    found = df.select("n", before.alias("sums"), common.running(F.col("xs"), F.greatest, F.lit(0)).alias("tops"), common.cut(F.col("text"), spans).alias("parts")).collect()
+    for r, (_, xs, text) in zip(found, rows, strict=True):
+        at, top = 0, 0
+        for x, s, t, part in zip(xs, r.sums, r.tops, r.parts, strict=True):
+            assert (s, t, part) == (at, top, text[at : at + x])
+            at, top = at + x, max(top, x)
+
+
+def test_very_long_texts_take_linear_time(spark):
+    """A text of 2 MB full of matches, a conversation of 20,000 turns."""
+    import time
+
+    text = "".join(f"token = abcdefgh{i:06} 0123456789abcdef0123456789abcdef é\n" for i in range(33_000))
+    docs = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    start = time.time()
+    r = secret_ledger.digest(secret_ledger.find_secrets(docs)).collect()[0]
+    s = plain_secrets(text)
+    assert (r.n_assign, r.n_hex, r.base_sha256) == (33_000, 33_000, sha(",".join(s).encode()))
+    clean = secret_ledger.redact(docs).collect()[0].text
+    assert clean == "[secret] [secret] é\n" * 33_000
+    turns = [(1, i, "assistant" if i % 2 else "user", f"é turn {i} " * 10) for i in range(20_000)]
+    out = chat.digest(chat.format_conversations(spark.createDataFrame(turns, "conv_id long, turn long, role string, text string"))).collect()[0]
+    assert out.loss_sha256 == sha("".join(t for _, _, r, t in turns if r == "assistant").encode())
+    assert time.time() - start < 90
+
+
 def test_quality_measures(docs):
     word = re.compile(r"[^\x20\x09-\x0D]+")
     want = Counter()
@@ -462,6 +501,10 @@ def test_ledger_is_incremental(spark, sf, tmp_path):
     assert spark.read.parquet(path).count() == rows and first
     secret_ledger.scan(docs, path)
     assert spark.read.parquet(path).count() == docs.select("text").distinct().count() * len(secret_ledger.RULES)
+    spark.read.parquet(path).write.mode("append").parquet(f"file://{tmp_path}/twice")
+    spark.read.parquet(path).write.mode("append").parquet(f"file://{tmp_path}/twice")
+    twice = secret_ledger.find_secrets(docs, f"file://{tmp_path}/twice")
+    assert got(secret_ledger.digest(twice)) == got(secret_ledger.digest(secret_ledger.find_secrets(docs, path)))
     newer = (*secret_ledger.RULES[:2], replace(secret_ledger.RULES[2], version=2), *secret_ledger.RULES[3:])
     secret_ledger.scan(docs, path, newer)
     assert spark.read.parquet(path).count() == docs.select("text").distinct().count() * (len(secret_ledger.RULES) + 1)
