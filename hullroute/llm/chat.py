@@ -22,6 +22,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import cut, running
+
 #: Fixed values of the template.
 START, END = "<|im_start|>", "<|im_end|>"
 EVENTS = "conv_id, seq, event, message, role, text"
@@ -71,15 +73,15 @@ def render(messages: DataFrame) -> DataFrame:
     piece = F.struct("message", head.alias("head"), escape(F.col("text")).alias("body"), (F.col("role") == "assistant").alias("loss"))
     turns = messages.groupBy("conv_id").agg(F.array_sort(F.collect_list(piece)).alias("turns"))
     shown = F.array_join(F.transform("turns", lambda t: F.concat(t["head"], t["body"], F.lit(END + "\n"))), "")
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("spans"))
+    size = F.transform("turns", lambda t: F.char_length(t["head"]) + F.char_length(t["body"]) + len(END) + 1)
+    before = running(size, lambda x, y: x + y, F.lit(0))
 
-    def step(acc, t):
-        begin = acc["at"] + F.char_length(t["head"])
-        stop = begin + F.char_length(t["body"])
-        spans = F.when(t["loss"], F.concat(acc["spans"], F.array(F.struct(begin.alias("start"), stop.alias("end"))))).otherwise(acc["spans"])
-        return F.struct((stop + len(END) + 1).alias("at"), spans.alias("spans"))
+    def span(turn: Column, at: Column) -> Column:
+        start = at + F.char_length(turn["head"])
+        return F.struct(turn["loss"].alias("loss"), start.alias("start"), (start + F.char_length(turn["body"])).alias("end"))
 
-    return turns.select("conv_id", shown.alias("formatted"), F.aggregate("turns", zero, step, lambda acc: acc["spans"]).alias("loss_spans"))
+    spans = F.filter(F.zip_with("turns", before, span), lambda x: x["loss"])
+    return turns.select("conv_id", shown.alias("formatted"), F.transform(spans, lambda x: F.struct(x["start"], x["end"])).alias("loss_spans"))
 
 
 def parse(formatted: Column) -> Column:
@@ -98,7 +100,7 @@ def parse(formatted: Column) -> Column:
 
 def masked(formatted: Column, spans: Column) -> Column:
     """The unescaped text under the loss mask."""
-    return F.array_join(F.transform(spans, lambda s: unescape(F.substring(formatted, s["start"] + 1, s["end"] - s["start"]))), "")
+    return F.array_join(F.transform(cut(formatted, spans), unescape), "")
 
 
 def events_of(conversations: DataFrame) -> DataFrame:
