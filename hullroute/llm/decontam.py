@@ -12,7 +12,7 @@ tasks whatever the benchmark's size; a larger benchmark only lets more through).
 around it along, so the texts are read once and never shuffled, and nothing is gathered but hits.
 
 Nulls and edge cases: a null text or item has no words; an item without words is not looked for; repeated items
-each count; documents are told apart by id and text, so repeated rows get equal results; an empty benchmark
+each count; documents are told apart by id and text, so repeated rows get equal results, one each; an empty benchmark
 leaves all documents clean; other columns are kept by ``clean_documents``.
 """
 
@@ -88,8 +88,9 @@ def benchmark_windows(items: DataFrame, window: int = WINDOW) -> DataFrame:
 
 
 def match(docs: DataFrame, items: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, text_key, n_words, start (from 1), n, span: every place of a document where a benchmark window
-    begins, with null start for candidates that fail and documents without any; the benchmark's windows)."""
+    """(doc_id, text_key, n_words, at, start (from 1), n, span: every place of a document where a benchmark window
+    begins, with null start for candidates that fail, and one row with null ``at`` for each of its rows; the
+    benchmark's windows)."""
     bench = materialize(benchmark_windows(items, window), "bench-windows")
     spans = bench.select("n", "span").distinct()
     # a window's own fingerprint: the least k-gram of its one run; short ones hash as a whole
@@ -114,15 +115,17 @@ def match(docs: DataFrame, items: DataFrame, window: int = WINDOW, k: int = K) -
         return F.struct(F.size(ws).cast("long").alias("n_words"), F.concat(*lists).alias("found"))
 
     read = docs.select("doc_id", F.xxhash64("text").alias("text_key"), let(words(F.col("text")), candidates).alias("c"))
-    rows_of = read.select("doc_id", "text_key", "c.n_words", F.explode_outer("c.found").alias("x"))
-    # a document without candidates keeps its row through the left join, under a key of its own that matches nothing
-    rows_of = rows_of.select("doc_id", "text_key", "n_words", F.coalesce("x.h", F.xxhash64("doc_id", "text_key")).alias("h"), F.col("x.at").alias("at"), F.coalesce("x.n", F.lit(-1)).alias("n"), F.col("x.near").alias("near"))
+    # the first entry of each document is its own row, under a key of its own that matches nothing
+    entries = F.concat(F.array(F.lit(None).cast(read.schema["c"].dataType["found"].dataType.elementType)), "c.found")
+    rows_of = read.select("doc_id", "text_key", "c.n_words", F.explode(entries).alias("x"))
+    key = F.coalesce("x.h", F.xxhash64("doc_id", "text_key")).alias("h")
+    rows_of = rows_of.select("doc_id", "text_key", "n_words", key, F.col("x.at").alias("at"), F.coalesce("x.n", F.lit(-1)).alias("n"), F.col("x.near").alias("near"))
     hit = small(prints.withColumnRenamed("n", "n_bench"), rows)
     joined = rows_of.join(hit, (rows_of.h == hit.h) & (rows_of.n == hit.n_bench), "left").select("doc_id", "text_key", "n_words", "at", "near", "n_bench", "place", "span")
     begin = F.col("at") - F.col("place") + 1
     offset = F.when(F.col("n_bench") < window, F.lit(1)).otherwise(begin - F.greatest(F.col("at") - (window - k), F.lit(1)) + 1)
     same = (begin >= 1) & (offset >= 1) & (spelled(F.col("near"), F.greatest(offset, F.lit(1)), F.col("n_bench")) == F.col("span"))
-    return joined.select("doc_id", "text_key", "n_words", F.when(same, begin).alias("start"), F.when(same, F.col("n_bench")).alias("n"), F.when(same, F.col("span")).alias("span")), bench
+    return joined.select("doc_id", "text_key", "n_words", "at", F.when(same, begin).alias("start"), F.when(same, F.col("n_bench")).alias("n"), F.when(same, F.col("span")).alias("span")), bench
 
 
 def _covered(spans: Column) -> Column:
@@ -133,18 +136,20 @@ def _covered(spans: Column) -> Column:
 
 
 def judge(docs: DataFrame, items: DataFrame, window: int = WINDOW, k: int = K) -> DataFrame:
-    """doc_id, text_key, n_words, n_hit, n_items, items_sha256, contaminated; equal rows of a document once each."""
+    """doc_id, text_key, n_words, n_hit, n_items, items_sha256, contaminated, one row per document row."""
     found, bench = match(docs, items, window, k)
     found = materialize(found, "hits")
-    places = found.groupBy("doc_id", "text_key").agg(F.first("n_words").alias("n_words"), F.array_sort(F.collect_set(F.when(F.col("start").isNotNull(), F.struct("start", "n")))).alias("places"))
+    copies = F.count(F.when(F.col("at").isNull(), 1)).cast("int").alias("copies")
+    places = found.groupBy("doc_id", "text_key").agg(F.first("n_words").alias("n_words"), copies, F.array_sort(F.collect_set(F.when(F.col("start").isNotNull(), F.struct("start", "n")))).alias("places"))
     spans = bench.select("span", F.col("item_id").cast("string").alias("item"))
     hits = found.where(F.col("span").isNotNull()).select("doc_id", "text_key", "span").distinct()
     per_doc = hits.join(small(spans, spans.count()), "span").groupBy("doc_id", "text_key").agg(F.collect_set("item").alias("items"))
     p, q = places.alias("p"), per_doc.alias("q")
     both = p.join(q, F.col("p.doc_id").eqNullSafe(F.col("q.doc_id")) & F.col("p.text_key").eqNullSafe(F.col("q.text_key")), "left")
     n_hit, items = _covered(F.col("places")), F.coalesce("items", F.array().cast("array<string>"))
-    out = both.select("p.doc_id", "p.text_key", "n_words", n_hit.alias("n_hit"), F.size(items).cast("long").alias("n_items"), F.sha2(F.encode(F.array_join(F.array_sort(items), ","), "utf-8"), 256).alias("items_sha256"))
-    return out.withColumn("contaminated", (F.col("n_hit") > 0) & (F.col("n_hit") * PART >= F.col("n_words")))
+    out = both.select("p.doc_id", "p.text_key", "copies", "n_words", n_hit.alias("n_hit"), F.size(items).cast("long").alias("n_items"), F.sha2(F.encode(F.array_join(F.array_sort(items), ","), "utf-8"), 256).alias("items_sha256"))
+    out = out.withColumn("contaminated", (F.col("n_hit") > 0) & (F.col("n_hit") * PART >= F.col("n_words")))
+    return out.withColumn("copies", F.explode(F.sequence(F.lit(1), "copies"))).drop("copies")
 
 
 def clean_documents(docs: DataFrame, items: DataFrame) -> DataFrame:
