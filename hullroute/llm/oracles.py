@@ -46,13 +46,14 @@ SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text |
   CAST(sum({len(chat.START) + len(chat.END) + 2} + length({role}) + length({escape('text')})) AS BIGINT) AS formatted_chars FROM c GROUP BY conv_id"""
 
 
-def quality_rules(spread: int = 3, min_docs: int = 50) -> str:
+def quality_rules(spread: int = 3, min_docs: int = 50, tail_docs: int = 1000) -> str:
     bits = quality.SKETCH_BITS
-    rates = {k: f"CASE WHEN {under} > 0 THEN {over} * {f} // {under} ELSE 0 END" for k, (over, under, f, _) in quality.RATES.items()}
+    rates = {k: f"CASE WHEN {under} > 0 THEN {over} * {f} // {under} ELSE 0 END" for k, (over, under, f) in quality.RATES.items()}
     bucket = f"CASE WHEN v < {2**bits} THEN v ELSE (length(bin(v)) - {bits + 1}) * {2**bits} + (v >> CAST(length(bin(v)) - {bits + 1} AS BIGINT)) END"
     step = lambda q: f"(CAST(1 AS BIGINT) << greatest({q} // {2**bits} - 1, 0))"
     low = lambda q: f"(({q} - greatest({q} // {2**bits} - 1, 0) * {2**bits}) * {step(q)})"
-    floor = "CASE rate " + " ".join(f"WHEN '{k}' THEN {v[3]}" for k, v in quality.RATES.items()) + " END"
+    rare = ", ".join(f"'{k}'" for k in quality.RARE)
+    finest, octaves = quality.plain_bucket(quality.FINEST), quality.VALLEY_OCTAVES * 2**bits
 
     def level(name: str, keys: str) -> str:
         k = f"{keys}, " if keys else ""
@@ -60,7 +61,16 @@ def quality_rules(spread: int = 3, min_docs: int = 50) -> str:
         return f"""{name}_s AS (SELECT {k}rate, bucket, sum(n) AS n FROM sk GROUP BY {k}rate, bucket),
 {name}_r AS (SELECT *, sum(n) OVER ({part} ORDER BY bucket) AS cum, sum(n) OVER ({part}) AS total FROM {name}_s),
 {name}_q AS (SELECT {k}rate, min(bucket) FILTER (WHERE cum * 4 >= total) AS q1, min(bucket) FILTER (WHERE cum * 4 >= total * 3) AS q3 FROM {name}_r GROUP BY {k}rate HAVING max(total) >= {min_docs}),
-{name} AS (SELECT {k}rate, greatest(hi + {spread} * (hi - lo), {floor}) AS up, least(lo - {spread} * (hi - lo), {quality.LOW_WORD_LENGTH}) AS down FROM (SELECT {k}rate, {low('q1')} AS lo, {low('q3')} + {step('q3')} - 1 AS hi FROM {name}_q))"""
+{name} AS (SELECT {k}rate, hi + {spread} * greatest(hi - lo, 2 * width) AS up, lo - {spread} * greatest(hi - lo, 2 * width) AS down FROM (SELECT {k}rate, {low('q1')} AS lo, {low('q3')} + {step('q3')} - 1 AS hi, {step('q3')} AS width FROM {name}_q))"""
+
+    def tail(name: str, keys: str) -> str:
+        k = f"{keys}, " if keys else ""
+        part = f"PARTITION BY {k}rate"
+        return f"""{name}_s AS (SELECT {k}rate, greatest(bucket, {finest}) AS bucket, sum(n) AS n FROM sk WHERE rate IN ({rare}) GROUP BY ALL),
+{name}_r AS (SELECT *, sum(n) OVER ({part} ORDER BY bucket) AS cum, sum(n) OVER ({part}) AS total, sum(n) OVER ({part} ORDER BY bucket RANGE BETWEEN CURRENT ROW AND {octaves} FOLLOWING) - n AS valley FROM {name}_s),
+{name}_v AS (SELECT *, min(bucket) OVER ({part}) AS first FROM {name}_r WHERE cum * 4 >= total AND total > cum + valley AND valley * {quality.VALLEY_PART} <= total - cum - valley),
+{name}_q AS (SELECT {k}rate, (SELECT max(v.bucket) FROM {name}_v v WHERE v.rate = r.rate{f' AND v.{keys} IS NOT DISTINCT FROM r.{keys}' if keys else ''} AND v.bucket <= v.first + {octaves}) AS q FROM {name}_r r GROUP BY {k}rate HAVING max(total) >= {tail_docs if keys else 1}),
+{name} AS (SELECT {k}rate, {low('q')} + {step('q')} - 1 AS edge FROM {name}_q)"""
 
     checks = " UNION ALL ".join(f"SELECT doc_id, lang, source, '{k}' AS rate, {e} AS v FROM f WHERE NOT base_failed" for k, e in rates.items())
     return rf"""WITH d AS MATERIALIZED (SELECT doc_id, lang, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '{WORD}') AS ws, list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: regexp_matches(x, '{WORD}')) AS ls FROM documents),
@@ -75,9 +85,13 @@ sk AS MATERIALIZED (SELECT lang, source, rate, {bucket} AS bucket, count(*) AS n
 {level('own', 'lang, source')},
 {level('per_lang', 'lang')},
 {level('overall', '')},
-bad AS (SELECT DISTINCT c.doc_id FROM c LEFT JOIN own o ON o.rate = c.rate AND o.lang IS NOT DISTINCT FROM c.lang AND o.source IS NOT DISTINCT FROM c.source
+{tail('per_lang_tail', 'lang')},
+{tail('overall_tail', '')},
+x AS (SELECT c.*, coalesce(o.up, p.up, a.up) AS up, coalesce(o.down, p.down, a.down) AS down, CASE WHEN pt.rate IS NOT NULL THEN pt.edge ELSE t.edge END AS edge FROM c
+  LEFT JOIN own o ON o.rate = c.rate AND o.lang IS NOT DISTINCT FROM c.lang AND o.source IS NOT DISTINCT FROM c.source
   LEFT JOIN per_lang p ON p.rate = c.rate AND p.lang IS NOT DISTINCT FROM c.lang LEFT JOIN overall a ON a.rate = c.rate
-  WHERE c.v > coalesce(o.up, p.up, a.up) OR c.rate = 'word_length' AND c.v < coalesce(o.down, p.down, a.down))
+  LEFT JOIN per_lang_tail pt ON pt.rate = c.rate AND pt.lang IS NOT DISTINCT FROM c.lang LEFT JOIN overall_tail t ON t.rate = c.rate),
+bad AS (SELECT DISTINCT doc_id FROM x WHERE CASE WHEN rate IN ({rare}) THEN v > greatest(up, edge) AND edge IS NOT NULL ELSE v > up OR v < down END)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND doc_id NOT IN (SELECT doc_id FROM bad) AS kept FROM f"""
 
 

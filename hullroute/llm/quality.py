@@ -3,10 +3,20 @@
 Per document a fixed base rule (too few words, too much repetition) is applied first. Of the rest, four
 rates are summarised per (lang, source) in a sketch: counts per logarithmic bucket of an integer rate, 32
 buckets per power of two, hence a relative error of at most 1/32. Sketches merge by adding counts, so the
-partial sums of a shuffle, of a day or of a whole language give the same figures in any order. A group's
-limits are its upper quartile plus a multiple of the quartile range (and the mirror image for word length);
-a group of few documents takes the merged sketch of its language, then that of all documents. Where both
-quartiles are near zero, the limit is that of a quartile range of one word in the shortest document to pass.
+partial sums of a shuffle, of a day or of a whole language give the same figures in any order. No limit is a
+fixed value:
+
+* A group's fence is its upper quartile plus a multiple of the quartile range, for the word length also its lower
+  quartile less as much. The range counts as two buckets of the sketch at least, its own error on either side.
+* The rates of rare things (symbols, repeated lines and words) are zero in most texts, with long tails of harmless
+  ones, so a fence alone says little. A rate is too high only if it also lies behind the break of its language's
+  tail: a bucket from the lower quartile on that is followed by a valley, two octaves with at most a tenth of the
+  documents beyond them (the last bucket before the lowest valley); a source whose own texts lie beyond it has its
+  fence there. A tail that thins out steadily has no break, and nothing is rejected for it.
+  Rates below one word in the shortest text to pass count as one.
+
+A group of few documents takes the fence of the merged sketch of its language, then that of all documents; a
+language of few documents takes the break of all.
 
 Nulls and edge cases: a null text counts as empty and fails the base rule; null lang or source is a group of
 its own; repeated rows count each; an empty table gives an empty result; extra columns are kept by
@@ -27,17 +37,17 @@ MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 #: Sub-buckets per power of two, as a power of two.
 SKETCH_BITS = 5
 MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long"
-#: Limit of a rate per million in a group without spread: three quartile ranges of one in MIN_WORDS.
-LEAST = 3 * 1_000_000 // MIN_WORDS
-#: rate -> (numerator, denominator, factor, limit that a threshold never falls below)
+#: rate -> (numerator, denominator, factor)
 RATES = {
-    "symbols": ("n_symbols", "n_words", 1_000_000, LEAST),
-    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000, LEAST),
-    "repeats": ("n_repeat_words", "n_words", 1_000_000, LEAST),
-    "word_length": ("word_chars", "n_words", 1_000, 0),
+    "symbols": ("n_symbols", "n_words", 1_000_000),
+    "dup_lines": ("n_dup_lines", "n_lines", 1_000_000),
+    "repeats": ("n_repeat_words", "n_words", 1_000_000),
+    "word_length": ("word_chars", "n_words", 1_000),
 }
-#: The low limit of the word length (in thousandths) never rises above this.
-LOW_WORD_LENGTH = 3_000
+#: Rates that need a break of the tail; the finest rate told apart there, one word in the shortest text to pass.
+RARE, FINEST = ("symbols", "dup_lines", "repeats"), 1_000_000 // MIN_WORDS
+#: A valley spans this many octaves and holds at most this part of the documents beyond it.
+VALLEY_OCTAVES, VALLEY_PART = 2, 10
 
 _KIND = np.zeros(256, np.uint8)
 _KIND[[0x20, *range(9, 14)]] = 1
@@ -95,7 +105,7 @@ def _with_base(measures: DataFrame) -> DataFrame:
 
 
 def rate(name: str) -> Column:
-    over, under, factor, _ = RATES[name]
+    over, under, factor = RATES[name]
     return F.expr(f"CAST(CASE WHEN {under} > 0 THEN {over} * {factor} div {under} ELSE 0 END AS BIGINT)")
 
 
@@ -125,36 +135,69 @@ def merge(sketches: DataFrame, *keys: str) -> DataFrame:
     return sketches.groupBy(*keys, "rate", "bucket").agg(F.sum("n").alias("n"))
 
 
-def limits(sketches: DataFrame, *keys: str, spread: int = 3, min_docs: int = 50) -> DataFrame:
-    """Per group: {rate}_high of each rate and word_length_low; groups under ``min_docs`` are left out.
+def plain_bucket(value: int) -> int:
+    """``bucket`` of a number known beforehand."""
+    shift = max(value.bit_length() - 1 - SKETCH_BITS, 0)
+    return shift * 2**SKETCH_BITS + (value >> shift)
+
+
+def _per_rate(rows: DataFrame, *keys: str, **columns: Column) -> DataFrame:
+    """One row per group with a column for each rate: ``columns`` by prefix of their names."""
+    pick = lambda k, c: F.max(F.when(F.col("rate") == k, c))
+    return rows.groupBy(*keys).agg(*(pick(k, c).alias(f"{k}_{name}") for k in RATES for name, c in columns.items()))
+
+
+def fences(sketches: DataFrame, *keys: str, spread: int = 3, min_docs: int = 50) -> DataFrame:
+    """Per group: {rate}_up and {rate}_down of each rate; groups under ``min_docs`` are left out.
 
     A window here orders the buckets of one group and rate: a few hundred rows at most, whatever the input.
     """
     by = Window.partitionBy(*keys, "rate")
-    cum = F.sum("n").over(by.orderBy("bucket"))
-    ranked = sketches.withColumn("cum", cum).withColumn("total", F.sum("n").over(by))
+    ranked = sketches.withColumn("cum", F.sum("n").over(by.orderBy("bucket"))).withColumn("total", F.sum("n").over(by))
     at = lambda q: F.min(F.when(F.col("cum") * 4 >= F.col("total") * q, F.col("bucket")))
-    q = ranked.groupBy(*keys, "rate").agg(at(1).alias("q1"), at(3).alias("q3"), F.max("total").alias("docs")).where(F.col("docs") >= min_docs)
+    q = ranked.groupBy(*keys, "rate").agg(at(1).alias("q1"), at(3).alias("q3"), F.max("total").alias("docs"))
     low, high = _edge(F.col("q1"), False), _edge(F.col("q3"), True)
-    q = q.select(*keys, "rate", (high + spread * (high - low)).alias("up"), (low - spread * (high - low)).alias("down"))
-    floor = F.create_map(*(F.lit(x) for k, v in RATES.items() for x in (k, v[3])))
-    pick = lambda k, c: F.max(F.when(F.col("rate") == k, F.col(c)))
-    return q.withColumn("up", F.greatest("up", floor[F.col("rate")])).groupBy(*keys).agg(
-        *(pick(k, "up").alias(f"{k}_high") for k in RATES), F.least(pick("word_length", "down"), F.lit(LOW_WORD_LENGTH)).alias("word_length_low")
-    )
+    reach = spread * F.greatest(high - low, 2 * (high - _edge(F.col("q3"), False) + 1))
+    return _per_rate(q.where(F.col("docs") >= min_docs), *keys, up=high + reach, down=low - reach)
+
+
+def breaks(sketches: DataFrame, *keys: str, min_docs: int = 1) -> DataFrame:
+    """Per group: {rate}_break of each rare rate, null where the tail has none; groups under ``min_docs`` are left out."""
+    finest = F.greatest("bucket", F.lit(plain_bucket(FINEST))).alias("bucket")
+    rare = sketches.where(F.col("rate").isin(*RARE)).select(*keys, "rate", finest, "n")
+    rare = rare.groupBy(*keys, "rate", "bucket").agg(F.sum("n").alias("n"))
+    by = Window.partitionBy(*keys, "rate")
+    ranked = rare.withColumn("cum", F.sum("n").over(by.orderBy("bucket"))).withColumn("total", F.sum("n").over(by))
+    ranked = ranked.withColumn("close", F.sum("n").over(by.orderBy("bucket").rangeBetween(0, VALLEY_OCTAVES * 2**SKETCH_BITS)))
+    far = F.col("total") - F.col("cum") + F.col("n") - F.col("close")
+    valley = (F.col("cum") * 4 >= F.col("total")) & (far > 0) & ((F.col("close") - F.col("n")) * VALLEY_PART <= far)
+    ranked = ranked.withColumn("edge", F.when(valley, F.col("bucket")))
+    first = F.min("edge").over(by) + VALLEY_OCTAVES * 2**SKETCH_BITS  # the same valley may begin behind further buckets
+    ranked = ranked.withColumn("edge", F.when(F.col("edge") <= first, F.col("edge")))
+    q = ranked.groupBy(*keys, "rate").agg(F.max("edge").alias("at"), F.max("total").alias("docs"))
+    return _per_rate(q.where(F.col("docs") >= min_docs), *keys, **{"break": _edge(F.col("at"), True)})
+
 
+def thresholds(sketches: DataFrame, spread: int = 3, min_docs: int = 50, tail_docs: int = 1000) -> DataFrame:
+    """Limits of every (lang, source): lang, source, {rate}_high (null: none), word_length_low.
 
-def thresholds(sketches: DataFrame, spread: int = 3, min_docs: int = 50) -> DataFrame:
-    """Limits of every (lang, source): its own, else those of its language, else those of all documents."""
+    A tail needs more documents than quartiles: under ``tail_docs`` a language takes the break of all documents.
+    """
     groups = sketches.select("lang", "source").distinct()
-    own, per_lang, overall = (limits(merge(sketches, *k) if k != ("lang", "source") else sketches, *k, spread=spread, min_docs=min_docs) for k in (("lang", "source"), ("lang",), ()))
-    names = [*(f"{k}_high" for k in RATES), "word_length_low"]
-    nest = lambda df, name: df.select(*(c for c in df.columns if c not in names), F.struct(*names).alias(name))
-    g, o, p = groups.alias("g"), nest(own, "own").alias("o"), nest(per_lang, "per_lang").alias("p")
-    out = g.join(o, F.col("g.lang").eqNullSafe(F.col("o.lang")) & F.col("g.source").eqNullSafe(F.col("o.source")), "left").join(p, F.col("g.lang").eqNullSafe(F.col("p.lang")), "left")
-    out = out.join(F.broadcast(nest(overall, "overall")), F.lit(True), "left")  # one row by construction
-    best = F.coalesce("own", "per_lang", "overall")
-    return out.select("g.lang", "g.source", *(best[c].alias(c) for c in names))
+    by_lang, by_all = merge(sketches, "lang"), merge(sketches)
+    nest = lambda df, name, *keys: df.select(*keys, F.struct(*(c for c in df.columns if c not in keys)).alias(name))
+    own = nest(fences(sketches, "lang", "source", spread=spread, min_docs=min_docs), "own", "lang", "source").alias("o")
+    langs = nest(fences(by_lang, "lang", spread=spread, min_docs=min_docs), "per_lang", "lang").alias("p")
+    tails = nest(breaks(by_lang, "lang", min_docs=tail_docs), "tail", "lang").alias("t")
+    g = groups.alias("g")
+    out = g.join(own, F.col("g.lang").eqNullSafe(F.col("o.lang")) & F.col("g.source").eqNullSafe(F.col("o.source")), "left")
+    out = out.join(langs, F.col("g.lang").eqNullSafe(F.col("p.lang")), "left").join(tails, F.col("g.lang").eqNullSafe(F.col("t.lang")), "left")
+    for whole, name in ((fences(by_all, spread=spread, min_docs=min_docs), "overall"), (breaks(by_all), "overall_tail")):
+        out = out.join(F.broadcast(nest(whole, name)), F.lit(True), "left")  # one row by construction
+    fence, tail = F.coalesce("own", "per_lang", "overall"), F.coalesce("tail", "overall_tail")
+    high = {k: F.greatest(fence[f"{k}_up"], tail[f"{k}_break"]) for k in RARE}
+    high = {k: F.when(tail[f"{k}_break"].isNotNull(), v) for k, v in high.items()} | {"word_length": fence["word_length_up"]}
+    return out.select("g.lang", "g.source", *(v.alias(f"{k}_high") for k, v in high.items()), fence["word_length_down"].alias("word_length_low"))
 
 
 def within(measures: DataFrame, limit: DataFrame) -> DataFrame:

@@ -277,6 +277,37 @@ def test_quality_each_rate_rejects(spark):
     assert sorted(d for d, r in found.items() if not r.kept) == [100, 200, 300, 400]
 
 
+def test_quality_break_needs_two_populations(spark):
+    """A tail that thins out steadily rejects nothing, however long; the same tail and a far cluster does. A source
+    whose own fence lies beyond the cluster keeps it."""
+    def text(i, rate):
+        return " ".join(f"w{i:04}{j:03}" + ("#" if j < rate else "") for j in range(200))
+
+    steady = [(i, text(i, 0 if i < 300 else 1 + (i - 300) // 4), "en", "a") for i in range(400)]
+    far = [(1000 + i, text(1000 + i, 200), "en", "a") for i in range(40)]
+    own = [(2000 + i, text(2000 + i, 190 + i % 10), "en", "b") for i in range(60)]
+
+    def rejected(rows):
+        found = quality.judge(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string"))
+        return sorted(r.doc_id for r in found.where("not kept").collect())
+
+    assert rejected(steady) == []
+    assert rejected(steady + far) == [d for d, *_ in far]
+    assert rejected(steady + own) == []
+    assert rejected(steady + far + own) == [d for d, *_ in far]
+
+
+def test_quality_limits_differ_from_any_fixed_cutoff(spark):
+    """On a given table most groups have limits of their own, and some verdicts hang on them."""
+    docs = table(spark, "/root/testdata/sf0.01", "documents")
+    limit = quality.thresholds(quality.sketch(quality.measure(docs)), min_docs=20).cache()
+    assert limit.select("word_length_high", "word_length_low").distinct().count() >= 4
+    assert limit.where("symbols_high is null").count() == 0  # the tail of symbols breaks in every language
+    assert limit.where("repeats_high is not null or dup_lines_high is not null").count() == 0  # these thin out
+    judged = quality.within(quality.measure(docs), limit).where("not base_failed and not kept")
+    assert judged.count() > 0
+
+
 def test_token_store(spark, docs):
     import numpy as np
     from hullroute import _tokenizer_assets
