@@ -114,7 +114,7 @@ k AS ({' UNION ALL '.join(kinds)}),
 s AS (SELECT doc_id, place, kind, CAST(list_sum(list_transform(gs[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(ms[1:i - 1], lambda x: length(x))), 0) AS BIGINT) AS a, length(ms[i]) AS n FROM k WHERE length(js[i]) >= {least}),
 t AS (SELECT doc_id, place, kind, a, kind || ':' || a || ':' || (a + n) AS shown FROM s)
 SELECT d.doc_id, {', '.join(f"count(*) FILTER (WHERE place = {i}) AS n_{r.name}" for i, r in enumerate(base))}, sha256(coalesce(string_agg(shown, ',' ORDER BY a, place) FILTER (WHERE place < {len(base)}), '')) AS base_sha256,
-  coalesce(string_agg(shown, ',' ORDER BY a, place), '') AS spans FROM d LEFT JOIN t USING (doc_id) GROUP BY d.doc_id"""
+  coalesce(string_agg(shown, ',' ORDER BY a, place), '') AS spans, count(shown) AS n_spans FROM d LEFT JOIN t USING (doc_id) GROUP BY d.doc_id"""
 
 
 def oracle_sql() -> dict[str, str]:

@@ -143,11 +143,13 @@ def found_by_path(versions: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...
 
 
 def digest(spans: DataFrame, base: tuple[Rule, ...] = BASE_RULES) -> DataFrame:
-    """doc_id, n_<kind> of the base kinds, base_sha256, spans."""
+    """doc_id, n_<kind> of the base kinds, base_sha256, spans, n_spans (of all kinds)."""
     show = lambda xs: F.array_join(F.transform(xs, lambda x: F.concat_ws(":", x["rule"], x["start"].cast("string"), x["end"].cast("string"))), ",")
     of = lambda name: F.size(F.filter("secrets", lambda x: x["rule"] == name)).cast("long")
     own = F.filter("secrets", lambda x: x["place"] < len(base))
-    return spans.select("doc_id", *(of(r.name).alias(f"n_{r.name}") for r in base), F.sha2(F.encode(show(own), "utf-8"), 256).alias("base_sha256"), show(F.col("secrets")).alias("spans"))
+    counts = (of(r.name).alias(f"n_{r.name}") for r in base)
+    sha = F.sha2(F.encode(show(own), "utf-8"), 256).alias("base_sha256")
+    return spans.select("doc_id", *counts, sha, show(F.col("secrets")).alias("spans"), F.size("secrets").cast("long").alias("n_spans"))
 
 
 def find_secrets(docs: DataFrame, ledger_path: str | None = None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
