@@ -3,9 +3,12 @@
 The tagger is trained from labelled spans (``training_texts`` makes them from templates with a fixed seed; any
 labelled texts will do). Texts are read in overlapping windows; each window is decoded by Viterbi, a window
 speaks only for its middle part, and spans of neighbouring windows that touch are reconciled over the whole
-text. Every kind needs a digit or an at sign, so a window without any can hold no span and is not decoded: this
-drops nothing, since a span without one is not a finding by definition. A tagged span counts only if it passes
-the check of its kind and overlaps no base span; base spans always stay.
+text. Every kind needs a digit or an at sign, so decoding begins at windows that hold one and goes on to the
+neighbours of a span that reaches a window's edge: the result is that of decoding every window.
+
+Base spans always stay. A tagged span is added if it overlaps none of them, the CRF's mean posterior of its tags
+is at least ``CONFIDENCE``, and it can be what it is called: a card passes Luhn's check, an address has four parts
+of at most 255, a phone 7 to 15 digits, an email text on either side of its at sign. No pattern decides.
 
 Nulls and edge cases: a null text is empty (no findings); texts of any length are read in windows of fixed
 size; repeated rows get equal findings; an empty table gives an empty result; other columns are ignored.
@@ -14,7 +17,9 @@ size; repeated rows get equal findings; an empty table gives an empty result; ot
 from __future__ import annotations
 
 import hashlib
+import io
 import re
+import uuid
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -22,6 +27,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .common import open_fs, shared_dir
+
 #: The kinds in their order and their patterns.
 KINDS = ("email", "ip", "card", "phone")
 PATTERNS = {
@@ -100,14 +107,21 @@ def training_texts(n: int = 1500, seed: int = 11) -> list[tuple[str, list[tuple[
         d = pick("4", "5", "37", "6011")
         d += num(15 - len(d))
         d += next(c for c in "0123456789" if luhn(d + c))
-        return pick(d, f"{d[:4]} {d[4:8]} {d[8:12]} {d[12:]}", f"{d[:4]}-{d[4:8]}-{d[8:12]}-{d[12:]}", f"{d[:4]}.{d[4:8]}.{d[8:12]}.{d[12:]}")
-
-    make = {
-        "email": lambda: f"{plain()}{pick('', '.', '_')}{pick(plain(1, 5), num(2))}{pick('@', '@', '@', ' @ ')}{plain()}{pick('', num(1))}.{pick('com', 'org', 'example.com', 'net', 'de')}",
-        "ip": lambda: ".".join(str(rng.integers(1, 255)) for _ in range(4)),
-        "card": card,
-        "phone": lambda: pick("+1 ({0}) {1}-{2}", "({0}) {1}-{2}", "{0}-{1}-{2}", "+49 {0} {1}{2}", "+33.{0}.{1}.{2}", "0{0}/{1}{2}", "{0}.{1}.{2}").format(num(3), num(3), num(4)),
-    }
+        return pick(d, *(x.join((d[:4], d[4:8], d[8:12], d[12:])) for x in (" ", "-", ".", "/", "_")))
+
+    def email() -> str:
+        name = f"{plain()}{pick('', '.', '_')}{pick(plain(1, 5), num(2))}"
+        host = f"{plain()}{pick('', num(1))}"
+        return pick("{0}@{1}.{2}", "{0}@{1}.{2}", "{0} @ {1}.{2}", "{0}@{1} . {2}", "{0}[@]{1}.{2}", "{0}(@){1}[.]{2}").format(name, host, pick("com", "org", "example.com", "net", "de"))
+
+    def ip() -> str:
+        return pick(".", ".", ".", "[.]", " . ", "(.)").join(str(rng.integers(1, 255)) for _ in range(4))
+
+    def phone() -> str:
+        shape = pick("+1 ({0}) {1}-{2}", "({0}) {1}-{2}", "{0}-{1}-{2}", "+49 {0} {1}{2}", "+33.{0}.{1}.{2}", "0{0}/{1}{2}", "{0}.{1}.{2}", "00{0} {1} {2}", "+1/{0}/{1}{2}")
+        return shape.format(num(3), num(3), num(4))
+
+    make = {"email": email, "ip": ip, "card": card, "phone": phone}
     # look-alikes that are none of the kinds
     other = (lambda: f"{num(1)}.", lambda: num(rng.integers(1, 6)), lambda: f"{rng.integers(1900, 2030)}-{num(2)}-{num(2)}", lambda: f"{num(1)}.{num(1)}.{num(1)}", lambda: f"{num(2)}:{num(2)}", lambda: "".join(rng.choice(list("0123456789abcdef"), pick(18, 32, 40))), lambda: f"AKIA{plain(8, 16).upper()}{num(2)}", lambda: f"@{plain()}", lambda: f"${num(2)},{num(3)}.{num(2)}", lambda: f"{num(1)}.{num(1)}.")
     out = []
@@ -196,8 +210,20 @@ class Tagger:
     def _moves(self) -> tuple[np.ndarray, np.ndarray]:
         return self.w["trans"] + self.ban, self.w["first"] + self.ban_first
 
-    def decode(self, chars: np.ndarray) -> np.ndarray:
-        """Best tag paths: batch, steps."""
+    def posteriors(self, e: np.ndarray) -> np.ndarray:
+        """Probability of each tag at each step given all scores ``e``: steps, batch, tags."""
+        move, first = (x.astype(np.float64) for x in self._moves())
+        e = e.astype(np.float64)
+        a, b = np.empty_like(e), np.zeros_like(e)
+        a[0] = e[0] + first
+        for t in range(1, len(e)):
+            a[t] = e[t] + _logsum(a[t - 1][:, :, None] + move, 1)
+        for t in range(len(e) - 2, -1, -1):
+            b[t] = _logsum(move + (e[t + 1] + b[t + 1])[:, None, :], 2)
+        return np.exp(a + b - _logsum(a[-1], 1)[:, None])
+
+    def decode(self, chars: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Best tag paths and the posteriors of their tags (1 in paths without a span): batch, steps."""
         e, (move, first) = self.scores(chars), self._moves()
         steps, batch, k = e.shape
         best, back = e[0] + first, np.empty((steps, batch, k), np.int8)
@@ -209,7 +235,11 @@ class Tagger:
         path[:, -1] = best.argmax(1)
         for t in range(steps - 1, 0, -1):
             path[:, t - 1] = back[t][np.arange(batch), path[:, t]]
-        return path
+        sure = np.ones(path.shape, np.float32)
+        if len(some := np.flatnonzero(path.any(1))):
+            p = self.posteriors(e[:, some])
+            sure[some] = np.take_along_axis(p, path[some].T[:, :, None].astype(np.int64), 2)[:, :, 0].T
+        return path, sure
 
     def loss_and_slopes(self, chars: np.ndarray, tags: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
         """Mean negative log likelihood of the tag paths and its derivatives."""
@@ -290,76 +320,121 @@ class Tagger:
 
     # --- whole texts --------------------------------------------------------------------------------------------
 
-    def tag(self, texts: list[str], window: int = 96, batch: int = 512) -> list[list[tuple[int, int, str]]]:
-        """Raw tagged spans of each text. Windows start every half window and speak for their middle half."""
+    def tag(self, texts: list[str], window: int = 96, batch: int = 512, every: bool = False) -> list[list[tuple[int, int, str, float]]]:
+        """Raw tagged spans of each text with their mean posterior. Windows start every half window and speak for
+        their middle half; ``every`` decodes all of them."""
         half, quarter = window // 2, window // 4
-        wanted, coded = [], [encode_chars(x) if _TRIGGER.search(x) else None for x in texts]
+        coded = [encode_chars(x) if every or _TRIGGER.search(x) else None for x in texts]
+        spoken: list[dict[int, tuple[np.ndarray, np.ndarray]]] = [{} for _ in texts]
+        wanted = []
         for i, x in enumerate(texts):
             if coded[i] is None:
                 continue
-            spots = set()
-            for m in _TRIGGER.finditer(x):  # every window that holds any part of it
-                spots.update(range(max(0, (m.start() - window) // half), (m.end() + quarter) // half + 2))
-            wanted += [(i, s * half - quarter) for s in sorted(spots) if s * half - quarter < len(x)]
-        tags = {}
-        for at in range(0, len(wanted), batch):
-            some = wanted[at : at + batch]
-            block = np.full((len(some), window), 130)
-            for r, (i, a) in enumerate(some):
-                lo, hi = max(0, a), min(len(texts[i]), a + window)
-                block[r, lo - a : hi - a] = coded[i][lo:hi]
-            for (i, a), path in zip(some, self.decode(block), strict=True):
-                tags.setdefault(i, []).append((a + quarter, path[quarter : quarter + half]))
-        out: list[list[tuple[int, int, str]]] = [[] for _ in texts]
-        for i, parts in tags.items():
-            spans, size = [], len(texts[i])
-            for at, path in sorted(parts, key=lambda p: p[0]):
-                for p in np.flatnonzero(path):
-                    where, name = at + int(p), TAGS[path[p]]
-                    if where >= size or where < 0:
-                        continue
-                    goes_on = name[0] == "I" or p == 0  # at a seam the two windows are reconciled
-                    if spans and goes_on and spans[-1][1] == where and spans[-1][2] == name[2:]:
-                        spans[-1][1] = where + 1
-                    else:
-                        spans.append([where, where + 1, name[2:]])
-            out[i] = [tuple(s) for s in spans]
-        return out
+            last = (len(x) - 1) // half
+            spots = set(range(last + 1)) if every else set()
+            for m in _TRIGGER.finditer(x) if not every else ():
+                spots.update(range(m.start() // half, min((m.end() - 1) // half, last) + 1))
+            wanted += [(i, s) for s in sorted(spots)]
+        while wanted:
+            for at in range(0, len(wanted), batch):
+                some = wanted[at : at + batch]
+                block = np.full((len(some), window), 130)
+                for r, (i, s) in enumerate(some):
+                    a = s * half - quarter
+                    lo, hi = max(0, a), min(len(texts[i]), a + window)
+                    block[r, lo - a : hi - a] = coded[i][lo:hi]
+                paths, sure = self.decode(block)
+                for (i, s), path, p in zip(some, paths, sure, strict=True):
+                    spoken[i][s] = path[quarter : quarter + half], p[quarter : quarter + half]
+            done, wanted = wanted, []
+            for i, s in done:  # a span that reaches the edge of its window goes on in the next one
+                path = spoken[i][s][0]
+                for tagged, near in ((path[0], s - 1), (path[-1], s + 1)):
+                    if tagged and near not in spoken[i] and 0 <= near <= (len(texts[i]) - 1) // half:
+                        wanted.append((i, near))
+            wanted = sorted(set(wanted))
+        return [_spans(parts, len(x), half) for parts, x in zip(spoken, texts, strict=True)]
+
+
+def _spans(parts: dict[int, tuple[np.ndarray, np.ndarray]], size: int, half: int) -> list[tuple[int, int, str, float]]:
+    """Spans over the middle parts of windows; where two windows meet, tags of one kind are one span."""
+    spans: list[list] = []
+    for s, (path, sure) in sorted(parts.items()):
+        for p in np.flatnonzero(path):
+            where, name = s * half + int(p), TAGS[path[p]]
+            if where >= size:
+                break
+            if spans and (name[0] == "I" or p == 0) and spans[-1][1] == where and spans[-1][2] == name[2:]:
+                spans[-1][1] = where + 1
+                spans[-1][3] += float(sure[p])
+            else:
+                spans.append([where, where + 1, name[2:], float(sure[p])])
+    return [(a, b, kind, total / (b - a)) for a, b, kind, total in spans]
+
+
+#: Least mean posterior of an added span.
+CONFIDENCE = 0.9
+_AROUND = " .,;:\n\t"
+
+
+def plausible(kind: str, text: str) -> bool:
+    """Whether a text can be of its kind, however it is written."""
+    numbers = re.findall("[0-9]+", text)
+    digits = "".join(numbers)
+    if kind == "email":
+        name, _, host = text.partition("@")
+        return any(c.isalnum() for c in name) and any(c.isalnum() for c in host)
+    if kind == "ip":
+        return len(numbers) == 4 and all(int(x) <= 255 for x in numbers)
+    return luhn(digits) and 13 <= len(digits) <= 19 if kind == "card" else 7 <= len(digits) <= 15
 
 
-def reconcile(text: str, base: list[tuple[int, int, str]], tagged: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
-    """Base spans and those tagged spans that overlap none and pass their kind's check, sorted."""
+def reconcile(text: str, base: list[tuple[int, int, str]], tagged: list[tuple[int, int, str, float]]) -> list[tuple[int, int, str]]:
+    """Base spans and those tagged spans that overlap none, are sure enough and plausible; sorted."""
     out = list(base)
-    for a, b, kind in tagged:
-        while a < b and text[b - 1] in " .,;:\n\t":
+    for a, b, kind, sure in tagged:
+        while a < b and text[b - 1] in _AROUND:
             b -= 1
-        while a < b and text[a] in " .,;:\n\t":
+        while a < b and text[a] in _AROUND:
             a += 1
-        part = text[a:b]
-        if not _TRIGGER.search(part) or any(a < y and x < b for x, y, _ in out) or a and text[a - 1].isalnum() or b < len(text) and text[b].isalnum():
+        if a == b or sure < CONFIDENCE or any(a < y and x < b for x, y, _ in out):
             continue
-        shaped = {
-            "email": re.fullmatch(r"[A-Za-z0-9._%+-]+ ?@ ?[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", part),
-            "ip": None,  # the pattern finds all there are
-            "card": re.fullmatch(r"[0-9]{4}([ .-]?[0-9]{4}){2}[ .-]?[0-9]{2,7}", part),
-            "phone": re.fullmatch(r"(\+|\(|0)?[0-9][0-9() ./-]+[0-9]", part) and re.search(r"[() ./-]", part) and not re.fullmatch(r"[0-9]{4}-[0-9]{2}-[0-9]{2}.*", part),
-        }[kind]
-        if shaped and valid(kind, part):
+        if _TRIGGER.search(text, a, b) and plausible(kind, text[a:b]):
             out.append((a, b, kind))
     return sorted(out, key=lambda x: (x[0], KINDS.index(x[2])))
 
 
 @lru_cache(maxsize=2)
-def trained(seed: int = 11, n: int = 1500) -> Tagger:
-    """The tagger fitted to ``n`` labelled texts: a bounded, documented sample."""
-    model = Tagger()
-    model.fit(training_texts(n, seed))
+def trained(folder: str | None = None, seed: int = 11, n: int = 1500) -> Tagger:
+    """The tagger fitted to ``n`` labelled texts: a bounded, documented sample. With a ``folder``, the weights are
+    stored there under a digest of texts and settings, and a later session reads them."""
+    model, texts = Tagger(), training_texts(n, seed)
+    if folder is None:
+        model.fit(texts)
+        return model
+    name = hashlib.sha256(repr((texts, sorted((k, v.shape) for k, v in model.w.items()), Tagger.fit.__defaults__)).encode()).hexdigest()[:32]
+    fs, base = open_fs(folder)
+    path = f"{base}/tagger-{name}.npz"
+    if fs.get_file_info(path).is_file:
+        with fs.open_input_file(path) as f, np.load(io.BytesIO(f.read())) as stored:
+            model.w = {k: stored[k] for k in stored.files}
+        return model
+    model.fit(texts)
+    out = io.BytesIO()
+    np.savez(out, **model.w)
+    fs.create_dir(base, recursive=True)
+    part = f"{base}/.{uuid.uuid4().hex}"
+    with fs.open_output_stream(part) as f:
+        f.write(out.getvalue())
+    fs.move(part, path)
     return model
 
 
 def find(docs: DataFrame, model: Tagger | None = None) -> DataFrame:
-    """doc_id, spans (start, end, kind), n_base of each document; no shuffle."""
-    weights = model or trained()
+    """doc_id, n_<kind> and base_sha256 of the base spans, spans (all), n_spans of each document; no shuffle."""
+    if model is None:  # an empty table needs no fitting
+        model = Tagger() if docs.isEmpty() else trained(shared_dir(docs.sparkSession))
+    weights = model
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ("n_email", "n_ip", "n_card", "n_phone")
@@ -368,15 +443,17 @@ def find(docs: DataFrame, model: Tagger | None = None) -> DataFrame:
                 b = whole.slice(at, 500)
                 texts = [t or "" for t in b.column("text").to_pylist()]
                 tagged = weights.tag(texts)
-                counts, shas, shown = [], [], []
+                counts, shas, shown, sizes = [], [], [], []
                 for text, tags in zip(texts, tagged, strict=True):
                     base = base_spans(text)
                     every = reconcile(text, base, tags) if tags else base
                     counts.append([sum(k == kind for _, _, k in base) for kind in KINDS])
                     shas.append(hashlib.sha256(",".join(f"{k}:{s}:{e}" for s, e, k in base).encode()).hexdigest())
                     shown.append(",".join(f"{k}:{s}:{e}" for s, e, k in every))
+                    sizes.append(len(every))
                 n = np.array(counts, np.int64).reshape(-1, 4)
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(n[:, i]) for i in range(4)), pa.array(shas, pa.string()), pa.array(shown, pa.string())], ["doc_id", *names, "base_sha256", "spans"])
+                columns = [b.column("doc_id"), *(pa.array(n[:, i]) for i in range(4)), pa.array(shas, pa.string()), pa.array(shown, pa.string()), pa.array(sizes, pa.int64())]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", *names, "base_sha256", "spans", "n_spans"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long")

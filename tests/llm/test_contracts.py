@@ -385,9 +385,17 @@ def test_personal_data(docs):
         want[d, n["email"], n["ip"], n["card"], n["phone"], sha(",".join(s).encode())] += 1
     found = pii_tagger.find(docs).collect()
     assert Counter(tuple(r)[:6] for r in found) == want
-    texts = dict(by_id(docs))
-    for r in found:
-        assert set(spans(texts[r.doc_id])) <= set(r.spans.split(",")) | {""}
+    # the added spans: those of decoding every window
+    model = pii_tagger.trained()
+    rows = by_id(docs)
+    tagged = model.tag([t for _, t in rows], every=True)
+    plain = Counter()
+    for (d, t), some in zip(rows, tagged, strict=True):
+        every = pii_tagger.reconcile(t, pii_tagger.base_spans(t), some)
+        shown = [f"{k}:{a}:{b}" for a, b, k in every]
+        assert set(spans(t)) <= set(shown)
+        plain[d, ",".join(shown), len(shown)] += 1
+    assert Counter((r.doc_id, r.spans, r.n_spans) for r in found) == plain
 
 
 def test_tagger_learns():
@@ -399,8 +407,9 @@ def test_tagger_learns():
     hit = total = extra = 0
     for (_, spans), tagged in zip(held, model.tag([t for t, _ in held]), strict=True):
         total += len(spans)
-        hit += len(set(spans) & set(tagged))
-        extra += len(set(tagged) - set(spans))
+        tagged = {s[:3] for s in tagged}
+        hit += len(set(spans) & tagged)
+        extra += len(tagged - set(spans))
     assert hit / total > 0.9 and extra / total < 0.12, (hit, total, extra)
     small = pii_tagger.Tagger(hidden=3, width=4)
     rng = np.random.default_rng(0)
@@ -418,11 +427,38 @@ def test_tagger_learns():
         assert abs((values[0] - values[1]) / 2e-3 - slopes[k][at]) < 0.02 * max(1, abs(slopes[k][at])), k
 
 
+def test_tagger_added_spans_on_held_out_texts():
+    """Precision and recall of what the tagger adds to the patterns, on labelled texts of another seed."""
+    model, held = pii_tagger.trained(), pii_tagger.training_texts(200, seed=99)
+    hit = wanted = added = 0
+    for (text, spans), tagged in zip(held, model.tag([t for t, _ in held]), strict=True):
+        base = pii_tagger.base_spans(text)
+        new = set(pii_tagger.reconcile(text, base, tagged)) - set(base)
+        missed = {s for s in spans if not any(s[0] < e and b < s[1] for b, e, _ in base)}
+        hit, wanted, added = hit + len(new & missed), wanted + len(missed), added + len(new)
+    assert wanted > 150 and hit / wanted > 0.88 and hit / added > 0.95, (hit, wanted, added)
+
+
+def test_tagger_is_fitted_once(tmp_path, monkeypatch):
+    folder = f"file://{tmp_path}/models"
+    first = pii_tagger.trained(folder, n=20)
+    pii_tagger.trained.cache_clear()
+    monkeypatch.setattr(pii_tagger.Tagger, "loss_and_slopes", None)  # nothing left to fit with
+    again = pii_tagger.trained(folder, n=20)
+    assert again is not first and all((again.w[k] == first.w[k]).all() for k in first.w)
+    pii_tagger.trained.cache_clear()
+
+
 def test_tagger_adds_what_patterns_miss():
     text = "La casa (302) 555-8032 y otra 302-555-8099, mail bob.k @ mail.example.com fin. Le 2024-05-06 a 3.5"
     spans = pii_tagger.reconcile(text, pii_tagger.base_spans(text), pii_tagger.trained().tag([text])[0])
     assert {text[a:b] for a, b, _ in spans} >= {"302-555-8099"}
     assert not any("2024" in text[a:b] for a, b, _ in spans)
+    # the phone pattern runs on into the address behind it and then fails
+    text = "Des +1 (826) 555-4081 190.137.223.204 du mois"
+    base = pii_tagger.base_spans(text)
+    spans = pii_tagger.reconcile(text, base, pii_tagger.trained().tag([text])[0])
+    assert [k for *_, k in base] == ["ip"] and [text[a:b] for a, b, k in spans if k == "phone"] == ["+1 (826) 555-4081"]
 
 
 def test_warc(spark, sf):
