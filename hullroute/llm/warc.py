@@ -2,7 +2,9 @@
 
 Every record is a gzip member of its own whose extra field carries the member's length (two-letter id ``sl``),
 so a reader inflates the first bytes for the headers, tests the record-type and header predicates, and goes to
-the next member without inflating the payload of a record that it does not want.
+the next member without inflating the payload of a record that it does not want. Archives of other writers are
+read as well: gzip members without a length (unpacked to their end, one after the other), plain files, records
+without the private payload length, HTTP messages, digests in base 32.
 
 Equal payloads of at least ``min_bytes`` bytes are stored once: the record of the largest page_id is the
 response, the others are revisits that carry its digest and length. Nulls and edge cases: null html is an empty
@@ -13,7 +15,10 @@ table gives no file and an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import base64
+import gzip
 import hashlib
+import io
 import struct
 import urllib.parse
 import uuid
@@ -29,7 +34,8 @@ from .common import materialize, open_fs, scratch
 
 SCHEMA = "record_type string, record_id string, target_uri string, refers_to string, payload_bytes long, payload_digest string, headers map<string,string>, payload binary"
 _ROLL = 256 << 20
-_HEAD = 4096
+#: Bytes read from the file, and unpacked, at a time until the headers end.
+_HEAD, _STEP = 4096, 512
 
 
 def member(headers: list[tuple[str, str]], payload: bytes, level: int = 3) -> bytes:
@@ -95,37 +101,105 @@ def write_archive(records: DataFrame, path: str) -> DataFrame:
     return materialize(records.mapInArrow(run, "file string"), "warc-files")
 
 
-def read_member(f, at: int, want) -> tuple[int, dict[str, str] | None, bytes | None]:
-    """Next offset, headers and payload of the record at ``at``; ``want(headers)`` says 0 skip, 1 headers only, 2 payload."""
-    f.seek(at)
-    first = f.read(_HEAD)
-    if first[:4] != b"\x1f\x8b\x08\x04" or first[12:14] != b"sl":
-        raise ValueError(f"no record with a length field at {at}")
-    size = struct.unpack_from("<Q", first, 16)[0]
-    opener = zlib.decompressobj(-15)
-    plain, fed = opener.decompress(first[24:size], 2048), min(len(first), size)
-    while (stop := plain.find(b"\r\n\r\n")) < 0:
-        rest = opener.unconsumed_tail
-        if not rest:
-            f.seek(at + fed)
-            rest = f.read(min(_HEAD, size - fed))
-            fed += len(rest)
+def _is_indexed(first: bytes) -> bool:
+    """Does a gzip member carry its own length?"""
+    return first[:4] == b"\x1f\x8b\x08\x04" and first[12:14] == b"sl"
+
+
+def _headers(lines: list[bytes]) -> dict[str, str]:
+    """Names and values, a folded line being part of the one before."""
+    out: dict[str, str] = {}
+    name = None
+    for line in lines:
+        text = line.decode("utf-8", "replace")
+        if name is not None and text[:1] in " \t":
+            out[name] += " " + text.strip()
+        else:
+            name, _, value = text.partition(":")
+            name = name.strip()
+            out[name] = value.strip()
+    return out
+
+
+class Scan:
+    """Reads the records of one open file; ``want(headers)`` says 0 skip, 1 headers only, 2 block as well.
+
+    Members that carry their length are opened as far as their headers and passed over otherwise. Any other member,
+    and a plain file, is read as a stream. ``inflated`` counts the bytes that were unpacked.
+    """
+
+    def __init__(self, f, want):
+        self.f, self.want, self.inflated = f, want, 0
+
+    def __iter__(self) -> Iterator[tuple[dict[str, str], bytes | None]]:
+        at, end = 0, self.f.size()
+        while at < end:
+            self.f.seek(at)
+            first = self.f.read(min(_HEAD, end - at))
+            if not _is_indexed(first):
+                yield from self._stream(at, first[:2] == b"\x1f\x8b")
+                return
+            at, headers, block = self._member(at, first)
+            if headers is not None:
+                yield headers, block
+
+    def _member(self, at: int, first: bytes) -> tuple[int, dict[str, str] | None, bytes | None]:
+        size = struct.unpack_from("<Q", first, 16)[0]
+        opener = zlib.decompressobj(-15)
+        plain, fed = opener.decompress(first[24:size], _STEP), min(len(first), size)
+        while (stop := plain.find(b"\r\n\r\n")) < 0:
+            rest = opener.unconsumed_tail
             if not rest:
-                raise ValueError(f"the record at {at} has no end of headers")
-        plain += opener.decompress(rest, 2048)
-    headers = dict(x.split(": ", 1) for x in plain[:stop].decode().split("\r\n")[1:])
-    wanted = want(headers)
-    payload = None
-    if wanted == 2:
-        f.seek(at + fed)
-        tail = f.read(size - fed)
-        plain += opener.decompress(opener.unconsumed_tail + tail)
-        whole = plain[stop + 4 :]
-        payload = whole[: int(headers["Content-Length"])]
-        f.seek(at + size - 8)
-        if zlib.crc32(plain) != struct.unpack("<I", f.read(4))[0]:
-            raise ValueError(f"the record at {at} is damaged")
-    return at + size, headers if wanted else None, payload
+                self.f.seek(at + fed)
+                rest = self.f.read(min(_HEAD, size - fed))
+                fed += len(rest)
+                if not rest:
+                    raise ValueError(f"the record at {at} has no end of headers")
+            plain += opener.decompress(rest, _STEP)
+        headers = _headers(plain[:stop].split(b"\r\n")[1:])
+        wanted, block = self.want(headers), None
+        if wanted == 2:
+            self.f.seek(at + fed)
+            plain += opener.decompress(opener.unconsumed_tail + self.f.read(size - fed))
+            block = plain[stop + 4 :][: int(headers["Content-Length"])]
+            self.f.seek(at + size - 8)
+            if zlib.crc32(plain) != struct.unpack("<I", self.f.read(4))[0]:
+                raise ValueError(f"the record at {at} is damaged")
+        self.inflated += len(plain)
+        return at + size, headers if wanted else None, block
+
+    def _stream(self, at: int, packed: bool) -> Iterator[tuple[dict[str, str], bytes | None]]:
+        self.f.seek(at)
+        src = gzip.GzipFile(fileobj=self.f) if packed else io.BufferedReader(self.f, 1 << 16)
+        while line := src.readline(1 << 16):
+            if not line.strip():
+                continue
+            if not line.startswith(b"WARC/"):
+                raise ValueError(f"no record begins with {line[:40]!r}")
+            lines = []
+            while (line := src.readline(1 << 16)).strip():
+                lines.append(line.rstrip(b"\r\n"))
+            headers = _headers(lines)
+            size = int({k.lower(): v for k, v in headers.items()}["content-length"])
+            wanted = self.want(headers)
+            if wanted == 2:
+                block = src.read(size)
+                if len(block) < size:
+                    raise ValueError("the last record is cut short")
+                yield headers, block
+            else:
+                src.seek(size, 1)  # within a gzip member this unpacks what it passes
+                if wanted:
+                    yield headers, None
+        self.inflated += src.tell() if packed else 0
+
+
+def bare_digest(value: str | None) -> str | None:
+    """A SHA-1 in lower-case hex, whether written in hex or in base 32; other algorithms keep their name."""
+    name, _, text = (value or "").partition(":")
+    if name.lower() != "sha1":
+        return value
+    return base64.b32decode(text.upper()).hex() if len(text) == 32 else text.lower()
 
 
 class _Files(InputPartition):
@@ -133,22 +207,37 @@ class _Files(InputPartition):
         self.names = names
 
 
+_TYPES = {"long": pa.int64(), "binary": pa.binary(), "map<string,string>": pa.map_(pa.string(), pa.string()), "string": pa.string()}
+_ARROW = pa.schema([(n, _TYPES[t]) for n, t in (x.split(" ", 1) for x in SCHEMA.split(", "))])
+_PUSHED = {"record_type": "warc-type", "target_uri": "warc-target-uri"}
+
+
 class WarcReader(DataSourceReader):
-    """Options: path; type (record type); header.<name> (equal to); payload (false: leave it out); verify (true:
-    read the payload for its length and digest and fail where they differ from the headers)."""
+    """Options: path (files named *.warc and *.warc.gz in it and below, or one file); type (record type);
+    header.<name> (equal to); payload (false: leave it out); verify (true: read the payload for its length and
+    digest and fail where they differ from the headers).
+
+    Filters on equality of record_type, target_uri and payload_digest are taken over from the query. The payload is
+    the block, of HTTP messages what follows their headers; revisits have none. payload_bytes is null where no
+    header tells it and the block is not read.
+    """
 
     def __init__(self, options):
         given = {k.lower(): v for k, v in options.items()}
         self.path = given["path"]
         self.tests = {k[7:]: v for k, v in given.items() if k.startswith("header.")} | ({"warc-type": given["type"]} if "type" in given else {})
+        self.digest = None
         self.payload, self.verify = given.get("payload", "true") == "true", given.get("verify", "false") == "true"
+        self.inflated = 0
 
     def pushed(self, filters):
         """Takes equality on the columns that are plain headers; returns the filters that Spark must still apply."""
-        names = {"record_type": "warc-type", "target_uri": "warc-target-uri", "payload_digest": "warc-payload-digest"}
         for x in filters:
-            if isinstance(x, EqualTo) and len(x.attribute) == 1 and x.attribute[0] in names and isinstance(x.value, str):
-                self.tests[names[x.attribute[0]]] = ("sha1:" if x.attribute[0] == "payload_digest" else "") + x.value
+            name = x.attribute[0] if isinstance(x, EqualTo) and len(x.attribute) == 1 and isinstance(x.value, str) else None
+            if name in _PUSHED and self.tests.get(_PUSHED[name], x.value) == x.value:
+                self.tests[_PUSHED[name]] = x.value
+            elif name == "payload_digest" and self.digest in (None, x.value):
+                self.digest = x.value
             else:
                 yield x
 
@@ -156,36 +245,55 @@ class WarcReader(DataSourceReader):
         from pyarrow import fs as pafs
 
         fs, folder = open_fs(self.path)
-        found = fs.get_file_info(pafs.FileSelector(folder, allow_not_found=True))
-        names = sorted(x.path for x in found if x.path.endswith(".warc.gz"))
-        return [_Files([x]) for x in names] or [_Files([])]
+        if fs.get_file_info(folder).type == pafs.FileType.File:
+            return [_Files([folder])]
+        found = fs.get_file_info(pafs.FileSelector(folder, allow_not_found=True, recursive=True))
+        mine = (x for x in found if x.type == pafs.FileType.File and not x.base_name.startswith((".", "_")))
+        return [_Files([x.path]) for x in sorted(mine, key=lambda x: x.path) if x.path.endswith((".warc", ".warc.gz"))] or [_Files([])]
+
+    def want(self, headers: dict[str, str]) -> int:
+        low = {k.lower(): v for k, v in headers.items()}
+        if any(low.get(k) != v for k, v in self.tests.items()):
+            return 0
+        if self.digest is not None and bare_digest(low.get("warc-payload-digest")) != self.digest:
+            return 0
+        return 2 if (self.payload or self.verify) and low.get("warc-type") != "revisit" else 1
+
+    def row(self, headers: dict[str, str], block: bytes | None, name: str) -> tuple:
+        low = {k.lower(): v for k, v in headers.items()}
+        bare = lambda x: x and x.strip("<>").removeprefix("urn:page:")
+        http = low.get("content-type", "").startswith("application/http")
+        revisit = low.get("warc-type") == "revisit"
+        payload = block.partition(b"\r\n\r\n")[2] if block is not None and http else block
+        length = int(low["warc-payload-length"]) if "warc-payload-length" in low else None
+        digest = bare_digest(low.get("warc-payload-digest"))
+        if length is None and not revisit and (payload is not None or not http):
+            length = len(payload) if payload is not None else int(low["content-length"])
+        if self.verify and payload is not None:
+            known = digest is None or ":" in digest or hashlib.sha1(payload).hexdigest() == digest
+            if len(payload) != length or not known:
+                raise ValueError(f"payload and headers differ in {name}")
+        return (low.get("warc-type"), bare(low.get("warc-record-id")), low.get("warc-target-uri"), bare(low.get("warc-refers-to")), length, digest, list(headers.items()), payload if self.payload else None)
 
     def read(self, partition):
         fs, _ = open_fs(self.path)
-        schema = pa.schema([(n, pa.int64() if t == "long" else pa.binary() if t == "binary" else pa.map_(pa.string(), pa.string()) if t.startswith("map") else pa.string()) for n, t in (x.split(" ", 1) for x in SCHEMA.split(", "))])
-
-        def want(headers):
-            low = {k.lower(): v for k, v in headers.items()}
-            if any(low.get(k) != v for k, v in self.tests.items()):
-                return 0
-            return 2 if (self.payload or self.verify) and headers["WARC-Type"] == "response" else 1
-
-        bare = lambda x: x and x.removeprefix("<urn:page:").removesuffix(">")
         for name in partition.names:
+            rows, held = [], 0
             with fs.open_input_file(name) as f:
-                at, end, rows, held = 0, f.size(), [], 0
-                while at < end:
-                    at, headers, payload = read_member(f, at, want)
-                    if headers is not None:
-                        length, digest = int(headers["WARC-Payload-Length"]), headers["WARC-Payload-Digest"].removeprefix("sha1:")
-                        if self.verify and payload is not None:
-                            if (len(payload), hashlib.sha1(payload).hexdigest()) != (length, digest):
-                                raise ValueError(f"payload and headers differ in {name}")
-                        rows.append((headers["WARC-Type"], bare(headers["WARC-Record-ID"]), headers.get("WARC-Target-URI"), bare(headers.get("WARC-Refers-To")), length, digest, list(headers.items()), payload if self.payload else None))
-                        held += len(payload or b"")
-                    if rows and (len(rows) >= 2000 or held > 8 << 20 or at >= end):
-                        yield pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+                scan = Scan(f, self.want)
+                for headers, block in scan:
+                    rows.append(self.row(headers, block, name))
+                    held += len(rows[-1][-1] or b"")
+                    if len(rows) >= 2000 or held > 8 << 20:
+                        yield _batch(rows)
                         rows, held = [], 0
+                self.inflated += scan.inflated
+            if rows:
+                yield _batch(rows)
+
+
+def _batch(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*rows, strict=True), _ARROW, strict=True)], schema=_ARROW)
 
 
 class PushingWarcReader(WarcReader):
@@ -205,17 +313,25 @@ class WarcDataSource(DataSource):
         return (PushingWarcReader if self.options.get("push", "false") == "true" else WarcReader)(self.options)
 
 
-def read_archive(spark: SparkSession, path: str, **options: str) -> DataFrame:
-    """The records under ``path``. Filters on record type and headers reach the reader if the session allows it."""
+def read_archive(spark: SparkSession, path: str, push: bool = True, **options: str) -> DataFrame:
+    """The records under ``path``. With ``push``, filters on record type and headers reach the reader; that takes the
+    session's switch for Python data sources, which is set here (it can be set at any time)."""
     spark.dataSource.register(WarcDataSource)
-    push = spark.conf.get("spark.sql.python.filterPushdown.enabled", "false")
-    return spark.read.format("warc").option("push", push).options(**options).load(path)
+    if push:
+        spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    return spark.read.format("warc").option("push", str(push).lower()).options(**options).load(path)
 
 
 def archive_digest(spark: SparkSession, pages: DataFrame, min_bytes: int = 1000) -> DataFrame:
-    """Write all pages, read all records: page_id, payload_bytes, payload_digest, record_type, refers_to."""
+    """Write all pages, read all records: page_id, payload_bytes, payload_digest, record_type, refers_to.
+
+    Responses are read whole and checked against their headers; of revisits only the headers are read, and the
+    reader passes over all other records.
+    """
     path = scratch(spark, "warc")
     write_archive(plan_records(pages, min_bytes), path)
-    back = read_archive(spark, path, payload="false", verify="true")
+    responses = read_archive(spark, path, payload="false", verify="true").where("record_type = 'response'")
+    revisits = read_archive(spark, path, payload="false").where("record_type = 'revisit'")
     number = lambda c: F.expr(f"try_cast({c} AS BIGINT)")
-    return back.select(number("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", number("refers_to").alias("refers_to"))
+    columns = (number("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", number("refers_to").alias("refers_to"))
+    return responses.select(*columns).union(revisits.select(*columns))

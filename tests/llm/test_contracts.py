@@ -482,12 +482,72 @@ def test_warc_reader_pushes_down(spark, sf, tmp_path):
     assert warc.read_archive(spark, f"file://{tmp_path}/w", type="revisit").count() == warc.plan_records(df).where("refers_to is not null").count() > 0
     back = warc.read_archive(spark, f"file://{tmp_path}/w", type="response")
     assert {r.record_id: bytes(r.payload).decode() for r in back.collect()} == {str(r.page_id): r.html for r in warc.plan_records(df).where("refers_to is null").select("page_id", F.decode("payload", "utf-8").alias("html")).collect()}
-    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    try:
-        pushed = warc.read_archive(spark, f"file://{tmp_path}/w").where("record_type = 'revisit'")
-        assert pushed.count() == warc.read_archive(spark, f"file://{tmp_path}/w", type="revisit").count()
-    finally:
-        spark.conf.unset("spark.sql.python.filterPushdown.enabled")
+    pushed = warc.read_archive(spark, f"file://{tmp_path}/w").where("record_type = 'revisit'")
+    assert pushed.count() == warc.read_archive(spark, f"file://{tmp_path}/w", push=False).where("record_type = 'revisit'").count() > 0
+    one = back.where("payload_bytes >= 1000").first()
+    assert [r.record_id for r in warc.read_archive(spark, f"file://{tmp_path}/w").where(f"payload_digest = '{one.payload_digest}' AND record_type = 'response'").collect()] == [one.record_id]
+    # what the reader unpacks: whole records, or the headers of all of them and no more
+    sizes = {}
+    for want in ("response", "revisit"):
+        reader = warc.WarcReader({"path": f"file://{tmp_path}/w", "type": want})
+        list(b for p in reader.partitions() for b in reader.read(p))
+        sizes[want] = reader.inflated
+    total = sum(r.payload_bytes for r in back.collect())
+    assert sizes["response"] > total and sizes["revisit"] <= 1024 * 60 and sizes["revisit"] < sizes["response"] / 2
+
+
+def test_warc_of_other_writers(spark, tmp_path):
+    """Plain files, gzip members without a length, a single member of all records, HTTP messages, base 32."""
+    import base64
+    import gzip
+
+    def record(headers, block):
+        return b"WARC/1.0\r\n" + "".join(f"{k}:{v}\r\n" for k, v in headers).encode() + f"content-length: {len(block)}\r\n\r\n".encode() + block + b"\r\n\r\n"
+
+    body = "<p>é\r\n\r\n</p>".encode() * 50
+    http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html\r\n\r\n" + body
+    digest = hashlib.sha1(body)
+    records = [
+        record([("WARC-Type", "warcinfo"), ("WARC-Record-ID", "<urn:uuid:1>"), ("X-Long", "a\r\n b")], b"software: x\r\n"),
+        record([("WARC-Type", "request"), ("WARC-Record-ID", "<urn:uuid:2>"), ("Content-Type", "application/http; msgtype=request")], b"GET / HTTP/1.1\r\n\r\n"),
+        record([("WARC-Type", "response"), ("WARC-Record-ID", "<urn:uuid:3>"), ("WARC-Target-URI", "http://x/"), ("Content-Type", "application/http; msgtype=response"), ("WARC-Payload-Digest", "sha1:" + base64.b32encode(digest.digest()).decode())], http),
+        record([("WARC-Type", "revisit"), ("WARC-Record-ID", "<urn:uuid:4>"), ("WARC-Refers-To", "<urn:uuid:3>")], b""),
+    ]
+    folder = tmp_path / "w" / "deep"
+    folder.mkdir(parents=True)
+    (folder / "a.warc").write_bytes(b"".join(records))
+    (folder / "b.warc.gz").write_bytes(b"".join(gzip.compress(r) for r in records))
+    (folder.parent / "c.warc.gz").write_bytes(gzip.compress(b"".join(records)))
+    (folder / "notes.txt").write_text("no archive")
+    back = warc.read_archive(spark, f"file://{tmp_path}/w", verify="true")
+    rows = Counter((r.record_type, r.record_id, r.target_uri, r.refers_to, r.payload_bytes, r.payload_digest, None if r.payload is None else bytes(r.payload)) for r in back.collect())
+    assert rows == Counter({
+        ("warcinfo", "urn:uuid:1", None, None, 13, None, b"software: x\r\n"): 3,
+        ("request", "urn:uuid:2", None, None, 0, None, b""): 3,
+        ("response", "urn:uuid:3", "http://x/", None, len(body), digest.hexdigest(), body): 3,
+        ("revisit", "urn:uuid:4", None, "urn:uuid:3", None, None, None): 3,
+    })
+    assert back.where("record_type = 'warcinfo'").first().headers["X-Long"] == "a b"
+    (folder / "d.warc").write_bytes(records[2][:-20])
+    with pytest.raises(Exception, match="cut short"):
+        warc.read_archive(spark, f"file://{folder}/d.warc").collect()
+
+
+@pytest.mark.parametrize("rows", ["clashing", "empty"])
+def test_chat_and_warc_on_odd_tables(spark, rows):
+    """Null columns, repeated rows, and extra columns under names that the operators use themselves."""
+    extra = ("seq", "event", "message", "log", "cut", "turns", "formatted", "payload", "size", "key", "last", "refers_to")
+    turns = spark.createDataFrame([(1, 0, None, None), (1, 1, "assistant", "a"), (1, 1, "assistant", "a"), (None, 0, "assistant", "x"), (2, None, "user", "")], "conv_id long, turn long, role string, text string")
+    pages = spark.createDataFrame([(1, None, None), (2, "u", "x" * 2000), (3, "u", "x" * 2000), (3, "u", "x" * 2000), (None, "u", "x" * 2000)], "page_id long, url string, html string")
+    for name in extra:
+        turns, pages = turns.withColumn(name, F.lit(1)), pages.withColumn(name, F.lit(1))
+    if rows == "empty":
+        assert chat.digest(chat.format_conversations(turns.limit(0))).collect() == [] == warc.archive_digest(spark, pages.limit(0)).collect()
+        return
+    out = {r.conv_id: (r.n_turns, r.loss_chars) for r in chat.digest(chat.format_conversations(turns)).collect()}
+    assert out == {1: (3, 2), None: (1, 1), 2: (1, 0)}
+    found = Counter((r.page_id, r.record_type, r.refers_to) for r in warc.archive_digest(spark, pages).collect())
+    assert found == Counter({(1, "response", None): 1, (2, "revisit", 3): 1, (3, "response", None): 2, (None, "revisit", 3): 1})
 
 
 def test_bpe(docs):
