@@ -1,4 +1,16 @@
-"""A corpus through five stages, each written as Parquet and read again by the next."""
+"""A corpus through five stages, each written as Parquet and read again by the next.
+
+All stages but the last return the columns of their input, whatever their names, and take any table that has
+doc_id, text, lang and source. An empty table stays empty. Of odd rows:
+
+* quality_rules: a null or empty text has too few words and goes; null lang or source is a group of its own;
+  repeated rows are judged alike.
+* near_duplicates: of each class the row of the smallest id stays, one of it if it is repeated; a row of null id
+  goes if a row with an id has its word set, else one row of each word set stays; a text without words stays.
+* decontamination: rows are judged by id and text, so repeated rows and ids that clash are too; a null text is clean.
+* secret_scan: a null text stays null; every row stays.
+* byte_bpe: a null text has no tokens; one result row for each row.
+"""
 
 from __future__ import annotations
 
