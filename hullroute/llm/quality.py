@@ -212,12 +212,14 @@ def within(measures: DataFrame, limit: DataFrame) -> DataFrame:
 def judge(docs: DataFrame, spread: int = 3, min_docs: int = 50) -> DataFrame:
     """One row per document: doc_id, lang, source, measures, base_failed, kept."""
     stored = materialize(measure(docs), "quality")
-    return within(stored, materialize(thresholds(sketch(stored), spread, min_docs), "limits"))
+    sketches = materialize(sketch(stored), "sketches")
+    return within(stored, materialize(thresholds(sketches, spread, min_docs), "limits"))
 
 
 def filter_documents(docs: DataFrame, spread: int = 3, min_docs: int = 50) -> DataFrame:
     """The documents that are kept, all columns as they were. The texts are measured again on the way, so no text is shuffled."""
-    limit = materialize(thresholds(sketch(materialize(measure(docs), "quality")), spread, min_docs), "limits")
+    sketches = materialize(sketch(measure(docs)), "sketches")
+    limit = materialize(thresholds(sketches, spread, min_docs), "limits")
     names = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
     measured = docs.select(names, "lang", "source", _measures("text").alias("m")).select("row", "lang", "source", "m.*")
     return within(_with_base(measured), limit).where("kept").select("row.*")
