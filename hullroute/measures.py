@@ -6,6 +6,7 @@ import re
 from fractions import Fraction
 from math import comb
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -54,10 +55,13 @@ def realised_eps(facets: list[tuple[Vector, int]], members: list[Vector]) -> Fra
 def excess(pairs: DataFrame, num: int, den: int) -> DataFrame:
     """query_id, over: is the realised tolerance of an answer (facets) above num/den, given the true members (costs)?"""
 
-    @F.udf("boolean")
-    def over(facets, costs) -> bool:
-        got = realised_eps([(tuple(map(int, f["w"])), int(f["b"])) for f in facets], [tuple(c) for c in costs])
-        return got is None or got > Fraction(num, den)
+    @F.arrow_udf("boolean")
+    def over(facets: pa.Array, costs: pa.Array) -> pa.Array:
+        out = []
+        for fs, cs in zip(facets.to_pylist(), costs.to_pylist(), strict=True):
+            got = realised_eps([(tuple(map(int, f["w"])), int(f["b"])) for f in fs], [tuple(c) for c in cs])
+            out.append(got is None or got > Fraction(num, den))
+        return pa.array(out, pa.bool_())
 
     return pairs.select("query_id", over("facets", "costs").alias("over"))
 

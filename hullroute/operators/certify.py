@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.dualcone import DualCone, Vector, dot
+from .shared import stored
 
 
 def facets_of(facets: DataFrame) -> list[tuple[Vector, int]]:
@@ -84,3 +85,32 @@ def path_certificate(edges: DataFrame, queries: DataFrame, facets: DataFrame, d:
     tasks = max(1, edges.sparkSession.sparkContext.defaultParallelism * 4)
     asked = facets.join(queries, "query_id").select("query_id", "s", "t", "w", "b").repartition(tasks)
     return asked.mapInArrow(run, "query_id long, bad long")
+
+
+def path_proof(edges: DataFrame, queries: DataFrame, result, d: int, eps: tuple[int, int] = (0, 1)) -> DataFrame:
+    """One row about an answer: n_queries; bad_facets, that an unguided search without caps gets below; wrong_paths,
+    members whose path does not lead from s to t or does not add up to their cost; unproved, members whose witness
+    is not positive or is met by another member as well."""
+    from .path_linear import path_cost
+
+    answers = stored(result.answers, "answers")
+    proved = type(result)(answers)
+    bad = path_certificate(edges, queries, proved.facets, d, eps).agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("bad_facets"))
+    members = proved.members
+    again = path_cost(members.where("hops > 0"), edges, d).withColumnRenamed("cost", "sum")
+    ends = queries.select("query_id", "s", "t")
+    told = members.join(again, ["query_id", "member_id"], "left").join(ends, "query_id")
+    fine = (F.col("path")[0] == F.col("s")) & (F.element_at("path", -1) == F.col("t")) & ((F.col("hops") == 0) | (F.col("cost") == F.col("sum")))
+    wrong = told.agg(F.count(F.when(~F.coalesce(fine, F.lit(False)), 1)).alias("wrong_paths"))
+
+    @F.arrow_udf("bigint")
+    def unproved(rows: pa.Array) -> pa.Array:
+        out = []
+        for ms in rows.to_pylist():
+            costs = [tuple(m["cost"]) for m in ms]
+            ws = [tuple(map(int, m["witness"])) for m in ms]
+            out.append(sum(min(w) <= 0 or any(y != x and dot(w, y) <= dot(w, x) for y in costs) for w, x in zip(ws, costs, strict=True)))
+        return pa.array(out, pa.int64())
+
+    weak = answers.select(unproved("members").alias("n")).agg(F.count(F.lit(1)).alias("n_queries"), F.coalesce(F.sum("n"), F.lit(0)).alias("unproved"))
+    return weak.crossJoin(bad).crossJoin(wrong)  # one row each

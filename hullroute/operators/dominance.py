@@ -17,8 +17,10 @@ from pyspark.sql import functions as F
 from ..functions.algebra import dominates_flat
 from .shared import stored
 
-#: Above this many vectors on both sides a quadratic join is refused.
+#: Above this many vectors on both sides the quadratic join gives way to tasks of two blocks each.
 ANTI_JOIN_ROWS = 200_000
+#: Vectors in a block.
+BLOCK_ROWS = 20_000
 
 
 def undominated(x: np.ndarray, block: int = 256) -> np.ndarray:
@@ -69,10 +71,10 @@ def local_skyline(df: DataFrame, cols: Sequence[str]) -> DataFrame:
 
 
 def skyline_antijoin(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), limit: int = ANTI_JOIN_ROWS) -> DataFrame:
-    """By definition: vectors with no dominator. Quadratic, so a global one is refused above ``limit`` vectors."""
+    """By definition: vectors with no dominator. Above ``limit`` vectors a global one goes by blocks, not by a join."""
     d = stored(distinct_vectors(df, cols, by), "vectors")
     if not by and (n := d.count()) > limit:
-        raise ValueError(f"{n} vectors are too many for a quadratic join: use skyline()")
+        return _by_blocks(d, cols, n)
     a, b = d.alias("a"), d.alias("b")
     above = dominates_flat([F.col(f"b.{c}") for c in cols], [F.col(f"a.{c}") for c in cols])
     for c in by:
@@ -80,18 +82,69 @@ def skyline_antijoin(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (),
     return a.join(b, above, "left_anti")
 
 
-def skyline(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), levels: int = 2, fan_in: int = 8) -> DataFrame:
-    """Reduce within tasks, then over ``levels`` of fewer tasks, then by definition; per group if ``by`` is given.
+def _by_blocks(d: DataFrame, cols: Sequence[str], n: int, rows: int | None = None) -> DataFrame:
+    """Stored distinct vectors without the dominated ones, whatever their number. Vectors are dealt to blocks in order
+    of their sum; a dominator has a smaller sum, so block j is judged by blocks i <= j, every pair a task of two
+    blocks. A task tells what it found dominated."""
+    cols, blocks = list(cols), -(-n // (rows or BLOCK_ROWS))
+    total = sum((F.col(c).cast("decimal(38,0)") for c in cols), F.lit(0).cast("decimal(38,0)"))
+    shares = [k / blocks for k in range(1, blocks)]
+    cuts = d.select(total.cast("double").alias("t")).approxQuantile("t", shares, 0.1 / blocks) if shares else []
+    # equal sums never part: a block is told by how many cuts lie below the sum
+    block = sum((F.when(total.cast("double") > F.lit(c), 1).otherwise(0) for c in sorted(set(cuts))), F.lit(0)).cast("int")
+    placed = stored(d.select(*cols, block.alias("__block")), "blocks")
+    top = len(set(cuts))
+    mine = F.transform(F.sequence(F.lit(0), F.col("__block")), lambda i: F.struct(i.alias("i"), F.col("__block").alias("j"), F.lit(True).alias("judged")))
+    later = F.col("__block") + 1
+    others = F.when(later <= top, F.transform(F.sequence(later, F.greatest(later, F.lit(top))), lambda j: F.struct(F.col("__block").alias("i"), j.alias("j"), F.lit(False).alias("judged"))))
+    met = placed.select(*cols, F.explode(F.concat(mine, F.coalesce(others, F.array().cast("array<struct<i:int,j:int,judged:boolean>>")))).alias("m"))
+
+    def run(key: tuple, t: pa.Table) -> pa.Table:
+        x, judged = np.column_stack([t.column(c).to_numpy() for c in cols]), t.column("judged").to_numpy(zero_copy_only=False)
+        if key[0] == key[1]:
+            bad = ~undominated(x)
+        else:
+            bad = judged & dominated_by(x, x[~judged])
+        return t.select(cols).filter(pa.array(bad))
+
+    schema = ", ".join(f"`{c}` {d.schema[c].dataType.simpleString()}" for c in cols)
+    pairs = met.select(*cols, "m.i", "m.j", "m.judged").groupBy("i", "j")
+    return d.join(pairs.applyInArrow(lambda k, t: run(k, t), schema), cols, "left_anti").select(*d.columns)
+
+
+def dominated_by(x: np.ndarray, others: np.ndarray, block: int = 256) -> np.ndarray:
+    """Mask of the rows of ``x`` that some row of ``others`` dominates."""
+    out = np.zeros(len(x), bool)
+    for at in range(0, len(others), 1024):
+        some = others[at : at + 1024]
+        for a in range(0, len(x), block):
+            i = a + np.flatnonzero(~out[a : a + block])
+            part = x[i]
+            out[i] = ((some[None] <= part[:, None]).all(2) & (some[None] < part[:, None]).any(2)).any(1)
+    return out
+
+
+def skyline(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), fan_in: int = 8) -> DataFrame:
+    """Reduce within tasks, over levels of fewer tasks, then by definition; per group if ``by`` is given.
 
-    A group's vectors are dealt over tasks by hash, not by group, until they have been reduced: no group, however
-    large, is one task before its skyline is left.
+    All criteria but the last are grouped first, which needs no Python: of rows that agree in them only the least
+    stays. A level takes an eighth of the tasks of the one before, as long as there are more than eight. A group's
+    vectors are dealt over tasks by hash, not by group, until they have been reduced: no group, however large, is
+    one task before its skyline is left.
     """
     d = distinct_vectors(df, cols, by)
     if by:
         return _grouped(stored(d, "vectors"), list(cols), list(by))
+    *head, last = cols
+    if head:
+        d = stored(d, "vectors")
+        least = d.groupBy(*head).agg(F.min(last).alias(last))
+        d = d.join(least, [*head, last], "left_semi").select(*d.columns)
     part = local_skyline(d, cols)
-    for level in range(levels):
-        part = local_skyline(part.repartition(max(1, fan_in >> (2 * level))), cols)
+    tasks = df.sparkSession.sparkContext.defaultParallelism
+    while tasks > fan_in:
+        tasks = -(-tasks // fan_in)
+        part = local_skyline(part.repartition(max(fan_in, tasks)), cols)
     return skyline_antijoin(part, cols)
 
 
@@ -122,10 +175,20 @@ def _grouped(d: DataFrame, cols: list[str], by: list[str], large: int = 1000, sa
     return out
 
 
+def _ranged_2d(df: DataFrame, c1: str, c2: str) -> DataFrame:
+    """The two-criteria skyline with __part, its range of c1. Ranges are passed over in parallel, each in order of
+    (c1, c2); what a range has to beat from before it is one number, of which there are as many as ranges."""
+    d = local_skyline(distinct_vectors(df, [c1, c2]), [c1, c2])
+    ranged = stored(d.repartitionByRange(c1, c2).withColumn("__part", F.spark_partition_id()), "ranges")
+    earlier = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # one row a range
+    tops = ranged.groupBy("__part").agg(F.min(c2).alias("__low")).select("__part", F.min("__low").over(earlier).alias("__low"))
+    before = Window.partitionBy("__part").orderBy(c1, c2).rowsBetween(Window.unboundedPreceding, -1)
+    seen = ranged.withColumn("__least", F.min(c2).over(before)).join(F.broadcast(tops), "__part")
+    least = F.least("__least", "__low")  # nulls count for nothing
+    return seen.where(least.isNull() | (F.col(c2) < least)).select(*d.columns, "__part")
+
+
 def skyline_2d(df: DataFrame, c1: str = "c1", c2: str = "c2") -> DataFrame:
     """Two criteria: in order of (c1, c2), a vector stays if c2 falls below all before. Tasks reduce their rows
-    first, so the one ordered pass sees survivors only."""
-    d = local_skyline(distinct_vectors(df, [c1, c2]), [c1, c2])
-    before = Window.orderBy(c1, c2).rowsBetween(Window.unboundedPreceding, -1)
-    least = F.min(c2).over(before)
-    return d.withColumn("least", least).where(F.col("least").isNull() | (F.col(c2) < F.col("least"))).drop("least")
+    first, so the ordered pass sees survivors only."""
+    return _ranged_2d(df, c1, c2).drop("__part")

@@ -111,13 +111,16 @@ def _merged(df: DataFrame, cols: Sequence[str], eps: Eps) -> DataFrame:
         return run
 
     part = local_skyline(d, cols).mapInArrow(reduce(False), _schema(d))
-    for tasks in (8, 1):
+    tasks = max(2, df.sparkSession.sparkContext.defaultParallelism)
+    while tasks > 1:  # a tree: the last task sees the hull members of at most eight
+        tasks = -(-tasks // 8)
         part = part.repartition(tasks).mapInArrow(reduce(tasks == 1), _schema(d))
     return part
 
 
 def wave(points: DataFrame, cols: Sequence[str], weights: Sequence[Vector]) -> list[Vector]:
-    """The lexicographically least vector for each weight: one pass over the points, W rows per task, one shuffle of those."""
+    """The lexicographically least vector for each weight: one pass over the points, W rows per task, one shuffle of
+    those by weight, one row per weight for the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         best: list[tuple | None] = [None] * len(weights)
@@ -131,12 +134,15 @@ def wave(points: DataFrame, cols: Sequence[str], weights: Sequence[Vector]) -> l
         found = [(i, v) for i, v in enumerate(best) if v is not None]
         yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in found], pa.int32()), *(pa.array([v[k] for _, v in found], pa.int64()) for k in range(len(cols)))], ["i", *cols])
 
-    rows = points.select(*cols).mapInArrow(run, "i int, " + ", ".join(f"{c} long" for c in cols)).collect()  # weights x tasks
-    best: dict[int, Vector] = {}
-    for i, *v in rows:
-        v = tuple(v)
-        if i not in best or (dot(weights[i], v), v) < (dot(weights[i], best[i]), best[i]):
-            best[i] = v
+    def least(key: tuple, t: pa.Table) -> pa.Table:
+        w = weights[key[0].as_py()]
+        vectors = list(zip(*(t.column(c).to_pylist() for c in cols), strict=True))
+        return t.take([min(range(len(vectors)), key=lambda k: (dot(w, vectors[k]), vectors[k]))])
+
+    schema = "i int, " + ", ".join(f"{c} long" for c in cols)
+    each = points.select(*cols).mapInArrow(run, schema)
+    rows = each.groupBy("i").applyInArrow(lambda k, t: least(k, t), schema).collect()
+    best = {i: tuple(v) for i, *v in rows}
     return [best[i] for i in range(len(weights))] if best else []
 
 
@@ -168,7 +174,7 @@ def solve_rounds(df: DataFrame, cols: Sequence[str], eps: Eps = (0, 1), max_roun
 
 
 def hull_after_pareto(df: DataFrame, cols: Sequence[str]) -> DataFrame:
-    """The plain way: the whole pareto skyline, then the hull of what is left, in one task."""
+    """The plain way: the whole pareto skyline, then the hull of what is left, of parts first."""
     least = skyline(df, cols)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -180,14 +186,17 @@ def hull_after_pareto(df: DataFrame, cols: Sequence[str]) -> DataFrame:
             mask[cone.vertices()] = True
             yield from t.filter(pa.array(mask)).combine_chunks().to_batches()
 
-    return least.repartition(1).mapInArrow(run, _schema(least))
+    # members of the whole hull are members of the hull of their part
+    part = least.mapInArrow(run, _schema(least))
+    return part.repartition(1).mapInArrow(run, _schema(least))
 
 
 def linear_skyline_2d(df: DataFrame, c1: str = "c1", c2: str = "c2") -> DataFrame:
-    """Two criteria: the two-criteria pareto pass, then the lower-left chain."""
-    from .dominance import skyline_2d
+    """Two criteria: the two-criteria pareto pass, then the lower-left chain of every range and that of the chains."""
+    from .dominance import _ranged_2d
 
-    least = skyline_2d(df, c1, c2)
+    ranged = _ranged_2d(df, c1, c2)
+    least = ranged.repartition("__part").drop("__part")
 
     def chain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         batches = list(batches)
@@ -202,11 +211,18 @@ def linear_skyline_2d(df: DataFrame, c1: str = "c1", c2: str = "c2") -> DataFram
             kept.append(i)
         yield from t.take(kept).combine_chunks().to_batches()
 
-    return least.coalesce(1).mapInArrow(chain, _schema(least))
+    return least.mapInArrow(chain, _schema(least)).coalesce(1).mapInArrow(chain, _schema(least))
 
 
-def best_for(members: DataFrame, cols: Sequence[str], weights: DataFrame) -> DataFrame:
-    """For each row of ``weights`` (weight_id, w: map of criterion to share) the best member, ties by the vector."""
+def best_for(members: DataFrame, cols: Sequence[str], weights: DataFrame, by: Sequence[str] = ()) -> DataFrame:
+    """For each row of ``weights`` (weight_id, w: map of criterion to share) the best member, ties by the vector; per
+    answer if ``by`` names its keys. Few weights are sent to the members, many are met by a plain join."""
     cost = sum((F.coalesce(F.try_element_at("w", F.lit(c)), F.lit(0.0)) * F.col(c) for c in cols), F.lit(0.0))
-    joined = members.crossJoin(F.broadcast(weights))  # the members of one answer by a user's few weights
-    return joined.select("weight_id", F.struct(cost.alias("f"), *cols).alias("x")).groupBy("weight_id").agg(F.min("x").alias("x")).select("weight_id", "x.f", *(F.col(f"x.{c}").alias(c) for c in cols))
+    asked = F.broadcast(weights) if weights.count() <= MOST_WEIGHTS else weights
+    joined = members.crossJoin(asked)  # a value for every member and weight is the question itself
+    best = joined.select("weight_id", *by, F.struct(cost.alias("f"), *cols).alias("x")).groupBy("weight_id", *by).agg(F.min("x").alias("x"))
+    return best.select("weight_id", *by, "x.f", *(F.col(f"x.{c}").alias(c) for c in cols))
+
+
+#: Rows of weights up to which they are broadcast.
+MOST_WEIGHTS = 10_000

@@ -8,6 +8,7 @@ the driver sees counts only.
 from __future__ import annotations
 
 import json
+import time
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -20,10 +21,12 @@ from ..plans.dualcone import HullSearch, dot, is_outside
 from ..plans.local import Graph, answer
 from . import search as S
 from .bounds import lower_bounds
-from .shared import stored
+from .shared import discard, stored
 
 #: Bytes of a graph (8 for each end and cost) up to which it may be sent to every task.
 LOCAL_BYTES = 64 << 20
+#: The order in which both engines take open facets: all of a round, by their weights.
+ORDER = "all"
 MEMBER = "struct<cost:array<bigint>,path:array<bigint>,witness:array<string>>"
 SCHEMA = f"query_id long, s long, t long, members array<{MEMBER}>, facets array<struct<w:array<string>,b:string>>, n_search long, n_update long, n_linsys long, n_stage long, rounds long, n_settled long, n_labels long, seconds double, timed_out boolean"
 COUNTS = ("n_search", "n_update", "n_linsys", "n_stage", "rounds", "n_settled", "n_labels")
@@ -97,14 +100,14 @@ _ARROW = [pa.int64()] * 3 + [pa.list_(pa.struct([("cost", _LONGS), ("path", _LON
 STATE = "query_id long, s long, t long, state string, w array<string>, cap string"
 
 
-def _open(state: dict, d: int, eps: tuple[int, int]) -> tuple[HullSearch, list]:
-    run = HullSearch(d, lambda w, cap: None, eps, "all")
+def _open(state: dict, d: int, eps: tuple[int, int]) -> HullSearch:
+    run = HullSearch(d, lambda w, cap: None, eps, ORDER)
     for p in state["points"]:
         run.cone.add(tuple(p))
     run.known = {tuple(map(int, k.split(","))): None if v is None else int(v) for k, v in state["known"].items()}
-    run.open = sorted(run.cone.open_facets()) if state["points"] else []
+    run.open = sorted(f for f in run.cone.open_facets() if any(f[0])) if state["points"] else []
     run.close_known()
-    return run, run.open
+    return run
 
 
 def _step(d: int, eps: tuple[int, int]):
@@ -112,47 +115,61 @@ def _step(d: int, eps: tuple[int, int]):
     num, den = eps
 
     def run(key: tuple, t: pa.Table) -> pa.Table:
-        first = {c: t.column(c)[0].as_py() for c in ("query_id", "s", "t", "state")}
+        first = {c: t.column(c)[0].as_py() for c in ("query_id", "s", "t", "state", "elapsed")}
         state = json.loads(first["state"])
-        hull, _ = _open(state, d, eps)
-        for w, cap, x, path in sorted(zip(*(t.column(c).to_pylist() for c in ("w", "cap", "x", "path")), strict=True)):
-            if w is None:
-                continue
-            w = tuple(map(int, w))
+        hull = _open(state, d, eps)
+        rows = zip(*(t.column(c).to_pylist() for c in ("w", "x", "path", "settled")), strict=True)
+        told = sorted((tuple(map(int, w)), x, path, n) for w, x, path, n in rows if w is not None)
+        offset = {w: b for w, b in hull.open}
+        for w, x, path, n in told:
             state["searches"] += 1
-            hull.known[w] = None if x is None else dot(w, x)
+            state["settled"] += n or 0
             if x is None:
+                hull.known[w] = None
                 continue
             x = tuple(x)
-            b = min((dot(w, p) for p in hull.cone.points), default=None)
-            if x not in hull.cone.points and (b is None or is_outside(w, b, x, eps)):
+            if not hull.cone.points:  # the first search of a query
+                hull.known[w] = dot(w, x)
+                new = True
+            else:
+                hull.known[w] = dot(w, x)
+                b = min(offset[w], *(dot(w, p) for p in hull.cone.points))
+                new = is_outside(w, b, x, eps) and x not in hull.cone.points
+            if new:
                 hull.cone.add(x)
                 state["points"].append(list(x))
                 state["paths"].append(path)
                 state["updates"] += 1
         state["known"] = {",".join(map(str, k)): None if v is None else str(v) for k, v in hull.known.items()}
-        state["rounds"] += 1
-        _, still = _open(state, d, eps)
-        ask = {w: b for w, b in still if w not in hull.known} if state["points"] else {}
+        if told:
+            state["rounds"] += 1
+            state["seconds"] = first["elapsed"]
+        ask = dict(_open(state, d, eps).open) if state["points"] else {}
+        ask = {w: b for w, b in ask.items() if w not in hull.known}
         state["open"] = len(ask)
         text = json.dumps(state)
-        rows = [([str(v) for v in w], str(-(-den * b // (den + num)))) for w, b in sorted(ask.items())] or [(None, None)]
-        n = len(rows)
-        return pa.table({"query_id": pa.array([first["query_id"]] * n, pa.int64()), "s": pa.array([first["s"]] * n, pa.int64()), "t": pa.array([first["t"]] * n, pa.int64()), "state": [text] + [""] * (n - 1), "w": pa.array([r[0] for r in rows], pa.list_(pa.string())), "cap": pa.array([r[1] for r in rows], pa.string())})
+        asked = [([str(v) for v in w], str(-(-den * b // (den + num)))) for w, b in sorted(ask.items())] or [(None, None)]
+        n = len(asked)
+        ends = {c: pa.array([first[c]] * n, pa.int64()) for c in ("query_id", "s", "t")}
+        w, cap = (pa.array([r[i] for r in asked], k) for i, k in ((0, pa.list_(pa.string())), (1, pa.string())))
+        return pa.table({**ends, "state": [text] + [""] * (n - 1), "w": w, "cap": cap})
 
     return run
 
 
-def iterate(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None, state: DataFrame | None = None) -> Iterator[tuple[int, DataFrame, bool]]:
+def iterate(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None, state: DataFrame | None = None, search: str = "astar") -> Iterator[tuple[int, DataFrame, bool]]:
     """(round, state, done): the state has one row per query with text in ``state`` and a row per open search.
 
     Every member in a state is final. Rounds are stored, so a run may stop, and another go on from its last ``state``.
+    ``search``: astar with bounds per target, dijkstra without.
     """
-    begin = json.dumps({"points": [], "paths": [], "known": {}, "searches": 0, "updates": 0, "rounds": 0, "open": 1})
+    begin = json.dumps({"points": [], "paths": [], "known": {}, "searches": 0, "updates": 0, "rounds": 0, "settled": 0, "seconds": 0.0, "open": 1})
     ones = F.array(*(F.lit("1") for _ in range(d)))
     asked = queries.select("query_id", "s", "t", F.lit(begin).alias("state"), ones.alias("w"), F.lit(None).cast("string").alias("cap"))
     asked = stored(asked, "state") if state is None else state
-    bounds = stored(lower_bounds(edges, queries.select(F.col("t").alias("target")).distinct(), d), "bounds")
+    began = time.monotonic()
+    targets = queries.select(F.col("t").alias("target")).distinct()
+    bounds = stored(lower_bounds(edges, targets, d), "bounds") if search == "astar" else None
     step = _step(d, eps)
     n = 0
     while True:
@@ -162,20 +179,28 @@ def iterate(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] =
         found = S.answers(labels, searches, d)
         paths = S.trace(labels, searches.select("search_id", F.col("t").alias("node")))
         full = found.join(paths, "search_id", "left").select("search_id", "x", "path")
-        back = searches.select("search_id", "query_id", "w", "cap").join(full, "search_id", "left").select("query_id", "w", "cap", "x", "path")
-        head = asked.where("state != ''").select("query_id", "s", "t", "state")
-        joined = head.join(back, "query_id", "left")
+        work = labels.groupBy("search_id").agg(F.count(F.lit(1)).alias("settled"))
+        back = searches.select("search_id", "query_id", "w").join(full, "search_id", "left").join(work, "search_id", "left")
+        head = asked.where("state != ''").select("query_id", "s", "t", "state", F.lit(time.monotonic() - began).alias("elapsed"))
+        joined = head.join(back.select("query_id", "w", "x", "path", "settled"), "query_id", "left")
         asked = stored(joined.groupBy("query_id").applyInArrow(lambda k, t: step(k, t), STATE), "state")
+        discard(labels, searches)
         done = asked.where("w IS NOT NULL").isEmpty()
         yield n, asked, done
         if done or max_rounds is not None and n >= max_rounds:
+            discard(bounds)
             return
 
 
-def solve_rounds(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None) -> Result:
-    state = None
-    for _, state, _ in iterate(edges, queries, d, eps, max_rounds):
-        pass
+def solve_rounds(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), max_rounds: int | None = None, search: str = "astar", timeout_s: float | None = None) -> Result:
+    """All queries together. The time of a query is that until its last round; with ``timeout_s`` the run stops
+    after the round in which it is over, and what is still open counts as timed out."""
+    if search not in ("astar", "dijkstra"):
+        raise ValueError(f"no search {search} in rounds")
+    state, began = None, time.monotonic()
+    for _, state, _ in iterate(edges, queries, d, eps, max_rounds, search=search):
+        if timeout_s is not None and time.monotonic() - began > timeout_s:
+            break
     return Result(finish(state, d, eps))
 
 
@@ -187,24 +212,36 @@ def finish(state: DataFrame, d: int, eps: tuple[int, int] = (0, 1)) -> DataFrame
             out = []
             for q, s, t, text in zip(*(b.column(c).to_pylist() for c in ("query_id", "s", "t", "state")), strict=True):
                 st = json.loads(text)
-                hull, _ = _open(st, d, eps)
+                hull = _open(st, d, eps)
                 wit = [hull.cone.witness(k) for k in range(len(st["points"]))]
                 members = sorted(({"cost": x, "path": p, "witness": [str(v) for v in w]} for x, p, w in zip(st["points"], st["paths"], wit, strict=True)), key=lambda m: m["cost"])
                 facets = [{"w": [str(v) for v in w], "b": str(off)} for w, off in sorted(hull.cone.open_facets())]
-                out.append((q, s, t, members, facets, st["searches"], st["updates"], hull.cone.created, 0, st["rounds"], 0, 0, 0.0, bool(st["open"])))
+                # rounds of the hull are those after the first search
+                out.append((q, s, t, members, facets, st["searches"], st["updates"], hull.cone.created, 0, max(0, st["rounds"] - 1), st["settled"], st["settled"], st["seconds"], bool(st["open"])))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), _ARROW, strict=True)], ["query_id", "s", "t", "members", "facets", *COUNTS, "seconds", "timed_out"])
 
     return state.where("state != ''").select("query_id", "s", "t", "state").mapInArrow(run, SCHEMA)
 
 
-def linear_paths(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), engine: str = "auto", order: str = "fifo", search: str = "astar", max_rounds: int | None = None, timeout_s: float | None = None) -> Result:
-    """The library's entry: members, facets and measures of the linear path skylines of all queries."""
+def linear_paths(edges: DataFrame, queries: DataFrame, d: int, eps: tuple[int, int] = (0, 1), engine: str = "auto", order: str = ORDER, search: str = "astar", max_rounds: int | None = None, timeout_s: float | None = None, local_bytes: int = LOCAL_BYTES) -> Result:
+    """The library's entry: members, facets and measures of the linear path skylines of all queries.
+
+    Both engines ask for all open facets of a round and take the answers in order of their weights, so they give
+    the same members, tolerant ones too, and ``auto`` may choose by the graph's size. What only one engine can do
+    (another order, a search from both ends; a limit of rounds) has to name it.
+    """
     if engine == "auto":
-        engine = "local" if edge_bytes(edges, d) <= LOCAL_BYTES else "rounds"
+        if order != ORDER or search == "bidirectional":
+            raise ValueError(f"order {order} and search {search} need engine='local'")
+        engine = "local" if max_rounds is None and edge_bytes(edges, d) <= local_bytes else "rounds"
     if engine == "local":
-        return solve_local(edges, queries, d, "hull", eps, order, search, timeout_s)
-    return solve_rounds(edges, queries, d, eps, max_rounds)
+        if max_rounds is not None:
+            raise ValueError("a limit of rounds needs engine='rounds'")
+        return solve_local(edges, queries, d, "hull", eps, order, search, timeout_s, local_bytes)
+    if order != ORDER:
+        raise ValueError(f"no order {order} in rounds")
+    return solve_rounds(edges, queries, d, eps, max_rounds, search, timeout_s)
 
 
 def path_cost(members: DataFrame, edges: DataFrame, d: int) -> DataFrame:

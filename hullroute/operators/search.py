@@ -2,55 +2,82 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
+import pyarrow as pa
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
-from .shared import stored
+from .shared import discard, stored
 
 EXACT = "decimal(38,0)"
 
 
-def _weighted(d: int, cost: str = "e") -> Column:
-    """Sum of w_i * cost_i as an exact decimal; w is an array of decimals."""
+#: Digits of a weighted sum that is kept as text.
+DIGITS = 200
+
+
+def _weighted(d: int, cols: Sequence[Column], wide: bool) -> Column:
+    """Sum of w_i * cols_i: an exact decimal, or with ``wide`` a text of fixed width, which sorts like the number."""
+    if wide:
+        return _as_text(F.col("w"), F.array(*cols))
     out = F.lit(0).cast(EXACT)
     for i in range(d):
-        out = (out + (F.col("w")[i].cast("decimal(19,0)") * F.col(f"{cost}{i}").cast("decimal(19,0)")).cast(EXACT)).cast(EXACT)
+        out = (out + (F.col("w")[i].cast("decimal(19,0)") * cols[i].cast("decimal(19,0)")).cast(EXACT)).cast(EXACT)
     return out
 
 
+@F.arrow_udf(StringType())
+def _as_text(w: pa.Array, x: pa.Array) -> pa.Array:
+    return pa.array([f"{sum(int(a) * b for a, b in zip(p, q, strict=True)):0{DIGITS}d}" for p, q in zip(w.to_pylist(), x.to_pylist(), strict=True)], pa.string())
+
+
 def guard(searches: DataFrame, edges: DataFrame, d: int, hop_bound: int) -> bool:
-    """Do all weighted sums fit? (Weights in 19 digits, sums in 38.)"""
-    w = searches.select(F.max(F.array_max("w"))).first()[0] or 0
-    c = edges.select(F.max(F.array_max("cost"))).first()[0] or 0
-    return w < 10**18 and c < 10**18 and int(w) * int(c) * hop_bound * d < 10**38
+    """Do all weighted sums fit decimals? (Weights and costs of paths in 18 digits, sums in 38.)"""
+    top = searches.select(F.max(F.array_max(F.transform("w", lambda v: F.lpad(v.cast("string"), DIGITS, "0")))).alias("w")).first()[0]
+    c = edges.select(F.max(F.array_max(F.slice("cost", 1, d)))).first()[0] or 0
+    w = int(top or 0)
+    return w < 10**18 and int(c) * hop_bound < 10**18 and w * int(c) * hop_bound * d < 10**37
 
 
-def frontier_search(edges: DataFrame, searches: DataFrame, d: int, bounds: DataFrame | None = None) -> DataFrame:
+def frontier_search(edges: DataFrame, searches: DataFrame, d: int, bounds: DataFrame | None = None, wide: bool | None = None) -> DataFrame:
     """Labels of all searches: search_id, node, f, c0.., hops, parent.
 
-    ``searches``: search_id, s, t, w (array of decimals), cap (decimal or null: only paths with w.x < cap matter).
-    With ``bounds`` (target, node, lb) a label goes if its value plus the weighted bound reaches the cap or
+    ``searches``: search_id, s, t, w (array of decimals or texts), cap (same, or null: only paths with w.x < cap
+    matter). With ``bounds`` (target, node, lb) a label goes if its value plus the weighted bound reaches the cap or
     exceeds the best value at the target (equal values stay, for the order among ties). The minimum per
     (search, node) is taken in two steps - the value in a hash aggregate, the ties among what reaches it - since
     a minimum of structs over all candidates would sort them.
+
+    Values are decimals; where they might not fit (``guard``, with a path through every node as the longest), or
+    with ``wide``, they are texts of fixed width that are computed in Arrow with integers of any size.
     """
     cs = [f"c{i}" for i in range(d)]
     flat = stored(edges.select("src", "dst", *(F.col("cost")[i].alias(f"e{i}") for i in range(d))), "edges")
-    asked = stored(searches.select("search_id", "s", "t", F.transform("w", lambda x: x.cast(EXACT)).alias("w"), F.col("cap").cast(EXACT).alias("cap")), "searches")
+    if wide is None:
+        wide = not guard(searches, edges, d, flat.agg(F.approx_count_distinct("src", 0.02)).first()[0] * 11 // 10 + 2)
+    kind = "string" if wide else EXACT
+    cap = F.lpad(F.col("cap").cast("string"), DIGITS, "0") if wide else F.col("cap").cast(EXACT)
+    asked = stored(searches.select("search_id", "s", "t", F.transform("w", lambda x: x.cast(kind)).alias("w"), cap.alias("cap")), "searches")
     zero = F.lit(0).cast("long")
-    labels = asked.select("search_id", F.col("s").alias("node"), F.lit(0).cast(EXACT).alias("f"), *(zero.alias(c) for c in cs), F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent"))
+    none = F.lit("0" * DIGITS) if wide else F.lit(0).cast(EXACT)
+    labels = asked.select("search_id", F.col("s").alias("node"), none.alias("f"), *(zero.alias(c) for c in cs), F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent"))
     labels = front = stored(labels, "labels")
     key = F.struct("f", *cs, "hops", F.coalesce("parent", F.lit(-1)))
     lb = bounds.select(F.col("target").alias("bt"), F.col("node").alias("bn"), *(F.col("lb")[i].alias(f"b{i}") for i in range(d))) if bounds is not None else None
     while True:
         moved = front.join(flat, front.node == flat.src).join(asked, "search_id")
-        cand = moved.select("search_id", "t", "w", "cap", F.col("dst").alias("node"), (F.col("f") + _weighted(d)).cast(EXACT).alias("f"), *((F.col(c) + F.col(f"e{i}")).alias(c) for i, c in enumerate(cs)), (F.col("hops") + 1).alias("hops"), F.col("src").alias("parent"))
+        sums = [(F.col(c) + F.col(f"e{i}")).alias(c) for i, c in enumerate(cs)]
+        cand = moved.select("search_id", "t", "w", "cap", F.col("dst").alias("node"), *sums, (F.col("hops") + 1).alias("hops"), F.col("src").alias("parent"))
+        cand = cand.withColumn("f", _weighted(d, [F.col(c) for c in cs], wide))
         if lb is not None:
-            best = labels.join(asked.select(F.col("search_id").alias("sid"), F.col("t").alias("end")), (F.col("search_id") == F.col("sid")) & (F.col("node") == F.col("end"))).select("sid", F.col("f").alias("best"))
-            reach = (F.col("f") + _weighted(d, "b")).cast(EXACT)
+            ends = asked.select(F.col("search_id").alias("sid"), F.col("t").alias("end"))
+            best = labels.join(ends, (F.col("search_id") == F.col("sid")) & (F.col("node") == F.col("end"))).select("sid", F.col("f").alias("best"))
             cand = cand.join(lb, (F.col("t") == F.col("bt")) & (F.col("node") == F.col("bn"))).join(best, F.col("search_id") == F.col("sid"), "left")
-            cand = cand.where((F.col("cap").isNull() | (reach < F.col("cap"))) & (F.col("best").isNull() | (reach <= F.col("best"))))
+            cand = cand.withColumn("reach", _weighted(d, [F.col(c) + F.col(f"b{i}") for i, c in enumerate(cs)], wide))
+            cand = cand.where((F.col("cap").isNull() | (F.col("reach") < F.col("cap"))) & (F.col("best").isNull() | (F.col("reach") <= F.col("best"))))
         # read twice below; kept where it is made, and made again from stored tables if an executor goes
         cand = cand.select("search_id", "node", "f", *cs, "hops", "parent").persist(StorageLevel.MEMORY_AND_DISK)
         least = cand.groupBy("search_id", "node").agg(F.min("f").alias("m"))
@@ -58,11 +85,16 @@ def frontier_search(edges: DataFrame, searches: DataFrame, d: int, bounds: DataF
         one = ties.groupBy("search_id", "node").agg(F.min(key).alias("k"))
         old = labels.select("search_id", "node", key.alias("have"))
         new = one.join(old, ["search_id", "node"], "left").where(F.col("have").isNull() | (F.col("k") < F.col("have")))
-        front = stored(new.select("search_id", "node", F.col("k.f").alias("f"), *(F.col(f"k.{c}").alias(c) for c in cs), F.col("k.hops").alias("hops"), F.col(f"k.col{d + 3}").alias("parent")), "front")
+        before, front = front, stored(new.select("search_id", "node", F.col("k.f").alias("f"), *(F.col(f"k.{c}").alias(c) for c in cs), F.col("k.hops").alias("hops"), F.col(f"k.col{d + 3}").alias("parent")), "front")
         cand.unpersist()
+        if before is not labels:
+            discard(before)
         if front.isEmpty():
+            discard(front, flat, asked)
             return labels
-        labels = stored(labels.join(front.select("search_id", "node"), ["search_id", "node"], "left_anti").unionByName(front), "labels")
+        grown = stored(labels.join(front.select("search_id", "node"), ["search_id", "node"], "left_anti").unionByName(front), "labels")
+        discard(labels)
+        labels = grown
 
 
 def answers(labels: DataFrame, searches: DataFrame, d: int) -> DataFrame:

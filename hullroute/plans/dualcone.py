@@ -210,7 +210,8 @@ class HullSearch:
             self.open.remove((w, b))
             final = True
         else:
-            final = False  # dropped by an earlier answer of the same round
+            final = False  # dropped by an earlier answer of the same round, so the hull may reach further by now
+            b = min(b, *(dot(w, p) for p in self.cone.points))
         if found is None:
             self.known[w] = None
         else:
@@ -245,5 +246,7 @@ class HullSearch:
             for w, b in sorted(self.open) if self.order == "all" else [self.pick()]:
                 if self.order == "all" and w in self.known:
                     continue
+                if stop():
+                    break
                 self.take(w, b, self.oracle(w, b))
         return self

@@ -6,6 +6,7 @@ import heapq
 import time
 from collections import defaultdict
 from collections.abc import Callable, Iterable
+from contextlib import suppress
 from dataclasses import dataclass, field
 
 from .dualcone import DualCone, HullSearch, Vector, dot, facet_normal, reduced
@@ -59,6 +60,10 @@ class Answer:
     timed_out: bool = False
 
 
+class OutOfTime(Exception):
+    """A search was given up; the method ends with what it has."""
+
+
 class Query:
     """The network seen from one source and target with the first ``d`` criteria."""
 
@@ -67,11 +72,15 @@ class Query:
             raise ValueError(f"no search {search}")
         self.graph, self.s, self.t, self.d, self.search, self.deadline = graph, s, t, d, search, deadline
         self.zero = (0,) * d
+        self.cut_short = False
         self.bounds = graph.all_bounds(t, d) if d else {}
         self.settled = 0
 
     def late(self) -> bool:
-        return self.deadline is not None and time.monotonic() > self.deadline
+        """Is the time over? Asked only while there is work left, so a query that ends in time is never late."""
+        if self.deadline is not None and time.monotonic() > self.deadline:
+            self.cut_short = True
+        return self.cut_short
 
     def best(self, w: Vector, cap: int | None) -> tuple[Vector, tuple[int, ...]] | None:
         """The path of least (w.x, x, hops), or None if none has w.x < cap (no cap: if none exists)."""
@@ -95,6 +104,8 @@ class Query:
                 continue
             parents[v] = parent
             self.settled += 1
+            if self.settled % 1024 == 0 and self.late():
+                raise OutOfTime
             if v == self.t:
                 path = [v]
                 while path[-1] != self.s:
@@ -119,6 +130,8 @@ class Query:
                 continue
             done[v] = key
             self.settled += 1
+            if self.settled % 1024 == 0 and self.late():
+                raise OutOfTime
             for u, c in step[v]:
                 c = c[:d]
                 new = add(key, (dot(w, c), c, 1))
@@ -147,12 +160,13 @@ class Query:
         # an answer of value >= cap closes the facet, so the search may stop there
         oracle = lambda w, b: self.best(w, None if b is None else -(-den * b // (den + num)))
         run = HullSearch(self.d, oracle, eps, order)
-        run.run(self.late)
+        with suppress(OutOfTime):
+            run.run(self.late)
         return self._answer(run.cone, run.payloads, searches=run.searches, updates=run.updates, rounds=run.rounds)
 
     def _answer(self, cone: DualCone, paths: list, **more: int) -> Answer:
         members = sorted(zip(cone.points, paths, (cone.witness(k) for k in range(len(paths))), strict=True))
-        return Answer([m[:2] for m in members], sorted(cone.open_facets()), [m[2] for m in members], systems=cone.created, settled=self.settled, timed_out=self.late(), **more)
+        return Answer([m[:2] for m in members], sorted(cone.open_facets()), [m[2] for m in members], systems=cone.created, settled=self.settled, timed_out=self.cut_short, **more)
 
     def bicriteria(self) -> Answer:
         """Two criteria: intervals between neighbours on the hull, split by the search along their chord."""
@@ -168,7 +182,10 @@ class Query:
         while work and not self.late():
             a, b = work.pop()
             w = reduced((a[1] - b[1], b[0] - a[0]))
-            hit = self.best(w, dot(w, a))
+            try:
+                hit = self.best(w, dot(w, a))
+            except OutOfTime:
+                break
             searches += 1
             if hit is not None:
                 found[hit[0]] = hit[1]
@@ -177,10 +194,9 @@ class Query:
         return self._answer(cone, [found[p] for p in cone.points], searches=searches, updates=len(found), stages=0)
 
     def _lexicographic_end(self):
-        swapped = Query(_Swapped(self.graph), self.s, self.t, 2, self.search, self.deadline)
-        x, path = swapped.best((1, 0), None)
-        self.settled += swapped.settled
-        return x[::-1], path
+        """The least (c2, c1): weights that put any difference of c2 before all of c1's; two of them are enough."""
+        most = 1 + sum(max((c[0] for _, c in out), default=0) for out in self.graph.out.values())
+        return self.best((1, most), None)
 
     def stagewise(self, on_negative: str = "rays") -> Answer:
         """Stages of d vectors (axis rays at first): search along the normal, replace each vector by what is found."""
@@ -215,7 +231,10 @@ class Query:
                     continue
             b = min((dot(w, v) for v in vectors), default=None)
             if w not in memo:
-                memo[w] = self.best(w, None)
+                try:
+                    memo[w] = self.best(w, None)
+                except OutOfTime:
+                    break
                 searches += 1
             if memo[w] is None:
                 break
@@ -281,7 +300,7 @@ class Query:
                 v, g = at[v][g]
                 path.append(v)
             members.append((x, tuple(path[::-1])))
-        return Answer(members, labels=most, settled=self.settled, timed_out=self.late())
+        return Answer(members, labels=most, settled=self.settled, timed_out=self.cut_short)
 
     def hull_after_pareto(self) -> Answer:
         every = self.label()
@@ -313,16 +332,6 @@ class Query:
         return self._answer(out, [found[p] for p in out.points])
 
 
-class _Swapped:
-    """The two first criteria in the other order."""
-
-    def __init__(self, graph: Graph):
-        self.out = defaultdict(list, {k: [(v, (c[1], c[0])) for v, c in x] for k, x in graph.out.items()})
-        self.into = defaultdict(list, {k: [(v, (c[1], c[0])) for v, c in x] for k, x in graph.into.items()})
-
-    bounds, all_bounds = Graph.bounds, Graph.all_bounds
-
-
 def answer(graph: Graph, s: int, t: int, d: int, method: str = "hull", eps: tuple[int, int] = (0, 1), order: str = "fifo", search: str = "astar", timeout_s: float | None = None) -> Answer:
     """One query by one method, timed."""
     began = time.monotonic()
@@ -331,7 +340,10 @@ def answer(graph: Graph, s: int, t: int, d: int, method: str = "hull", eps: tupl
         a = q.hull(eps, order)
     elif method in METHODS:
         run: Callable[[], Answer] = getattr(q, method)
-        a = run()
+        try:
+            a = run()
+        except OutOfTime:  # not even its first searches were done
+            a = Answer(settled=q.settled, timed_out=True)
     else:
         raise ValueError(f"no method {method}")
     a.seconds = time.monotonic() - began

@@ -12,6 +12,7 @@ from . import measures as A
 from .functions import algebra, sqlfuncs
 from .operators import bounds, certify, dominance, joins, linear, path_linear, path_pareto
 from .operators import search as S
+from .operators.shared import stored
 from .plans import twins as T
 from .plans.dualcone import DualCone, full_hull_2d
 from .sources import lattice as lattice_source
@@ -402,11 +403,23 @@ def path_cost_recomputed(spark, sf):
     return both.agg(F.count(F.lit(1)).alias("paths"), F.sum(F.when(F.col("cost") == F.col("sum"), 0).otherwise(1)).cast("long").alias("wrong"))
 
 
-@query(_with(f"{T.RING},\n{T.shortest('ring', C3)}", "SELECT CAST(src * 100 + dst AS BIGINT) AS query_id, 6 * c1 AS least FROM short WHERE src <> dst"))
+USER_WEIGHTS = ((1, 0, 0), (2, 300, 1), (1, 40, 9_000))
+
+
+def _user_weights_sql() -> str:
+    fs = ", ".join(f"CAST({' + '.join(f'{k} * c{j + 1}' for j, k in enumerate(w))} AS BIGINT) AS f{i}" for i, w in enumerate(USER_WEIGHTS))
+    names = [f"f{i}" for i in range(len(USER_WEIGHTS))]
+    rows = " UNION ALL ".join(f"SELECT CAST({i} AS BIGINT) AS weight_id, CAST(src * 100 + dst AS BIGINT) AS query_id, f{i} AS least FROM short WHERE src <> dst" for i in range(len(names)))
+    return _with(f"{T.RING},\nuw AS MATERIALIZED (SELECT src, dst, {fs} FROM ring),\n{T.shortest('uw', names)}", rows)
+
+
+@query(_user_weights_sql())
 def ring_best_for_weights(spark, sf):
-    """A user's weights on one criterion alone pick the least cost of it."""
-    m = _members(spark, sf, 3)
-    return m.groupBy("query_id").agg((6 * F.min("c1")).alias("least"))
+    """Users' weights pick from the members of each answer what a search along those weights would find."""
+    shares = [(i, {f"c{j + 1}": float(k) for j, k in enumerate(w)}) for i, w in enumerate(USER_WEIGHTS)]
+    weights = spark.createDataFrame(shares, "weight_id long, w map<string,double>")
+    best = linear.best_for(_members(spark, sf, 3), C3, weights, ["query_id"])
+    return best.select("weight_id", "query_id", F.col("f").cast("long").alias("least"))
 
 
 @query("SELECT CAST(0 AS BIGINT) AS n_over FROM (SELECT 1)")
@@ -448,6 +461,15 @@ def grid_bounds_d5(spark, sf):
     return b.select("node", *(F.col("lb")[i].alias(f"c{i + 1}") for i in range(5)))
 
 
+def _relaxed_grid_sum(levels: int = 150) -> str:
+    """Least sum of all criteria from every site to the last node, relaxed level by level."""
+    ctes = [T.GRID, "rs0 AS MATERIALIZED (SELECT max(p_partkey) AS node, CAST(0 AS BIGINT) AS f FROM part)"]
+    for k in range(levels):
+        ctes.append(f"rs{k + 1} AS MATERIALIZED (SELECT node, min(f) AS f FROM (SELECT node, f FROM rs{k} UNION ALL SELECT g.src, g.c1 + g.c2 + g.c3 + g.c4 + g.c5 + b.f FROM grid g JOIN rs{k} b ON g.dst = b.node) GROUP BY node)")
+    sites = "sites AS (SELECT k, ((2 * k + 1) * n) // (2 * m) AS node FROM (SELECT count(*) AS n FROM part), (SELECT count(*) AS m FROM nation), range(25) r(k) UNION ALL SELECT 25, 0 UNION ALL SELECT 26, (SELECT count(*) - 1 FROM part))"
+    return _with(",\n".join([*ctes, sites]), f"SELECT CAST(k AS BIGINT) AS search_id, f FROM sites JOIN rs{levels} USING (node) WHERE node <> (SELECT max(p_partkey) FROM part)")
+
+
 def _hops_sql(levels: int) -> str:
     ctes = [T.GRID, "rh0 AS MATERIALIZED (SELECT max(p_partkey) AS node, CAST(0 AS BIGINT) AS hops FROM part)"]
     for k in range(levels):
@@ -570,6 +592,91 @@ def _lattice_brute(spark, sf):
     return _lattice(spark, sf, 4, 3, "brute", "forward").select(*C3)
 
 
+# --- proofs: an answer against searches of another kind, its paths and its witnesses -----------------------------
+
+NO_FAULT = "CAST(0 AS BIGINT) AS bad_facets, CAST(0 AS BIGINT) AS wrong_paths, CAST(0 AS BIGINT) AS unproved"
+SITE_PAIRS = "(SELECT count(*) * 2 AS m FROM (SELECT 1 FROM range(27) a(i) JOIN range(27) b(j) ON i < j))"
+
+
+def _grid_proof(spark, sf, d: int, eps=(0, 1), queries=N.corner_query, method: str = "hull") -> DataFrame:
+    edges, q = N.take(N.part_grid(spark, sf), d), queries(spark, sf)
+    r = path_linear.linear_paths(edges, q, d, eps) if method == "hull" else path_linear.solve_local(edges, q, d, method)
+    return certify.path_proof(edges, q, r, d, eps)
+
+
+for _d in (2, 3):
+    query(f"SELECT CAST(1 AS BIGINT) AS n_queries, {NO_FAULT}", f"proof_grid_linear_d{_d}")(lambda spark, sf, d=_d: _grid_proof(spark, sf, d))
+query(f"SELECT CAST(1 AS BIGINT) AS n_queries, {NO_FAULT}", "proof_grid_bicriteria")(lambda spark, sf: _grid_proof(spark, sf, 2, method="bicriteria"))
+for _e, _k in (((5, 100), "5pct"), ((1, 100), "1pct"), ((1, 1000), "01pct")):
+    query(f"SELECT CAST(1 AS BIGINT) AS n_queries, {NO_FAULT}", f"proof_grid_tolerant_{_k}")(lambda spark, sf, e=_e: _grid_proof(spark, sf, 3, e))
+
+
+def _lattice_proof(spark, sf, n: int, d: int, method: str = "hull") -> DataFrame:
+    edges, q = N.take(N.lattice(spark, sf, n), d), N.lattice_queries(spark, n)
+    r = path_linear.linear_paths(edges, q, d) if method == "hull" else path_linear.solve_local(edges, q, d, method)
+    return certify.path_proof(edges, q, r, d)
+
+
+for _m in ("hull", "stagewise", "hull_after_pareto"):
+    query(f"SELECT CAST(8 AS BIGINT) AS n_queries, {NO_FAULT}", f"proof_lattice_{_m}")(lambda spark, sf, m=_m: _lattice_proof(spark, sf, 4, 3, m))
+query(f"SELECT CAST(8 AS BIGINT) AS n_queries, {NO_FAULT}", "proof_lattice_hull_d5")(lambda spark, sf: _lattice_proof(spark, sf, 4, 5))
+
+
+@query(f"SELECT CAST(600 AS BIGINT) AS n_queries, {NO_FAULT}")
+def proof_ring_linear_d5(spark, sf):
+    edges, q = N.nation_ring(spark, sf), N.ring_pairs(spark, sf)
+    return certify.path_proof(edges, q, path_linear.linear_paths(edges, q, 5), 5)
+
+
+@query(f"SELECT m AS n_pairs, CAST(0 AS BIGINT) AS n_differ FROM {SITE_PAIRS}")
+def grid_pairs_methods_agree(spark, sf):
+    """All 702 pairs of sites with two criteria: members of the hull-driven and of the two-criteria method."""
+    edges, q = N.take(N.part_grid(spark, sf), 2), N.all_pairs(N.grid_sites(spark, sf))
+    one, two = (stored(path_linear.solve_local(edges, q, 2, m, order=path_linear.ORDER).members.select("query_id", "cost"), "members") for m in ("hull", "bicriteria"))
+    differ = one.exceptAll(two).unionAll(two.exceptAll(one)).agg(F.count(F.lit(1)).alias("n_differ"))
+    return one.agg(F.countDistinct("query_id").alias("n_pairs")).crossJoin(differ)  # one row each
+
+
+@query()
+def grid_pairs_linear_d2(spark, sf):
+    """Members of all 702 pairs, with two criteria."""
+    edges, q = N.take(N.part_grid(spark, sf), 2), N.all_pairs(N.grid_sites(spark, sf))
+    return path_linear.linear_paths(edges, q, 2).members.select("query_id", *(F.col("cost")[i].alias(f"c{i + 1}") for i in range(2)))
+
+
+@query()
+def grid_pairs_size_by_hops(spark, sf):
+    """Sizes of the linear skylines by hop distance, over all 702 pairs with two criteria."""
+    edges, q = N.take(N.part_grid(spark, sf), 2), N.all_pairs(N.grid_sites(spark, sf))
+    return A.size_by_hops(path_linear.linear_paths(edges, q, 2).measures, edges, q, 10).drop("avg_seconds")
+
+
+@query(_relaxed_grid_sum())
+def grid_astar_sp(spark, sf):
+    """From every site to the last node along the sum of five criteria: searches as joins, guided by bounds."""
+    edges = N.part_grid(spark, sf)
+    end = N.corner_query(spark, sf).select("t")
+    sites = N.grid_sites(spark, sf).select(F.col("k").cast("long").alias("search_id"), F.col("node").alias("s"))
+    asked = sites.crossJoin(F.broadcast(end)).where("s != t")  # one row
+    asked = asked.withColumn("w", F.array(*(F.lit(1).cast("decimal(38,0)") for _ in range(5)))).withColumn("cap", F.lit(None).cast("decimal(38,0)"))
+    b = bounds.lower_bounds_local(edges, end.select(F.col("t").alias("target")), 5)
+    return S.answers(S.frontier_search(edges, asked, 5, b), asked, 5).select("search_id", F.col("f").cast("long").alias("f"))
+
+
+@query()
+def progressive_prefix(spark, sf):
+    """Members of the ring pairs that are final after each of the first three rounds."""
+    edges, pairs = N.take(N.nation_ring(spark, sf), 2), N.ring_pairs(spark, sf)
+    parts = []
+    for n, state, _ in path_linear.iterate(edges, pairs, 2, max_rounds=3):
+        m = path_linear.Result(path_linear.finish(state, 2)).members
+        parts.append(m.select(F.lit(n).cast("long").alias("round"), "query_id", F.col("cost")[0].alias("c1"), F.col("cost")[1].alias("c2")))
+    out = parts[0]
+    for x in parts[1:]:
+        out = out.unionByName(x)
+    return out
+
+
 # --- measures ---------------------------------------------------------------------------------------------------
 
 
@@ -699,10 +806,10 @@ def two_hop_costs(spark, sf):
     return a.join(b.hint("merge"), F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src"), F.col("b.dst")).agg(F.min(F.col("a.c1") + F.col("b.c1")).alias("c1"), F.min(F.col("a.c2") + F.col("b.c2")).alias("c2"))
 
 
-@query(_with(T.GRID, "SELECT dst AS node, min(c1) AS c1 FROM grid WHERE src % 7 = 0 GROUP BY 1"))
+@query(_with(T.GRID, "SELECT dst AS node, min(c1) AS c1 FROM grid GROUP BY 1"))
 def frontier_one_step(spark, sf):
     e = N.part_grid(spark, sf)
-    front = e.select("src").distinct().where("src % 7 = 0").withColumnRenamed("src", "node")
+    front = e.select("src").distinct().withColumnRenamed("src", "node")
     return front.join(e.hint("shuffle_hash"), F.col("node") == F.col("src")).groupBy(F.col("dst").alias("node")).agg(F.min(F.col("cost")[0]).alias("c1"))
 
 

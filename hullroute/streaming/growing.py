@@ -13,9 +13,6 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..operators.dominance import undominated
 from ..operators.linear import _linear_rows
 
-#: Members that a window's state may hold; beyond it the batch operators are the way.
-STATE_MEMBERS = 100_000
-
 
 def events_stream(spark: SparkSession, folder: str, schema, files: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(folder)
@@ -38,8 +35,6 @@ def windowed_skyline(points: DataFrame, kind: str = "linear", window: str = "7 d
         for p in parts:
             held = np.unique(np.concatenate([held, p[["c1", "c2"]].to_numpy(np.int64)]), axis=0)
             held = held[pick(held)]
-        if len(held) > STATE_MEMBERS:
-            raise ValueError("a window has too many members for a state: use the batch operators")
         state.update((held.ravel().tolist(),))
         end = int(pd.Timestamp(key[2]).timestamp() * 1000)
         state.setTimeoutTimestamp(max(end, state.getCurrentWatermarkMs() + 1))

@@ -50,8 +50,18 @@ def test_skylines(spark):
     copies = {tuple(r)[:3]: r.copies for r in dominance.skyline(df, C3).select(*C3, "copies").collect()}
     assert all(n == sum(r[1:] == x for r in rows) for x, n in copies.items())
     assert dominance.skyline(df.limit(0), C3).collect() == []
-    with pytest.raises(ValueError):
-        dominance.skyline_antijoin(df, C3, limit=3)
+
+
+def test_large_fronts_go_by_blocks(spark, monkeypatch):
+    """Above the join's limit the same rows come from tasks of two blocks, ties of sums and repeated rows included."""
+    monkeypatch.setattr(dominance, "BLOCK_ROWS", 40)
+    rng = random.Random(4)
+    rows = [(x, y, 60 - x - y + rng.randint(0, 1)) for x, y in ((rng.randint(0, 30), rng.randint(0, 30)) for _ in range(500))] + [(70, 70, 70)]
+    df = spark.createDataFrame(rows, "c1 long, c2 long, c3 long")
+    assert got(dominance.skyline_antijoin(df, C3, limit=3), C3) == pareto_of(set(rows))
+    copies = {tuple(r)[:3]: r.copies for r in dominance.skyline_antijoin(df, C3, limit=3).select(*C3, "copies").collect()}
+    assert all(n == rows.count(x) for x, n in copies.items())
+    assert dominance.skyline_antijoin(df.limit(0), C3, limit=-1).collect() == []
 
 
 def test_linear_skylines(spark):
@@ -156,6 +166,49 @@ def test_engines_agree(net):
         path_linear.solve_local(edges, q, 3, local_bytes=10)
 
 
+def test_engine_is_no_part_of_the_answer(spark):
+    """Exact and tolerant members, facets and counts of work are those of the local engine when a small limit sends
+    the same call to rounds."""
+    rng = random.Random(31)
+    for _ in range(1):
+        rows = [(rng.randrange(12), rng.randrange(12), i, [rng.randint(0, 40) for _ in range(3)]) for i in range(70)]
+        edges = spark.createDataFrame(rows, "src long, dst long, edge_id long, cost array<long>")
+        q = spark.createDataFrame([(k, rng.randrange(12), rng.randrange(12)) for k in range(6)], "query_id long, s long, t long")
+        for eps in ((0, 1), (1, 20)):
+            one, two = (path_linear.linear_paths(edges, q, 3, eps, local_bytes=n) for n in (1 << 20, 1))
+            cut = [x for x in ("query_id", "cost", "witness")]
+            assert sorted(map(str, one.members.select(*cut).collect())) == sorted(map(str, two.members.select(*cut).collect()))
+            assert sorted(map(str, one.facets.collect())) == sorted(map(str, two.facets.collect()))
+            told = ("query_id", "size", "n_search", "n_update", "rounds", "timed_out")
+            assert sorted(one.measures.select(*told).collect()) == sorted(two.measures.select(*told).collect())
+            assert two.measures.where("seconds <= 0 OR n_settled = 0").count() == 0
+    for wrong in ({"order": "fifo"}, {"search": "bidirectional"}, {"order": "fifo", "engine": "rounds"}, {"max_rounds": 1, "engine": "local"}):
+        with pytest.raises(ValueError):
+            path_linear.linear_paths(edges, q, 3, **wrong)
+    late = path_linear.linear_paths(edges, q.where("s != t"), 3, engine="rounds", timeout_s=0.0).measures
+    assert late.where("rounds > 0").count() == 0
+
+
+def test_values_beyond_decimals(spark):
+    """Weighted sums of more than 38 digits: the guard sends them to exact integers of any size."""
+    big = 10**15
+    rows = [(0, 1, 0, [big, 3, 1]), (0, 1, 1, [1, big, 5]), (1, 2, 2, [7, 7, big]), (0, 2, 3, [big, big, 0]), (0, 3, 4, [2, 2, 2]), (3, 2, 5, [big - 1, big + 1, 4])]
+    edges = spark.createDataFrame(rows, "src long, dst long, edge_id long, cost array<long>")
+    ws = [(10**30 + 1, 10**30, 1), (1, 1, 10**37), (0, 0, 1)]
+    searches = spark.createDataFrame([(i, 0, 2, [str(v) for v in w], None) for i, w in enumerate(ws)], "search_id long, s long, t long, w array<string>, cap string")
+    assert not S.guard(searches, edges, 3, 5)
+    g = Graph((u, v, tuple(c)) for u, v, _, c in rows)
+    every = [x for x, _ in answer(g, 0, 2, 3, "label").members]
+    b = bounds.lower_bounds(edges, searches.select(F.col("t").alias("target")).distinct(), 3)
+    for guide in (None, b):
+        labels = S.frontier_search(edges, searches, 3, guide)
+        found = {r.search_id: (int(r.f), tuple(r.x)) for r in S.answers(labels, searches, 3).collect()}
+        assert found == {i: min((dot(w, x), x) for x in every) for i, w in enumerate(ws)}
+    q = spark.createDataFrame([(1, 0, 2)], "query_id long, s long, t long")
+    one, two = (path_linear.linear_paths(edges, q, 3, engine=e) for e in ("local", "rounds"))
+    assert sorted(tuple(r.cost) for r in one.members.collect()) == sorted(tuple(r.cost) for r in two.members.collect())
+
+
 def test_progressive_members_are_final(net):
     _, edges, q, _, _ = net
     seen = []
