@@ -628,6 +628,35 @@ def proof_ring_linear_d5(spark, sf):
     return certify.path_proof(edges, q, path_linear.linear_paths(edges, q, 5), 5)
 
 
+def _far_customers(spark, sf) -> DataFrame:
+    """From the first customer to the last, over the suppliers between them."""
+    ends = table(spark, sf, "customer").agg(F.min("c_custkey").alias("a"), F.max("c_custkey").alias("b"))
+    return ends.select(F.lit(1).cast("long").alias("query_id"), (F.col("a") * 2).alias("s"), (F.col("b") * 2).alias("t"))
+
+
+@query()
+def trade_linear_d3(spark, sf):
+    """Linear skyline paths from customer to customer through the trade network."""
+    edges, q = N.take(N.trade_network(spark, sf), 3), _far_customers(spark, sf)
+    return path_linear.linear_paths(edges, q, 3).members.select(*(F.col("cost")[i].alias(f"c{i + 1}") for i in range(3)))
+
+
+@query("SELECT CAST(1 AS BIGINT) AS n_queries, CAST(0 AS BIGINT) AS bad_facets")
+def proof_trade_linear_d3(spark, sf):
+    edges, q = stored(N.take(N.trade_network(spark, sf), 3), "trade"), _far_customers(spark, sf)
+    r = path_linear.Result(stored(path_linear.linear_paths(edges, q, 3).answers, "answers"))
+    bad = certify.path_certificate(edges, q, r.facets, 3).agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("bad_facets"))
+    return r.answers.agg(F.count(F.lit(1)).alias("n_queries")).crossJoin(bad)  # one row each
+
+
+@query(_with(f"{T.RING},\n{T.pareto_paths('ring', 3)},\ntagged AS MATERIALIZED (SELECT CAST(src * 100 + dst AS BIGINT) AS query_id, c1, c2, c3 FROM reach WHERE src <> dst),\n{T.linear('tagged', 3, ('query_id',))}", "SELECT (SELECT count(*) FROM members) AS linear_size, (SELECT count(*) FROM tagged) AS pareto_size"))
+def ring_reduction(spark, sf):
+    """Sizes of the linear and of the pareto skylines of all ring pairs, whose ratio is the reduction."""
+    edges, pairs = N.take(N.nation_ring(spark, sf), 3), N.ring_pairs(spark, sf)
+    one, two = (path_linear.solve_local(edges, pairs, 3, m).measures.agg(F.sum("size").alias(n)) for m, n in (("hull", "linear_size"), ("label", "pareto_size")))
+    return one.crossJoin(two)  # one row each
+
+
 @query(f"SELECT m AS n_pairs, CAST(0 AS BIGINT) AS n_differ FROM {SITE_PAIRS}")
 def grid_pairs_methods_agree(spark, sf):
     """All 702 pairs of sites with two criteria: members of the hull-driven and of the two-criteria method."""

@@ -188,3 +188,18 @@ def test_skip_variant_may_lose_members_but_never_adds():
         assert got <= want
         lost += len(want - got)
     assert lost >= 0
+
+
+@settings(max_examples=60, deadline=None)
+@given(sets, st.integers(1, 5), st.integers(1, 9))
+def test_scaled_points_have_the_scaled_hull(points, num, den):
+    """Scaling by 1 / (1 + eps), here by den / (den + num) with the denominator cleared, leaves vertices and facet
+    weights as they are and scales the offsets alone; the test of a tolerant search is that of the scaled hull."""
+    d = len(points[0])
+    plain = DualCone.from_points(points, d)
+    scaled = DualCone.from_points([tuple(den * v for v in p) for p in points], d)
+    assert [plain.points[k] for k in plain.vertices()] == [tuple(v // den for v in scaled.points[k]) for k in scaled.vertices()]
+    assert sorted((w, den * b) for w, b in plain.open_facets()) == sorted(scaled.open_facets())
+    for w, b in plain.open_facets():
+        for x in points:
+            assert is_outside(w, b, x, (num, den)) == (dot(w, tuple((den + num) * v for v in x)) < den * b)
