@@ -161,7 +161,7 @@ def fences(sketches: DataFrame, *keys: str, spread: int = 3, min_docs: int = 50)
     return _per_rate(q.where(F.col("docs") >= min_docs), *keys, up=high + reach, down=low - reach)
 
 
-def breaks(sketches: DataFrame, *keys: str, min_docs: int = 1) -> DataFrame:
+def breaks(sketches: DataFrame, *keys: str, min_docs: int | Column = 1) -> DataFrame:
     """Per group: {rate}_break of each rare rate, null where the tail has none; groups under ``min_docs`` are left out."""
     finest = F.greatest("bucket", F.lit(plain_bucket(FINEST))).alias("bucket")
     rare = sketches.where(F.col("rate").isin(*RARE)).select(*keys, "rate", finest, "n")
@@ -178,23 +178,40 @@ def breaks(sketches: DataFrame, *keys: str, min_docs: int = 1) -> DataFrame:
     return _per_rate(q.where(F.col("docs") >= min_docs), *keys, **{"break": _edge(F.col("at"), True)})
 
 
+def levels(sketches: DataFrame) -> DataFrame:
+    """The sketches of every (lang, source) as level 0, merged per language as level 1, of all documents as level 2."""
+    none = F.lit(None).cast("string")
+    group = lambda level, lang, source: F.struct(F.lit(level).alias("level"), lang.alias("lang"), source.alias("source"))
+    every = F.array(group(0, F.col("lang"), F.col("source")), group(1, F.col("lang"), none), group(2, none, none))
+    rows = sketches.select(F.explode(every).alias("g"), "rate", "bucket", "n").select("g.*", "rate", "bucket", "n")
+    return merge(rows, *LEVEL)
+
+
+LEVEL = ("level", "lang", "source")
+
+
 def thresholds(sketches: DataFrame, spread: int = 3, min_docs: int = 50, tail_docs: int = 1000) -> DataFrame:
     """Limits of every (lang, source): lang, source, {rate}_high (null: none), word_length_low.
 
     A tail needs more documents than quartiles: under ``tail_docs`` a language takes the break of all documents.
     """
-    groups = sketches.select("lang", "source").distinct()
-    by_lang, by_all = merge(sketches, "lang"), merge(sketches)
-    nest = lambda df, name, *keys: df.select(*keys, F.struct(*(c for c in df.columns if c not in keys)).alias(name))
-    own = nest(fences(sketches, "lang", "source", spread=spread, min_docs=min_docs), "own", "lang", "source").alias("o")
-    langs = nest(fences(by_lang, "lang", spread=spread, min_docs=min_docs), "per_lang", "lang").alias("p")
-    tails = nest(breaks(by_lang, "lang", min_docs=tail_docs), "tail", "lang").alias("t")
-    g = groups.alias("g")
-    out = g.join(own, F.col("g.lang").eqNullSafe(F.col("o.lang")) & F.col("g.source").eqNullSafe(F.col("o.source")), "left")
-    out = out.join(langs, F.col("g.lang").eqNullSafe(F.col("p.lang")), "left").join(tails, F.col("g.lang").eqNullSafe(F.col("t.lang")), "left")
-    for whole, name in ((fences(by_all, spread=spread, min_docs=min_docs), "overall"), (breaks(by_all), "overall_tail")):
-        out = out.join(F.broadcast(nest(whole, name)), F.lit(True), "left")  # one row by construction
-    fence, tail = F.coalesce("own", "per_lang", "overall"), F.coalesce("tail", "overall_tail")
+    merged = materialize(levels(sketches), "levels")
+    enough = F.when(F.col("level") == 1, tail_docs).otherwise(1)
+    tails = breaks(merged.where("level > 0"), *LEVEL, min_docs=enough)
+    nest = lambda df, name: df.select(*LEVEL, F.struct(*(c for c in df.columns if c not in LEVEL)).alias(name))
+    ends = materialize(nest(fences(merged, *LEVEL, spread=spread, min_docs=min_docs), "fence"), "fences")
+    tails = materialize(nest(tails, "tail"), "tails")
+
+    def at(df: DataFrame, level: int, name: str, *keys: str) -> DataFrame:
+        return df.where(f"level = {level}").select(*keys, F.col(df.columns[-1]).alias(name))
+
+    g = merged.where("level = 0").select("lang", "source").distinct().alias("g")
+    same = lambda name, *keys: [F.col(f"g.{k}").eqNullSafe(F.col(f"{name}.{k}")) for k in keys]
+    out = g.join(at(ends, 0, "own", "lang", "source").alias("o"), same("o", "lang", "source"), "left")
+    for df, name in ((ends, "fence"), (tails, "tail")):
+        out = out.join(at(df, 1, f"lang_{name}", "lang").alias(name), same(name, "lang"), "left")
+        out = out.join(F.broadcast(at(df, 2, f"all_{name}")), F.lit(True), "left")  # one row by construction
+    fence, tail = F.coalesce("own", "lang_fence", "all_fence"), F.coalesce("lang_tail", "all_tail")
     high = {k: F.greatest(fence[f"{k}_up"], tail[f"{k}_break"]) for k in RARE}
     high = {k: F.when(tail[f"{k}_break"].isNotNull(), v) for k, v in high.items()} | {"word_length": fence["word_length_up"]}
     return out.select("g.lang", "g.source", *(v.alias(f"{k}_high") for k, v in high.items()), fence["word_length_down"].alias("word_length_low"))
