@@ -155,11 +155,6 @@ def encode_chars(text: str) -> np.ndarray:
     return out
 
 
-def _logsum(x: np.ndarray, axis: int) -> np.ndarray:
-    top = x.max(axis, keepdims=True)
-    return (top + np.log(np.exp(x - top).sum(axis, keepdims=True))).squeeze(axis)
-
-
 class Tagger:
     """Embedding, an LSTM in each direction, a linear layer to tag scores, CRF transitions."""
 
@@ -210,17 +205,28 @@ class Tagger:
     def _moves(self) -> tuple[np.ndarray, np.ndarray]:
         return self.w["trans"] + self.ban, self.w["first"] + self.ban_first
 
+    def _chain(self, e: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Forward and backward probabilities of the tags, each step's scaled to a sum of 1; what goes from a step's
+        tags to the one before; the log of the whole sum of paths."""
+        move, first = (np.exp(x.astype(np.float64)) for x in self._moves())
+        top = e.max(2, keepdims=True)
+        own = np.exp(e.astype(np.float64) - top)
+        a, b, back = np.empty_like(own), np.ones_like(own), np.empty_like(own)
+        norm = np.empty(own.shape[:2])
+        for t in range(len(e)):
+            a[t] = (first if t == 0 else a[t - 1] @ move) * own[t]
+            norm[t] = a[t].sum(1)
+            a[t] /= norm[t][:, None]
+        for t in range(len(e) - 1, -1, -1):
+            back[t] = own[t] * b[t] / norm[t][:, None]
+            if t:
+                b[t - 1] = back[t] @ move.T
+        return a, b, back, np.log(norm).sum(0) + top[:, :, 0].sum(0)
+
     def posteriors(self, e: np.ndarray) -> np.ndarray:
         """Probability of each tag at each step given all scores ``e``: steps, batch, tags."""
-        move, first = (x.astype(np.float64) for x in self._moves())
-        e = e.astype(np.float64)
-        a, b = np.empty_like(e), np.zeros_like(e)
-        a[0] = e[0] + first
-        for t in range(1, len(e)):
-            a[t] = e[t] + _logsum(a[t - 1][:, :, None] + move, 1)
-        for t in range(len(e) - 2, -1, -1):
-            b[t] = _logsum(move + (e[t + 1] + b[t + 1])[:, None, :], 2)
-        return np.exp(a + b - _logsum(a[-1], 1)[:, None])
+        a, b, _, _ = self._chain(e)
+        return a * b
 
     def decode(self, chars: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Best tag paths and the posteriors of their tags (1 in paths without a span): batch, steps."""
@@ -247,22 +253,14 @@ class Tagger:
         e = self.scores(chars, keep).astype(np.float64)
         move, first = (x.astype(np.float64) for x in self._moves())
         steps, batch, k = e.shape
-        a, b = np.empty_like(e), np.zeros_like(e)
-        a[0] = e[0] + first
-        for t in range(1, steps):
-            a[t] = e[t] + _logsum(a[t - 1][:, :, None] + move, 1)
-        total = _logsum(a[-1], 1)
-        for t in range(steps - 2, -1, -1):
-            b[t] = _logsum(move + (e[t + 1] + b[t + 1])[:, None, :], 2)
-        de = np.exp(a + b - total[:, None])
+        a, b, back, total = self._chain(e)
+        de = a * b
         y, rows = tags.T, np.arange(batch)
-        gold = (first[y[0]] + e[0][rows, y[0]]).sum() + sum((move[y[t - 1], y[t]] + e[t][rows, y[t]]).sum() for t in range(1, steps))
-        slopes = {"first": de[0].sum(0) - np.bincount(y[0], minlength=k), "trans": np.zeros((k, k))}
-        for t in range(1, steps):
-            slopes["trans"] += np.exp(a[t - 1][:, :, None] + move + (e[t] + b[t])[:, None, :] - total[:, None, None]).sum(0)
-            np.subtract.at(slopes["trans"], (y[t - 1], y[t]), 1)
-        for t in range(steps):
-            de[t][rows, y[t]] -= 1
+        gold = (first[y[0]] + e[0][rows, y[0]]).sum() + (move[y[:-1], y[1:]] + np.take_along_axis(e[1:], y[1:, :, None], 2)[:, :, 0]).sum()
+        met = np.exp(move) * (a[:-1].reshape(-1, k).T @ back[1:].reshape(-1, k))
+        met -= np.bincount((y[:-1] * k + y[1:]).ravel(), minlength=k * k).reshape(k, k)
+        slopes = {"first": de[0].sum(0) - np.bincount(y[0], minlength=k), "trans": met}
+        de[np.arange(steps)[:, None], rows, y] -= 1
         de = (de / batch).astype(np.float32)
         slopes = {n: (v / batch).astype(np.float32) for n, v in slopes.items()}
         slopes |= {"bias": de.sum((0, 1)), "out": np.tensordot(keep["h"], de, ([0, 1], [0, 1]))}
@@ -280,8 +278,8 @@ class Tagger:
                 up, dc = dz[t] @ wh.T, dc * f
             slopes |= {f"h{d}": gh, f"c{d}": dz.sum((0, 1)), f"x{d}": np.tensordot(keep["x"], dz, ([0, 1], [0, 1]))}
             dx += dz @ self.w[f"x{d}"].T
-        slopes["emb"] = np.zeros_like(self.w["emb"])
-        np.add.at(slopes["emb"], chars.T.ravel(), dx.reshape(-1, dx.shape[2]))
+        ids, flat = chars.T.ravel(), dx.reshape(-1, dx.shape[2])
+        slopes["emb"] = np.stack([np.bincount(ids, flat[:, i], N_CHARS) for i in range(flat.shape[1])], 1).astype(np.float32)
         return float((total.sum() - gold) / batch), slopes
 
     def fit(self, texts: list[tuple[str, list[tuple[int, int, str]]]], steps: int = 96, rounds: int = 9, batch: int = 48, rate: float = 0.03, seed: int = 3) -> list[float]:
