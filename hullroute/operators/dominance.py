@@ -137,9 +137,7 @@ def skyline(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), fan_in:
         return _grouped(stored(d, "vectors"), list(cols), list(by))
     *head, last = cols
     if head:
-        d = stored(d, "vectors")
-        least = d.groupBy(*head).agg(F.min(last).alias(last))
-        d = d.join(least, [*head, last], "left_semi").select(*d.columns)
+        d = d.groupBy(*head).agg(F.min(last).alias(last), F.min_by("copies", last).alias("copies")).select(*d.columns)
     part = local_skyline(d, cols)
     tasks = df.sparkSession.sparkContext.defaultParallelism
     while tasks > fan_in:
