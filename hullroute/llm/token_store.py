@@ -45,11 +45,16 @@ NULL_ID = -(2**63)
 _TAIL_CHARS = bytes(c for c in range(33, 127) if not chr(c).isalnum() and c != 39)
 
 
+#: Texts on which a tokenizer shows whether it takes white space into its tokens.
+_PROBES = ("a b  c", " lead", "trail ", "x\n\ny\tz", "it 's don't", "1 2 34", "A. B , c", "é  ü", "the the  the")
+
+
 class WordEncoder:
     """Ids of texts by the tokenizers library, each distinct word (between ASCII white space) encoded once.
 
     Valid for tokenizers whose normalizer works within words and whose splitting never joins over white
-    space: then the ids of a text are those of its words, one after the other. A new word of letters and then
+    space: then the ids of a text are those of its words, one after the other. A tokenizer for which that fails on
+    any of some probes encodes whole texts instead. A new word of letters and then
     punctuation has the ids of both parts; its letters, in ASCII lower case, are encoded many to a call and told
     apart by the tokens that end a word. Anything else is encoded word by word.
     """
@@ -63,6 +68,8 @@ class WordEncoder:
         vocab = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocab.values()) + 1, bool)
         self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+        whole = self._ids(list(_PROBES))
+        self.apart = all(list(chain.from_iterable(self._ids(p.split()))) == ids for p, ids in zip(_PROBES, whole, strict=True))
         self._start({}, np.zeros(1 << 16, np.uint32), 0, np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64))
 
     def _start(self, known: dict[bytes, int], flat: np.ndarray, used: int, first: np.ndarray, count: np.ndarray) -> None:
@@ -147,6 +154,8 @@ class WordEncoder:
 
     def encode_all(self, texts: list[str]) -> list[np.ndarray]:
         """Ids of some texts, whose new words are learned together: keep the list to a few megabytes."""
+        if not self.apart:
+            return [np.array(ids, np.uint32) for ids in self._ids(texts)]
         split = [t.encode().split() for t in texts]
         words = list(chain.from_iterable(split))
         k = self._find(words)

@@ -362,6 +362,21 @@ def test_word_encoder_forgets_without_harm():
         assert small.encode(t).tolist() == large.encode(t).tolist() == large.tokenizer.encode(t, add_special_tokens=False).ids
 
 
+def test_tokenizer_with_white_space_in_its_tokens(tmp_path):
+    """A byte-level tokenizer puts the space before a word into its token: whole texts are encoded then."""
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    letters = sorted(pre_tokenizers.ByteLevel.alphabet())
+    vocab = {c: i for i, c in enumerate(letters)} | {"Ġb": 256, "ĠĠ": 257}
+    made = Tokenizer(models.BPE(vocab, [("Ġ", "b"), ("Ġ", "Ġ")]))
+    made.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False)
+    made.save(str(tmp_path / "t.json"))
+    encoder = token_store.WordEncoder(str(tmp_path / "t.json"))
+    assert not encoder.apart
+    texts = ["a b  c", "", "b b\n b   é"]
+    assert [x.tolist() for x in encoder.encode_all(texts)] == [made.encode(t).ids for t in texts]
+
+
 def test_personal_data(docs):
     def spans(t):
         out = []
