@@ -29,9 +29,9 @@ def bound_table(spark: SparkSession, ks=(10, 50, 100, 250), ds=(2, 4, 6)) -> Dat
     return spark.createDataFrame([(d, k, stage_bound(k, d), search_bound(k, d)) for d in ds for k in ks], "d long, k long, stages long, searches long")
 
 
-def size_by_hops(measures: DataFrame, edges: DataFrame, queries: DataFrame, width: int = 10) -> DataFrame:
-    """Sizes and counts per bucket of hop distance."""
-    h = hops(edges, queries)
+def size_by_hops(measures: DataFrame, edges: DataFrame, queries: DataFrame, width: int = 10, distances: DataFrame | None = None) -> DataFrame:
+    """Sizes and counts per bucket of hop distance (``distances``: query_id, hops, where they are known)."""
+    h = hops(edges, queries) if distances is None else distances
     bucket = (F.floor(F.col("hops") / width) * width).cast("long").alias("hop_bucket")
     return measures.join(h, "query_id").groupBy(bucket).agg(F.count(F.lit(1)).alias("queries"), F.avg("size").alias("avg_size"), F.max("size").alias("max_size"), F.avg("n_search").alias("avg_searches"), F.avg("seconds").alias("avg_seconds"), F.sum(F.col("timed_out").cast("long")).alias("timeouts"))
 

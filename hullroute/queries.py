@@ -677,7 +677,10 @@ def grid_pairs_linear_d2(spark, sf):
 def grid_pairs_size_by_hops(spark, sf):
     """Sizes of the linear skylines by hop distance, over all 702 pairs with two criteria."""
     edges, q = N.take(N.part_grid(spark, sf), 2), N.all_pairs(N.grid_sites(spark, sf))
-    return A.size_by_hops(path_linear.linear_paths(edges, q, 2).measures, edges, q, 10).drop("avg_seconds")
+    unit = edges.withColumn("cost", F.array(F.lit(1).cast("long")))
+    away = bounds.lower_bounds_local(unit, q.select(F.col("t").alias("target")).distinct(), 1)
+    away = q.join(away, (F.col("t") == F.col("target")) & (F.col("s") == F.col("node"))).select("query_id", F.col("lb")[0].alias("hops"))
+    return A.size_by_hops(path_linear.linear_paths(edges, q, 2).measures, edges, q, 10, away).drop("avg_seconds")
 
 
 @query(_relaxed_grid_sum())
