@@ -64,6 +64,20 @@ def test_large_fronts_go_by_blocks(spark, monkeypatch):
     assert dominance.skyline_antijoin(df.limit(0), C3, limit=-1).collect() == []
 
 
+def test_dominance_pairs_are_counted_not_made(spark, sf, monkeypatch):
+    """Over many blocks, with copies, ties and nulls; the plan has no join of rows with rows."""
+    monkeypatch.setattr(dominance, "BLOCK_ROWS", 40)
+    rng = random.Random(6)
+    rows = [(rng.randint(0, 20), rng.randint(0, 40)) for _ in range(700)] + [(3, y) for y in range(60)] + [(None, 1), (1, None)]
+    df = spark.createDataFrame(rows, "c1 long, c2 long")
+    full = [r for r in rows if None not in r]
+    want = sum(a[0] <= b[0] and a[1] <= b[1] and a != b for a in full for b in full)
+    assert dominance.count_pairs_2d(df).first().pairs == want > 0
+    assert dominance.count_pairs_2d(df.limit(0)).first().pairs == 0
+    plan = measures.plan_metrics(queries.QUERIES["dominance_pairs"](spark, sf))
+    assert plan["nested_loops"] == 0
+
+
 def test_linear_skylines(spark):
     rows, df = random_points(spark, d=3)
     want = linear_of(pareto_of({r[1:] for r in rows}), 3)
