@@ -4,11 +4,13 @@ import itertools
 import random
 from fractions import Fraction
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from hullroute import measures
+from hullroute.plans.arrays import ArrayQuery, Arrays
 from hullroute.plans.dualcone import DualCone, HullSearch, dot, facet_normal, from_bignum, full_hull_2d, is_outside
 from hullroute.plans.local import SEARCHES, Graph, Query, answer
 
@@ -203,3 +205,28 @@ def test_scaled_points_have_the_scaled_hull(points, num, den):
     for w, b in plain.open_facets():
         for x in points:
             assert is_outside(w, b, x, (num, den)) == (dot(w, tuple((den + num) * v for v in x)) < den * b)
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_array_searches_find_the_same_paths(seed):
+    """Values, ties, caps, zero weights, unknown nodes; weights beyond 64 bits fall back to integers of any size."""
+    rng = random.Random(seed)
+    edges = [(10 * rng.randint(0, 24), 10 * rng.randint(0, 24), tuple(rng.randint(0, 3) for _ in range(3))) for _ in range(110)]
+    src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+    arrays, graph = Arrays(src, dst, [c.astype(np.uint8) for c in costs]), Graph(edges)
+    for s, t in ((0, 240), (10, 120), (50, 50), (7, 10), (30, 99)):
+        for w in ((1, 1, 1), (0, 0, 1), (1, 0, 0), (5, 0, 3), (0, 0, 0), (10**30, 1, 10**25)):
+            plain, fast = Query(graph, s, t, 3), ArrayQuery(arrays, s, t, 3)
+            want = plain.best(w, None)
+            assert fast.best(w, None) == want
+            if want is not None:
+                f = dot(w, want[0])
+                assert fast.value(w) == f
+                assert [fast.best(w, cap) for cap in (f, f + 1)] == [None, want]
+            elif s != t:
+                assert fast.value(w) is None
+    a, q = Arrays(src, dst, costs), ArrayQuery(arrays, 0, 240, 3)
+    for few in (0, 3):  # ties are also narrowed criterion by criterion
+        for w in ((1, 1, 1), (0, 0, 1)):
+            if (want := Query(graph, 0, 240, 3).best(w, None)) is not None:
+                assert q._least_of_equals(a.part(a.tight(q.a, q.b, a.sweep(q.a, w)[0], w)), few) == want

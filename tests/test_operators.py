@@ -180,6 +180,32 @@ def test_engines_agree(net):
         path_linear.solve_local(edges, q, 3, local_bytes=10)
 
 
+@pytest.mark.parametrize("eps", [(0, 1), (1, 20)])
+def test_searches_dealt_over_tasks_give_the_same(net, eps, monkeypatch):
+    """The shared engine against one task per query, on a network that one task was too small for before."""
+    _, edges, q, _, _ = net
+    want = path_linear.linear_paths(edges, q, 3, eps, engine="local")
+    monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
+    tight = path_linear.edge_bytes(edges, 3) - 1
+    with pytest.raises(ValueError, match="rounds engine"):
+        path_linear.solve_local(edges, q, 3, local_bytes=tight)
+    have = path_linear.linear_paths(edges, q, 3, eps, local_bytes=tight)
+    have = path_linear.Result(have.answers.cache())
+    for part, names in (("members", ["query_id", "member_id", "cost", "path", "witness"]), ("facets", ["query_id", "w", "b"]), ("measures", ["query_id", "n_search", "rounds"])):
+        rows = [sorted(map(repr, getattr(r, part).select(*names).collect())) for r in (want, have)]
+        assert rows[0] == rows[1], part
+    bad = certify.path_certificate(edges, q, have.facets, 3, eps).agg(F.sum("bad")).first()[0]
+    assert bad == 0  # by sweeps over the arrays
+    with pytest.raises(ValueError, match="rounds engine"):
+        path_linear.linear_paths(edges, q, 3, engine="shared", local_bytes=10)
+
+
+def test_two_criteria_method_in_rounds(net):
+    _, edges, q, _, _ = net
+    rows = [sorted(map(repr, path_linear.linear_paths(edges, q, 2, engine=e, method="bicriteria").members.collect())) for e in ("local", "shared")]
+    assert rows[0] == rows[1] and rows[0]
+
+
 def test_engine_is_no_part_of_the_answer(spark):
     """Exact and tolerant members, facets and counts of work are those of the local engine when a small limit sends
     the same call to rounds."""
