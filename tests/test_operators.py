@@ -2,6 +2,7 @@
 
 import random
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -373,5 +374,17 @@ def test_workload_shapes(spark, sf):
     assert all(lat["hull", n, k] == lat["stagewise", n, k] <= lat["label", n, k] for _, n, k in lat)
 
 
+@pytest.mark.parametrize("name", ["bound_table", "lattice_source_edges", "udf_surface"])
+def test_queries_read_a_given_table(spark, sf, name):
+    df = queries.QUERIES[name](spark, sf)
+    assert any(f.endswith("lineitem.parquet") for f in df.inputFiles())
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{sf}/lineitem.parquet'")
+    rows = [tuple(r) for r in df.collect()]
+    assert sorted(rows) == sorted(con.execute(queries.ORACLES[name]).fetchall()) and rows
+    if name == "bound_table":
+        assert all((st, se) == (measures.stage_bound(k, d), measures.search_bound(k, d)) for d, k, st, se in rows)
+
+
 def test_every_oracle_has_a_query():
     assert set(queries.ORACLES) <= set(queries.QUERIES) and len(queries.ORACLES) > 80
