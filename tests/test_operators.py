@@ -201,6 +201,17 @@ def test_searches_dealt_over_tasks_give_the_same(net, eps, monkeypatch):
         path_linear.linear_paths(edges, q, 3, engine="shared", local_bytes=10)
 
 
+def test_site_searches_over_arrays(spark, sf, monkeypatch):
+    """Larger networks search without joins; here against the query's SQL, whose 150 levels reach all of this grid."""
+    monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
+    monkeypatch.setattr(S, "frontier_search", None)
+    con = duckdb.connect()
+    for name in ("part", "nation"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{sf}/{name}.parquet'")
+    rows = [tuple(r) for r in queries.QUERIES["grid_astar_sp"](spark, sf).collect()]
+    assert sorted(rows) == sorted(con.execute(queries.ORACLES["grid_astar_sp"]).fetchall()) and rows
+
+
 def test_two_criteria_method_in_rounds(net):
     _, edges, q, _, _ = net
     rows = [sorted(map(repr, path_linear.linear_paths(edges, q, 2, engine=e, method="bicriteria").members.collect())) for e in ("local", "shared")]
