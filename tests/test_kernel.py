@@ -10,6 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from hullroute import measures
+from hullroute.plans import corridor
 from hullroute.plans.arrays import ArrayQuery, Arrays
 from hullroute.plans.dualcone import DualCone, HullSearch, dot, facet_normal, from_bignum, full_hull_2d, is_outside
 from hullroute.plans.local import SEARCHES, Graph, Query, answer
@@ -230,3 +231,30 @@ def test_array_searches_find_the_same_paths(seed):
         for w in ((1, 1, 1), (0, 0, 1)):
             if (want := Query(graph, 0, 240, 3).best(w, None)) is not None:
                 assert q._least_of_equals(a.part(a.tight(q.a, q.b, a.sweep(q.a, w)[0], w)), few) == want
+
+
+@pytest.mark.parametrize("few", [0, corridor.FEW])
+def test_corridors_change_the_work_and_not_the_answer(few, monkeypatch):
+    """Two criteria over shrinking networks against searches of the whole: members, paths, facets, counts of searches."""
+    monkeypatch.setattr(corridor, "FEW", few)
+    told = lambda a: (a.members, a.facets, a.witnesses, a.searches, a.updates, a.rounds, a.systems)
+    for seed in range(30):
+        rng = random.Random(seed)
+        n, top = rng.choice([4, 12, 40]), rng.choice([1, 30, 10**5])
+        edges = [(10 * rng.randrange(n), 10 * rng.randrange(n), (rng.randint(0, top), rng.randint(0, top))) for _ in range(3 * n)]
+        src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+        arrays, graph = Arrays(src, dst, costs), Graph(edges)
+        for s, t in ((0, 10), (20, 30), (10, 10), (7, 10)):
+            for method in ("hull", "bicriteria"):
+                assert told(answer(arrays, s, t, 2, method, order="all", make=corridor.CorridorQuery)) == told(answer(graph, s, t, 2, method, order="all"))
+    side, rng = 60, random.Random(1)
+    edges = [(u, v, (rng.randint(1, 99), rng.randint(1, 99))) for u in range(side * side) for v in ([u + 1] if (u + 1) % side else []) + ([u + side] if u + side < side * side else [])]
+    src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+    less, all_of_it = (answer(Arrays(src, dst, costs), 0, side * side - 1, 2, order="all", make=q) for q in (corridor.CorridorQuery, _Whole))
+    assert told(less) == told(all_of_it) and less.searches > 20
+    assert less.settled < less.searches * side * side / 4
+
+
+class _Whole(ArrayQuery):
+    def __init__(self, graph, s, t, d, search, deadline):
+        super().__init__(graph, s, t, d, deadline)
