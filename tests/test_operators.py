@@ -298,6 +298,25 @@ def test_networks(spark, sf):
         N.checked(bad, 2).collect()
 
 
+def test_nearest_vectors_are_found_without_making_pairs(spark, tmp_path, monkeypatch):
+    """Ties, copies, nulls and unequal lengths, with a label dealt over several tasks, against all pairs in Spark."""
+    rng = random.Random(3)
+    rows = [(i, rng.randrange(3), [rng.choice([0.0, 0.1, 0.3, 1.7]) for _ in range(3)]) for i in range(120)]
+    rows += [(200, 0, None), (201, 0, [1.0, None, 2.0]), (202, 0, [1.0]), (205, 9, []), (206, 9, []), (207, 8, [1.0])]
+    v = spark.createDataFrame(rows, "vec_id long, label int, embedding array<float>")
+    v.write.parquet(f"{tmp_path}/embeddings.parquet")
+    monkeypatch.setattr(N, "BLOCK", 16)
+    near = N.neighbour_graph(spark, str(tmp_path))
+    plan = near._jdf.queryExecution().executedPlan().toString()
+    assert "zip_with" not in plan and "vec_id" in plan
+    pairs = v.alias("a").join(v.alias("b"), F.expr("a.label = b.label AND a.vec_id != b.vec_id"))
+    gap = F.expr("sqrt(aggregate(zip_with(a.embedding, b.embedding, (x, y) -> (x - y) * (x - y)), 0D, (s, x) -> s + x))")
+    all_of_them = pairs.select(F.col("a.vec_id").alias("src"), F.col("b.vec_id").alias("dst"), gap.alias("gap"))
+    ranked = all_of_them.selectExpr("src", "dst", "gap", "row_number() OVER (PARTITION BY src ORDER BY gap, dst) AS r").where("r <= 5")
+    want = ranked.selectExpr("src", "dst", "src * 1000 + r AS edge_id", "array(CAST(round(gap * 1000) AS BIGINT), 1L, CAST(r AS BIGINT)) AS cost")
+    assert sorted(map(str, near.collect())) == sorted(map(str, want.collect()))
+
+
 @pytest.mark.parametrize("fmt", ["parquet", "orc", "json", "csv", "text"])
 def test_formats(spark, sf, tmp_path, fmt):
     edges = N.part_grid(spark, sf)
