@@ -201,6 +201,18 @@ def test_searches_dealt_over_tasks_give_the_same(net, eps, monkeypatch):
         path_linear.linear_paths(edges, q, 3, engine="shared", local_bytes=10)
 
 
+@pytest.mark.parametrize("eps", [(0, 1), (1, 20)])
+def test_certificates_of_networks_too_large_for_a_task(spark, net, eps):
+    """By joins: no fault in a true answer, and every facet that was moved up is found out."""
+    _, edges, q, _, _ = net
+    facets = spark.createDataFrame(path_linear.linear_paths(edges, q, 2, eps).facets.collect(), "query_id long, w array<string>, b string")
+    up = facets.withColumn("b", (F.col("b").cast("long") * 2 + 1).cast("string"))
+    for rows in (facets, up):
+        want, have = (sorted(map(tuple, certify.path_certificate(edges, q, rows, 2, eps, n).collect())) for n in (None, 10))
+        assert want == have
+        assert any(bad for _, bad in have) == (rows is up)
+
+
 def test_site_searches_over_arrays(spark, sf, monkeypatch):
     """Larger networks search without joins; here against the query's SQL, whose 150 levels reach all of this grid."""
     monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
