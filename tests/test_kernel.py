@@ -258,3 +258,41 @@ def test_corridors_change_the_work_and_not_the_answer(few, monkeypatch):
 class _Whole(ArrayQuery):
     def __init__(self, graph, s, t, d, search, deadline):
         super().__init__(graph, s, t, d, deadline)
+
+
+def _grid_arrays(side: int, seed: int, mirrored: bool = True) -> Arrays:
+    rng, edges = random.Random(seed), []
+    for k in range(side * side):
+        for to in ([k + 1] if k % side < side - 1 else []) + ([k + side] if k < side * (side - 1) else []):
+            c = rng.randint(1, 30), rng.randint(1, 30)
+            edges += [(k, to, c), (to, k, c if mirrored else c[::-1])]
+    rng.shuffle(edges)
+    src, dst = (np.array([e[i] for e in edges]) for i in (0, 1))
+    return Arrays(src, dst, [np.array([e[2][i] for e in edges], np.uint8) for i in (0, 1)])
+
+
+@pytest.mark.parametrize("method", ["hull", "bicriteria"])
+def test_the_way_back_is_not_searched_again(method):
+    told = lambda a: (a.members, a.facets, a.witnesses, a.searches)
+    for mirrored in (True, False):
+        g, fresh = _grid_arrays(12, 3, mirrored), _grid_arrays(12, 3, mirrored)
+        assert g.mirrored is mirrored
+        answer(g, 0, 143, 2, method, order="all", make=corridor.CorridorQuery)
+        back, alone = (answer(x, 143, 0, 2, method, order="all", make=corridor.CorridorQuery) for x in (g, fresh))
+        assert told(back) == told(alone) and len(back.members) > 3
+        assert (back.settled == 0) is mirrored and alone.settled > 0
+
+
+@pytest.mark.parametrize("method", ["hull", "bicriteria"])
+def test_ranges_of_weights_have_all_members(method):
+    whole = answer(_grid_arrays(12, 5), 0, 143, 2, order="all", make=corridor.CorridorQuery)
+    found = {}
+    for k in range(3):
+        found |= dict(corridor.CorridorQuery(_grid_arrays(12, 5), 0, 143, 2).within((3 - k, k), (2 - k, k + 1), method).members)
+    assert sorted(found.items()) == whole.members
+
+
+def test_numbers_of_nodes_far_apart():
+    near, far = (Arrays(np.array(s), np.array(t), [np.array([5, 7])]) for s, t in (([10, 11], [11, 12]), ([10, 10**6], [10**6, 10**12])))
+    assert near.ids.tolist() == [10, 11, 12] and far.ids.tolist() == [10, 10**6, 10**12]
+    assert near.src.tolist() == far.src.tolist() and near.dst.tolist() == far.dst.tolist()
