@@ -430,3 +430,24 @@ def test_queries_read_a_given_table(spark, sf, name):
 
 def test_every_oracle_has_a_query():
     assert set(queries.ORACLES) <= set(queries.QUERIES) and len(queries.ORACLES) > 80
+
+
+@pytest.mark.parametrize("method", ["hull", "bicriteria"])
+def test_few_and_many_queries_over_arrays(spark, sf, monkeypatch, method):
+    """A few queries by ranges of weights and many with their first sweeps made once give what one task gives."""
+    edges, q = N.take(N.part_grid(spark, sf), 2), N.all_pairs(N.grid_sites(spark, sf).where("k < 4"))
+    told = lambda r: sorted(map(repr, r.answers.select("query_id", "members", "facets").collect()))
+    want = told(path_linear.linear_paths(edges, q, 2, method=method))
+    monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
+    sent = path_linear.send(edges, 2)
+    assert told(path_linear.linear_paths(sent, q, 2, method=method)) == want
+    give = path_linear.first_sweeps(q, sent.arrays_of, method)
+    assert give is not None
+    graph = sent.arrays_of()
+    give(graph)
+    assert len(graph._held) >= 8  # of four sites by two weights or three
+    monkeypatch.setattr(path_linear, "SPLIT_EDGES", 1)
+    hops = {r.query_id: r.hops for r in bounds.hops_in_tasks(q, sent.arrays_of).collect()}
+    assert hops == {r.query_id: r.hops for r in bounds.hops(edges, q).collect() if r.hops is not None}
+    few = q.where("query_id IN (1, 302)")
+    assert told(path_linear.linear_paths(sent, few, 2, method=method)) == [x for x in want if "query_id=1," in x or "query_id=302," in x]
