@@ -447,7 +447,12 @@ def test_few_and_many_queries_over_arrays(spark, sf, monkeypatch, method):
     give(graph)
     assert len(graph._held) >= 8  # of four sites by two weights or three
     monkeypatch.setattr(path_linear, "SPLIT_EDGES", 1)
+    sends = []
+    monkeypatch.setattr(path_linear, "shared_arrays", lambda *a: sends.append(a))
+    proof = certify.path_proof(sent, few := q.where("query_id IN (1, 302)"), path_linear.linear_paths(sent, few, 2, method=method), 2).first()
+    assert (proof.n_queries, proof.bad_facets, proof.wrong_paths, proof.unproved) == (2, 0, 0, 0) and not sends  # on the arrays that were sent before
     hops = {r.query_id: r.hops for r in bounds.hops_in_tasks(q, sent.arrays_of).collect()}
-    assert hops == {r.query_id: r.hops for r in bounds.hops(edges, q).collect() if r.hops is not None}
-    few = q.where("query_id IN (1, 302)")
+    unit = edges.withColumn("cost", F.array(F.lit(1).cast("long")))
+    lb = {(r.target, r.node): r.lb[0] for r in bounds.lower_bounds_local(unit, q.select(F.col("t").alias("target")), 1).collect()}
+    assert hops == {r.query_id: lb[r.t, r.s] for r in q.collect()}
     assert told(path_linear.linear_paths(sent, few, 2, method=method)) == [x for x in want if "query_id=1," in x or "query_id=302," in x]
