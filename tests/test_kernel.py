@@ -10,7 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from hullroute import measures
-from hullroute.plans import corridor
+from hullroute.plans import corridor, simplices
 from hullroute.plans.arrays import ArrayQuery, Arrays
 from hullroute.plans.dualcone import DualCone, HullSearch, dot, facet_normal, from_bignum, full_hull_2d, is_outside
 from hullroute.plans.local import SEARCHES, Graph, Query, answer
@@ -296,3 +296,29 @@ def test_numbers_of_nodes_far_apart():
     near, far = (Arrays(np.array(s), np.array(t), [np.array([5, 7])]) for s, t in (([10, 11], [11, 12]), ([10, 10**6], [10**6, 10**12])))
     assert near.ids.tolist() == [10, 11, 12] and far.ids.tolist() == [10, 10**6, 10**12]
     assert near.src.tolist() == far.src.tolist() and near.dst.tolist() == far.dst.tolist()
+
+
+@pytest.mark.parametrize("narrow", [0, 8, simplices.NARROW])
+def test_triangles_of_weights_have_the_whole_hull(narrow, monkeypatch):
+    """Members, paths, facets and witnesses of three criteria against one hull of all weights, with ties, zeros and large costs."""
+    monkeypatch.setattr(simplices, "NARROW", narrow)
+    for seed in range(60):
+        rng = random.Random(seed)
+        n, top = rng.choice([4, 12, 40]), rng.choice([1, 5, 60, 10**5])
+        edges = [(10 * rng.randrange(n), 10 * rng.randrange(n), tuple(rng.randint(0, top) for _ in range(3))) for _ in range(4 * n)]
+        src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+        g, m = Arrays(src, dst, costs), 1 + seed % 3
+        corners, cells = simplices.lattice(g.top, m)
+        assert len(cells) == m * m
+        for s, t in ((0, 10), (20, 30), (10, 0)):
+            want = answer(Graph(edges), s, t, 3, order="all")
+            one = simplices.TriangleQuery(g, s, t)
+            if one.a is None or one.b is None or one.corner(g, corners[0])[1] is None:
+                assert not want.members
+                continue
+            through = [one.corner(g, w)[0] for w in corners]
+            points, facets = sorted(one.found), []
+            for c in cells:
+                one.solve(simplices.Triangle(tuple(corners[k] for k in c), g, [through[k] for k in c], points))
+            have = simplices.together(one.found, [(w, b, xs) for w, (b, xs) in one.facets.items()])
+            assert (have.members, have.facets, have.witnesses) == (want.members, want.facets, want.witnesses), (seed, s, t)

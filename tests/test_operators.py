@@ -456,3 +456,17 @@ def test_few_and_many_queries_over_arrays(spark, sf, monkeypatch, method):
     lb = {(r.target, r.node): r.lb[0] for r in bounds.lower_bounds_local(unit, q.select(F.col("t").alias("target")), 1).collect()}
     assert hops == {r.query_id: lb[r.t, r.s] for r in q.collect()}
     assert told(path_linear.linear_paths(sent, few, 2, method=method)) == [x for x in want if "query_id=1," in x or "query_id=302," in x]
+
+
+def test_triangles_are_dealt_over_tasks(spark, net, sf, monkeypatch):
+    """Three criteria: triangles of weights in tasks of their own give what one task gives, also for ends that are equal or
+    not connected."""
+    told = lambda r: sorted(map(repr, r.answers.select("query_id", "members", "facets").collect()))
+    grid = N.take(N.part_grid(spark, sf), 3)
+    far = spark.createDataFrame([(1, 0, 199), (2, 7, 7), (3, 0, 10**6)], "query_id long, s long, t long")
+    cases = [(grid, far), (net[1], net[2])]
+    want = [told(path_linear.linear_paths(e, q, 3, engine="local")) for e, q in cases]
+    monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
+    monkeypatch.setattr(path_linear, "TRIANGLE_EDGES", 1)
+    monkeypatch.setattr(path_linear, "solve_rounds", None)
+    assert [told(path_linear.linear_paths(e, q, 3)) for e, q in cases] == want
