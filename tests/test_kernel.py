@@ -322,3 +322,23 @@ def test_triangles_of_weights_have_the_whole_hull(narrow, monkeypatch):
                 one.solve(simplices.Triangle(tuple(corners[k] for k in c), g, [through[k] for k in c], points))
             have = simplices.together(one.found, [(w, b, xs) for w, (b, xs) in one.facets.items()])
             assert (have.members, have.facets, have.witnesses) == (want.members, want.facets, want.witnesses), (seed, s, t)
+
+
+@pytest.mark.parametrize("listed", [0, simplices.LISTED])
+def test_mixtures_change_the_work_and_not_the_answer(listed, monkeypatch):
+    """With a tolerance: searches where the corners leave room against searches of the whole, by lists and by arrays."""
+    monkeypatch.setattr(simplices, "LISTED", listed)
+    told = lambda a: (a.members, a.facets, a.witnesses, a.searches, a.updates, a.rounds)
+    for seed in range(20):
+        rng, side = random.Random(seed), 9
+        ends = [(u, v) for u in range(side * side) for v in ([u + 1] if (u + 1) % side else []) + ([u + side] if u + side < side * side else [])]
+        edges = [(u, v, tuple(rng.randint(0, (3, 40, 10**4)[seed % 3]) for _ in range(3))) for u, v in ends]
+        src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+        g, last = Arrays(src, dst, costs), side * side - 1
+        corners, cells = simplices.lattice(g.top, 3)
+        one = simplices.TriangleQuery(g, 0, last)
+        through = [simplices.MixtureQuery.rough(one.corner(g, w)[0]) for w in corners]
+        have = simplices.MixtureQuery(g, 0, last, corners, cells, through, sorted(one.found))
+        whole = ArrayQuery(g, 0, last, 3)
+        assert told(have.hull((1, 100), "all")) == told(whole.hull((1, 100), "all"))
+        assert have.settled < whole.settled

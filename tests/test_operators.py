@@ -458,15 +458,19 @@ def test_few_and_many_queries_over_arrays(spark, sf, monkeypatch, method):
     assert told(path_linear.linear_paths(sent, few, 2, method=method)) == [x for x in want if "query_id=1," in x or "query_id=302," in x]
 
 
-def test_triangles_are_dealt_over_tasks(spark, net, sf, monkeypatch):
+@pytest.mark.parametrize("eps", [(0, 1), (1, 100)])
+def test_triangles_are_dealt_over_tasks(spark, net, sf, monkeypatch, eps):
     """Three criteria: triangles of weights in tasks of their own give what one task gives, also for ends that are equal or
-    not connected."""
-    told = lambda r: sorted(map(repr, r.answers.select("query_id", "members", "facets").collect()))
+    not connected; with a tolerance the same searches in the same order."""
+    names = ["query_id", "members", "facets"] + (["n_search", "n_update", "rounds"] if eps[0] else [])
+    told = lambda r: sorted(map(repr, r.answers.select(*names).collect()))
     grid = N.take(N.part_grid(spark, sf), 3)
     far = spark.createDataFrame([(1, 0, 199), (2, 7, 7), (3, 0, 10**6)], "query_id long, s long, t long")
     cases = [(grid, far), (net[1], net[2])]
-    want = [told(path_linear.linear_paths(e, q, 3, engine="local")) for e, q in cases]
+    want = [told(path_linear.linear_paths(e, q, 3, eps, engine="local")) for e, q in cases]
     monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
     monkeypatch.setattr(path_linear, "TRIANGLE_EDGES", 1)
-    monkeypatch.setattr(path_linear, "solve_rounds", None)
-    assert [told(path_linear.linear_paths(e, q, 3)) for e, q in cases] == want
+    name, calls = "rough_mixtures" if eps[0] else "solve_triangles", []
+    call = getattr(path_linear, name)
+    monkeypatch.setattr(path_linear, name, lambda *a: calls.append(a) or call(*a))
+    assert [told(path_linear.linear_paths(e, q, 3, eps)) for e, q in cases] == want and len(calls) == 2
