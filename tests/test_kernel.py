@@ -342,3 +342,14 @@ def test_mixtures_change_the_work_and_not_the_answer(listed, monkeypatch):
         whole = ArrayQuery(g, 0, last, 3)
         assert told(have.hull((1, 100), "all")) == told(whole.hull((1, 100), "all"))
         assert have.settled < whole.settled
+
+
+def test_sweeps_in_larger_steps_have_the_same_values():
+    for seed in range(20):
+        rng = random.Random(seed)
+        n, top = rng.choice([5, 60]), rng.choice([1, 30, 10**5])
+        src, dst = (np.array([rng.randrange(n) for _ in range(4 * n)]) for _ in range(2))
+        g = Arrays(src, dst, [np.array([rng.randint(0, top) for _ in range(4 * n)]) for _ in range(3)])
+        w = tuple(rng.randint(0, 9) for _ in range(3))
+        values = [g.sweep(0, w, at_once=k)[0].tolist() for k in (0.5, 1, 4, 100)]
+        assert all(v == values[0] for v in values)

@@ -13,6 +13,7 @@ from hullroute.operators import bounds, certify, dominance, joins, linear, path_
 from hullroute.operators import search as S
 from hullroute.plans.dualcone import DualCone, dot
 from hullroute.plans.local import Graph, answer
+from hullroute.plans.simplices import lattice
 from hullroute.sources import networks as N
 from hullroute.sources import pointsets as P
 from hullroute.sources import tables
@@ -474,3 +475,17 @@ def test_triangles_are_dealt_over_tasks(spark, net, sf, monkeypatch, eps):
     call = getattr(path_linear, name)
     monkeypatch.setattr(path_linear, name, lambda *a: calls.append(a) or call(*a))
     assert [told(path_linear.linear_paths(e, q, 3, eps)) for e, q in cases] == want and len(calls) == 2
+
+
+def test_proof_of_triangles(spark, sf, monkeypatch):
+    """The proof accepts what the triangles found, and sees a facet that is too high and a member whose sum is wrong."""
+    monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
+    monkeypatch.setattr(path_linear, "TRIANGLE_EDGES", 1)
+    sent, q = path_linear.send(N.take(N.part_grid(spark, sf), 3), 3), N.corner_query(spark, sf)
+    answers = path_linear.solve_triangles(q, path_linear.shared_arrays(sent.edges, 3, 1 << 20), *lattice([229, 196, 1], 2)).answers.cache()
+    told = lambda a: tuple(certify.path_proof(sent, q, path_linear.Result(a), 3).select("n_queries", "bad_facets", "wrong_paths", "unproved").first())
+    assert told(answers) == (1, 0, 0, 0)
+    high = answers.withColumn("facets", F.transform("facets", lambda f: f.withField("b", (f.b.cast("long") + 1).cast("string"))))
+    assert told(high)[1] == answers.select(F.size("facets")).first()[0]
+    wrong = answers.withColumn("members", F.transform("members", lambda m: m.withField("cost", F.transform(m.cost, lambda c: c + 1))))
+    assert told(wrong)[2] == answers.select(F.size("members")).first()[0]
