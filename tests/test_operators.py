@@ -330,6 +330,21 @@ def test_nearest_vectors_are_found_without_making_pairs(spark, tmp_path, monkeyp
     assert sorted(map(str, near.collect())) == sorted(map(str, want.collect()))
 
 
+def test_neighbour_paths_lead_to_the_next_of_the_label(spark, tmp_path):
+    """The next four by id, not the nearest: vectors of another label between them, one that no path reaches, an id twice."""
+    rows = [(3, 1, [0.0]), (4, 2, [0.0]), (5, 1, [40.0]), (6, 1, [20.0]), (6, 1, [20.0]), (7, 2, [1.0]), (8, 1, [9999.0]), (9, 1, [30.0]), (10, 1, [10.0]), (None, 1, [0.0])]
+    rows += [(100 + i, 1, [i * 0.9]) for i in range(1, 60)]
+    spark.createDataFrame(rows, "vec_id long, label int, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    asked = {r.t: r.s for r in N.next_of_label(spark, str(tmp_path), spark.createDataFrame([(3,)], "s long")).collect()}
+    assert asked == {5: 3, 6: 3, 8: 3, 9: 3}
+    have = queries.QUERIES["neighbour_linear"](spark, str(tmp_path)).collect()
+    edges = N.neighbour_graph(spark, str(tmp_path))
+    pairs = spark.createDataFrame([(t, 3, t) for t in asked], "query_id long, s long, t long")
+    want = path_linear.solve_local(edges, pairs, 3, search="dijkstra").members.collect()
+    assert sorted((r.query_id, r.c1, r.c2, r.c3) for r in have) == sorted((r.query_id, *r.cost) for r in want)
+    assert {r.query_id for r in have} == {5, 6, 9} and min(r.c2 for r in have) > 1
+
+
 @pytest.mark.parametrize("fmt", ["parquet", "orc", "json", "csv", "text"])
 def test_formats(spark, sf, tmp_path, fmt):
     edges = N.part_grid(spark, sf)
