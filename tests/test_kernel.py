@@ -324,6 +324,34 @@ def test_triangles_of_weights_have_the_whole_hull(narrow, monkeypatch):
             assert (have.members, have.facets, have.witnesses) == (want.members, want.facets, want.witnesses), (seed, s, t)
 
 
+@pytest.mark.parametrize("web", [400, 10**6])
+def test_webs_of_triangles_search_few_edges(web, monkeypatch):
+    """Long chains between the places where paths part: the same hull, by searches that meet far fewer nodes than paths have."""
+    monkeypatch.setattr(simplices, "WEB", web)
+    monkeypatch.setattr(simplices, "WEB_LONG", web)
+    rng, edges, at = random.Random(web), [], 0
+    for _ in range(6):  # two chains side by side, of different lengths, both ways: 24 edges of a web
+        for k in (30, 40):
+            inner = [at + 100 * k + i for i in range(k)]
+            steps = list(zip([at, *inner], [*inner, at + 1], strict=True))
+            edges += [(u, v, tuple(rng.randint(0, 9) for _ in range(3))) for a, b in steps for u, v in ((a, b), (b, a))]
+        at += 1
+        edges = [(u if u < 100 else u + 10**5 * at, v if v < 100 else v + 10**5 * at, x) if max(u, v) < 10**5 else (u, v, x) for u, v, x in edges]
+    src, dst, *costs = map(np.array, zip(*((u, v, *c) for u, v, c in edges), strict=True))
+    g, one = Arrays(src, dst, costs), None
+    corners, cells = simplices.lattice(g.top, 2)
+    one = simplices.TriangleQuery(g, 0, at)
+    through = [one.corner(g, w)[0] for w in corners]
+    points, met = sorted(one.found), []
+    ways = simplices.Web.ways
+    monkeypatch.setattr(simplices.Web, "ways", lambda self, *a: met.append(len(self.edges)) or ways(self, *a))
+    for c in cells:
+        one.solve(simplices.Triangle(tuple(corners[k] for k in c), g, [through[k] for k in c], points))
+    have, want = simplices.together(one.found, [(w, b, xs) for w, (b, xs) in one.facets.items()]), answer(Graph(edges), 0, at, 3, order="all")
+    assert (have.members, have.facets, have.witnesses) == (want.members, want.facets, want.witnesses)
+    assert met and max(met) <= 24 < len(edges) and min(len(p) for _, p in have.members) > 180
+
+
 @pytest.mark.parametrize("listed", [0, simplices.LISTED])
 def test_mixtures_change_the_work_and_not_the_answer(listed, monkeypatch):
     """With a tolerance: searches where the corners leave room against searches of the whole, by lists and by arrays."""
