@@ -214,6 +214,23 @@ def test_certificates_of_networks_too_large_for_a_task(spark, net, eps):
         assert any(bad for _, bad in have) == (rows is up)
 
 
+def test_a_stored_network_is_not_written_again(spark, net, monkeypatch):
+    """Joins read a stored network as it is, parallel edges too, and grouped skylines store groups of several vectors alone."""
+    _, edges, pairs, *_ = net
+    twice = edges.unionByName(edges.withColumn("cost", F.transform("cost", lambda c: c + 1)))
+    want = path_linear.solve_rounds(edges, pairs, 3).answers.select("query_id", "members.cost", "facets").collect()
+    written, stored = [], path_linear.stored
+    for m in (bounds, S, dominance):
+        monkeypatch.setattr(m, "stored", lambda df, tag: written.append((tag, df.count())) or stored(df, tag))
+    have = path_linear.solve_rounds(stored(twice, "network"), pairs, 3).answers.select("query_id", "members.cost", "facets").collect()
+    assert sorted(map(str, have)) == sorted(map(str, want)) and "edges" not in {tag for tag, _ in written}
+    written.clear()
+    rows = [(g, a, 9 - a) for g in range(50) for a in range(1 + 2 * (g % 25 == 0))] + [(0, 5, 9), (None, 1, 1), (None, 2, 2)]
+    one = spark.createDataFrame(rows, "g long, c1 long, c2 long")
+    assert got(dominance.skyline(one, ["c1", "c2"], by=["g"]), ["g", "c1", "c2"]) == set(rows) - {(0, 5, 9), (None, 2, 2)}
+    assert dict(written)["sized"] == 9 and dict(written)["sizes"] == 3
+
+
 def test_site_searches_over_arrays(spark, sf, monkeypatch):
     """Larger networks search without joins; here against the query's SQL, whose 150 levels reach all of this grid."""
     monkeypatch.setattr(path_linear, "ONE_TASK_EDGES", 1)
